@@ -194,7 +194,10 @@ def judged(docs: DataFrame, policy: str = "standard") -> DataFrame:
 
 def keep_good(docs: DataFrame, policy: str = "standard") -> DataFrame:
     """The documents that the policy keeps, with their own columns."""
-    return ledger(docs).where(~violates(policy)).select("row.*")
+    # The generator keeps the optimiser from moving the filter below the projections, where each use of a measurement
+    # would be computed anew.
+    settled = ledger(docs).select("row", F.explode(F.array("failed_rules")).alias("failed_rules"))
+    return settled.where(~violates(policy)).select("row.*")
 
 
 OP3_SQL = r"""
