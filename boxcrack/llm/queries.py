@@ -6,13 +6,19 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from boxcrack.llm import decontaminate, line_dedup, pii, quality_rules, rule_ensemble, sentencepiece_bpe, simhash, toxicity
+from boxcrack.llm import (
+    decontaminate, line_dedup, lm_score, pii, quality_rules, rule_ensemble, sentencepiece_bpe, sharding, simhash, toxicity,
+)
 from boxcrack.llm.common import table
 
 #: Name of the tokenizer file among the public ones; a path works as well.
 TOKENIZER = "piece_bpe_32k.model"
 
 
+def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.assign(table(spark, sf_dir, "documents"))
+
+
 def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -41,6 +47,10 @@ def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sentencepiece_bpe.digests(table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op9_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score.report(table(spark, sf_dir, "documents"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.groups(table(spark, sf_dir, "documents"))
 
@@ -50,4 +60,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_decontaminate": decontaminate.OP2_SQL, "op3_quality_rules": quality_rules.OP3_SQL}
+    return {"op1_sharding": sharding.OP1_SQL, "op2_decontaminate": decontaminate.OP2_SQL, "op3_quality_rules": quality_rules.OP3_SQL}
