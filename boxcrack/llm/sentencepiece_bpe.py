@@ -30,7 +30,7 @@ LONG = 192
 #: Symbols that one call of the merge rounds takes at most, so that memory stays bounded.
 BLOCK = 1 << 19
 #: Distinct words that a worker remembers.
-REMEMBER = 1 << 18
+REMEMBER = 1 << 19
 #: Characters of texts that are encoded together.
 GROUP = 4_000_000
 _LATIN = "A-Za-zÀ-ÖØ-öø-ɏ"
@@ -90,34 +90,44 @@ class Pieces:
         self.rank = np.array([x[1] for x in pairs], np.int64)
         self.made = np.array([x[2] for x in pairs], np.int64)
         self.pair = {x[0]: (x[1], x[2]) for x in pairs}
+        #: Decimal text of the ids of each symbol, and how many they are; lone characters become byte ids.
+        self.shown = [str(i) for i in range(len(self.text))]
+        for i in range(len(self.text), spare):
+            self.shown.append(self._fallback(self.names[i]))
+        self.shown.append("")
+        self.wide = np.array([x.count(" ") + 1 for x in self.shown], np.int64)
         self.cache: dict[str, tuple[int, str]] = {}
 
+    def _fallback(self, c: str) -> str:
+        """Ids of a character that is no piece."""
+        return " ".join(str(self.bytes[b]) for b in c.encode("utf-8", "replace")) if self.bytes else str(self.unk)
+
     # -- merging
 
-    def merge_all(self, words: list[str]) -> list[list[int]]:
-        """The pieces (as symbols; lone characters below as ids) of each word, by rounds over all words at once."""
-        out: list[list[int]] = [[] for _ in words]
-        block: list[int] = []
-        size = 0
-        for k, w in enumerate(words):
-            if len(w) > LONG:
-                out[k] = self.merge_long(w)
+    def merge_all(self, words: list[str]) -> list[tuple[int, str]]:
+        """(number of ids, ids as decimal text) of each word, by rounds over all words at once."""
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        out: list[tuple[int, str]] = []
+        cuts = [0, *(np.flatnonzero(np.diff(np.cumsum(np.minimum(sizes, LONG)) // BLOCK)) + 1).tolist(), len(words)]
+        for a, b in zip(cuts, cuts[1:]):
+            if a == b:
+                continue
+            long = np.flatnonzero(sizes[a:b] > LONG) + a
+            if not len(long):
+                out += self._rounds(words[a:b])
                 continue
-            block.append(k)
-            size += len(w)
-            if size >= BLOCK:
-                self._rounds(words, block, out)
-                block, size = [], 0
-        if block:
-            self._rounds(words, block, out)
+            short = [k for k in range(a, b) if sizes[k] <= LONG]
+            got = dict(zip(short, self._rounds([words[k] for k in short]) if short else [], strict=True))
+            got |= {k: self.merge_long(words[k]) for k in long.tolist()}
+            out += [got[k] for k in range(a, b)]
         return out
 
-    def _rounds(self, words: list[str], block: list[int], out: list[list[int]]) -> None:
-        text = "".join(words[k] for k in block)
+    def _rounds(self, block: list[str]) -> list[tuple[int, str]]:
+        text = "".join(block)
         points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
         kinds, back = np.unique(points, return_inverse=True)
         sym = np.array([self.symbols.get(chr(c), self.other) for c in kinds], np.int64)[back]
-        word = np.repeat(np.arange(len(block)), [len(words[k]) for k in block])
+        word = np.repeat(np.arange(len(block)), [len(w) for w in block])
         where = np.arange(len(sym))  # of a symbol's first character, to find lone characters again
         live_sym, live_word, live_at = sym, word, where
         done: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
@@ -163,22 +173,16 @@ class Pieces:
         o = np.argsort(w, kind="stable")
         w, s, a = w[o], s[o], a[o]
         cuts = np.searchsorted(w, np.arange(len(block) + 1))
-        for n, k in enumerate(block):
-            out[k] = self._ids(s[cuts[n]:cuts[n + 1]].tolist(), a[cuts[n]:cuts[n + 1]].tolist(), text)
-
-    def _ids(self, symbols: list[int], places: list[int], text: str) -> list[int]:
-        top = len(self.text)
-        ids: list[int] = []
-        for s, at in zip(symbols, places, strict=True):
-            if s < top:
-                ids.append(s)
-            elif self.bytes:
-                ids += [self.bytes[b] for b in text[at].encode("utf-8", "replace")]
-            else:
-                ids.append(self.unk)
-        return ids
-
-    def merge_long(self, word: str) -> list[int]:
+        shown = [self.shown[x] for x in s.tolist()]
+        wide = self.wide[s]
+        for i in np.flatnonzero(s == self.other).tolist():
+            shown[i] = self._fallback(text[a[i]])
+            wide[i] = shown[i].count(" ") + 1
+        n = np.diff(np.r_[0, np.cumsum(wide)][cuts]).tolist()
+        ends = cuts.tolist()
+        return [(k, " ".join(shown[x:y])) for k, x, y in zip(n, ends, ends[1:])]
+
+    def merge_long(self, word: str) -> tuple[int, str]:
         """One long word: a heap of pairs by rank, then place."""
         n = len(word)
         sym = [self.symbols.get(c, self.other) for c in word]
@@ -203,20 +207,19 @@ class Pieces:
                 push(i)
             if prv[i] >= 0:
                 push(prv[i])
-        rest = [i for i in range(n) if sym[i] >= 0]
-        return self._ids([sym[i] for i in rest], rest, word)
+        shown = " ".join([self._fallback(word[i]) if sym[i] == self.other else self.shown[sym[i]] for i in range(n) if sym[i] >= 0])
+        return shown.count(" ") + 1, shown
 
     # -- texts
 
     def _rendered(self, words: list[str]) -> dict[str, tuple[int, str]]:
         """word -> (number of ids, ids as decimal text)."""
-        new = [w for w in dict.fromkeys(words) if w not in self.cache]
+        new = list(set(words).difference(self.cache))
         if new:
             if len(self.cache) + len(new) > REMEMBER:
                 self.cache = {}
-                new = list(dict.fromkeys(words))
-            for w, ids in zip(new, self.merge_all(new), strict=True):
-                self.cache[w] = (len(ids), " ".join(map(str, ids)))
+                new = list(set(words))
+            self.cache.update(zip(new, self.merge_all(new), strict=True))
         return self.cache
 
     def words(self, text: str) -> list[str]:
