@@ -18,6 +18,8 @@ well; two different chunks with one hash both stay; an empty table gives an empt
 from __future__ import annotations
 
 import hashlib
+import struct
+import zlib
 from collections.abc import Iterator
 
 import pandas as pd
@@ -38,42 +40,42 @@ MOST_LINES = 64
 _BASE, _MOD = 1_000_003, (1 << 61) - 1
 
 
-def chunks_of(text: str) -> list[tuple[int, int, int]]:
-    """(first line, lines, words) of each chunk of a text."""
-    lines = text.split("\n")
-    words = [len(x.encode("utf-8", "replace").split()) for x in lines]
-    hashes = [int.from_bytes(hashlib.blake2b(x.encode("utf-8", "replace"), digest_size=7).digest(), "little") for x in lines]
+def chunks_of(lines: list[bytes]) -> list[tuple[int, int, int]]:
+    """(first line, lines, words) of each chunk of a text's lines."""
     out = []
-    first, roll = 0, hashes[0] % _MOD
-    for i in range(1, len(lines)):
-        if i >= 2:  # the line before the last two leaves the window
-            roll = (roll - hashes[i - 2] * _BASE) % _MOD
-        roll = (roll * _BASE + hashes[i]) % _MOD
-        joined = (roll ^ roll >> 17) % JOIN_ONE_IN == 0 and i - first < MOST_LINES
-        if words[i] >= SOLO or words[i - 1] >= SOLO or not joined:
-            out.append((first, i - first, sum(words[first:i])))
-            first = i
-    out.append((first, len(lines) - first, sum(words[first:])))
+    first, before, total, last = 0, 0, 0, 0
+    for i, line in enumerate(lines):
+        words = len(line.split())
+        h = zlib.crc32(line) if words < SOLO else 0
+        # The polynomial hash over a window of two lines: rolling on takes the older line's term out.
+        roll = (last * _BASE + h) % _MOD
+        joined = words < SOLO and before < SOLO and (roll ^ roll >> 17) % JOIN_ONE_IN == 0 and i - first < MOST_LINES
+        if i and not joined:
+            out.append((first, i - first, total))
+            first, total = i, 0
+        before, last = words, h
+        total += words
+    out.append((first, len(lines) - first, total))
     return out
 
 
 def _chunks(docs: DataFrame, with_text: bool) -> DataFrame:
     """(doc_id, th, k1, k2, first, n, again[, chunk]): a row for each chunk of LEAST words or more."""
 
-    @F.pandas_udf("array<struct<k1:bigint,k2:bigint,first:int,n:int,again:boolean,chunk:string>>")
+    @F.pandas_udf("array<struct<k1:bigint,k2:bigint,first:int,n:int,again:boolean,chunk:binary>>")
     def chunk(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for b in batches:
             out = []
             for t in b:
                 rows, seen = [], set()
-                lines = [] if t is None else t.split("\n")
-                for at, n, words in [] if t is None else chunks_of(t):
+                lines = [] if t is None else t.encode("utf-8", "replace").split(b"\n")
+                for at, n, words in [] if t is None else chunks_of(lines):
                     if words < LEAST:
                         continue
-                    body = "\n".join(lines[at : at + n])
-                    h = hashlib.blake2b(body.encode("utf-8", "replace"), digest_size=16).digest()
-                    k1, k2 = int.from_bytes(h[:8], "little", signed=True), int.from_bytes(h[8:], "little", signed=True)
-                    rows.append({"k1": k1, "k2": k2, "first": at, "n": n, "again": h in seen, "chunk": body if with_text else None})
+                    body = lines[at] if n == 1 else b"\n".join(lines[at : at + n])
+                    h = hashlib.blake2b(body, digest_size=16).digest()
+                    k1, k2 = struct.unpack("<qq", h)
+                    rows.append((k1, k2, at, n, h in seen, body if with_text else None))
                     seen.add(h)
                 out.append(rows)
             yield pd.Series(out, dtype=object)
