@@ -7,7 +7,7 @@ queries one after the other, count the work. `replay` in engine.py runs one such
 from __future__ import annotations
 
 import time
-from dataclasses import asdict, dataclass, field
+from dataclasses import asdict, dataclass
 
 import numpy as np
 
@@ -136,7 +136,7 @@ class CrackedTree:
             if collect:
                 found.append(rows[ok])
             w.scan_s += time.perf_counter() - t
-        w.regular, w.irregular = self.n_regular, self.n_irregular
+        w.regular, w.irregular, w.internal = self.n_regular, self.n_irregular, self.tree.internal
         return w, found
 
     # -- one leaf
@@ -300,13 +300,6 @@ class CrackedTree:
                 "mean_fill": float(sizes.mean()), "height": self.counts()["height"]}
 
 
-@dataclass
-class Extended:
-    """Settings of methods that keep lower corners only: the largest extents by which windows are stretched."""
-
-    extent: np.ndarray = field(default_factory=lambda: np.zeros(0))
-
-
 class PointMethod:
     """Base of the methods that index lower corners: windows are stretched downward, false hits refined away."""
 
