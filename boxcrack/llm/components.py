@@ -1,11 +1,15 @@
-"""Connected components of an edge table by alternating star contractions, checkpointed each round."""
+"""Connected components of an edge table by alternating star contractions.
+
+Each round is written to the shared folder and read back: a checkpoint would cut the lineage as well, but keeps the
+plan's constraints, which grow with every round.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import cut
+from boxcrack.llm.common import drop_stored, stored
 
 
 def _large_star(e: DataFrame) -> DataFrame:
@@ -32,10 +36,11 @@ def components(edges: DataFrame) -> DataFrame:
         r = e.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("s")).first()
         return r["n"], r["s"]
 
-    e = cut(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
+    e = stored(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
     seen = mark(e)
     while seen[0]:
-        e = cut(_small_star(_large_star(e)))
+        before, e = e, stored(_small_star(_large_star(e)))
+        drop_stored(before)
         now = mark(e)
         if now == seen:
             break
