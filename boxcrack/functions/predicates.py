@@ -53,14 +53,15 @@ def meets(lo, hi, d: int) -> Column:
     return reduce(and_, tests)
 
 
-def side(c: str, b: str = "", q: str = "") -> Column:
-    """0: meets the query on this axis, 1: below it, 2: above it."""
-    return F.when(_b(c, 1, b) < _q(c, "lo", q), 1).when(_b(c, 0, b) > _q(c, "hi", q), 2).otherwise(0)
+def side(c: str, b: str = "", q: str = "", boundary: str = "closed") -> Column:
+    """0: meets the query on this axis, 1: below it, 2: above it; half_open: touching the upper face is above."""
+    beyond = _b(c, 0, b) >= _q(c, "hi", q) if boundary == "half_open" else _b(c, 0, b) > _q(c, "hi", q)
+    return F.when(_b(c, 1, b) < _q(c, "lo", q), 1).when(beyond, 2).otherwise(0)
 
 
-def side_code(d: int, b: str = "", q: str = "") -> Column:
+def side_code(d: int, b: str = "", q: str = "", boundary: str = "closed") -> Column:
     """All sides of a box as one number in base 3, the first axis lowest."""
-    return reduce(lambda a, x: a + x, [side(c, b, q) * 3**i for i, c in enumerate(AXES[:d])]).cast("int")
+    return reduce(lambda a, x: a + x, [side(c, b, q, boundary) * 3**i for i, c in enumerate(AXES[:d])]).cast("int")
 
 
 def topology(d: int, b: str = "", q: str = "") -> Column:

@@ -42,8 +42,9 @@ COUNTERS = tuple(Work.__dataclass_fields__)
 INT_COUNTERS = tuple(k for k in COUNTERS if not k.endswith("_s"))
 
 
-def hits(lo, hi, qlo, qhi) -> np.ndarray:
-    return ((lo <= qhi) & (hi >= qlo)).all(1)
+def hits(lo, hi, qlo, qhi, boundary: str = "closed") -> np.ndarray:
+    low = lo < qhi if boundary == "half_open" else lo <= qhi
+    return (low & (hi >= qlo)).all(1)
 
 
 @dataclass
@@ -117,8 +118,9 @@ class CrackedTree:
         leaves, w.nodes = self.tree.search(qlo, qhi)
         t1 = time.perf_counter()
         w.search_s = t1 - t0
+        half_open = self.s.boundary == "half_open"
         for leaf in leaves:
-            if (leaf.lo >= qlo).all() and (leaf.hi <= qhi).all():
+            if (leaf.lo >= qlo).all() and (leaf.hi < qhi if half_open else leaf.hi <= qhi).all():
                 w.n_hits += self.size_of(leaf)
                 if collect:
                     found.append(self.rows_of(leaf))
@@ -131,7 +133,7 @@ class CrackedTree:
                 rows = self.rows_of(leaf)
             t = time.perf_counter()
             w.scanned += len(rows)
-            ok = hits(self.lo[rows], self.hi[rows], qlo, qhi)
+            ok = hits(self.lo[rows], self.hi[rows], qlo, qhi, self.s.boundary)
             w.n_hits += int(ok.sum())
             if collect:
                 found.append(rows[ok])
@@ -216,7 +218,8 @@ class CrackedTree:
         """Every face cut to its full extent: a piece for each combination of sides."""
         code = np.zeros(len(rows), np.int64)
         for i in range(self.d):
-            code += 3**i * np.where(self.hi[rows, i] < qlo[i], 1, np.where(self.lo[rows, i] > qhi[i], 2, 0))
+            above = self.lo[rows, i] >= qhi[i] if self.s.boundary == "half_open" else self.lo[rows, i] > qhi[i]
+            code += 3**i * np.where(self.hi[rows, i] < qlo[i], 1, np.where(above, 2, 0))
         faces = sum(map(len, cascade.eligible_faces(leaf.lo, leaf.hi, qlo, qhi)))
         w.cracks += faces
         w.moved += faces * len(rows)

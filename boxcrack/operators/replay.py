@@ -238,3 +238,15 @@ def speedup(rows: DataFrame, other: DataFrame, value: str) -> DataFrame:
 def time_per_query(runs: DataFrame) -> DataFrame:
     """(qid, seconds): mean over repeated runs of adaptation, search and scan; runs: replay totals with a column run."""
     return runs.groupBy("qid").agg(F.avg(F.col("adapt_s") + F.col("search_s") + F.col("scan_s")).alias("seconds"))
+
+
+def write_metrics(rows: DataFrame, path: str, method: str, workload: str) -> None:
+    """Append replay rows to a Parquet table of metrics, partitioned by method and workload."""
+    tagged = rows.withColumns({"method": F.lit(method), "workload": F.lit(workload)})
+    tagged.write.mode("append").partitionBy("method", "workload").parquet(path)
+
+
+def node_counts(rows: DataFrame) -> DataFrame:
+    """(qid, kind, nodes): regular and irregular leaves and internal nodes after each query."""
+    kinds = ["regular", "irregular", "internal"]
+    return rows.select("qid", *kinds).unpivot(["qid"], kinds, "kind", "nodes")

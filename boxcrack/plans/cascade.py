@@ -100,7 +100,6 @@ def plan(
     pieces: str = "2d+1",
     order: str = "longest",
     tie: str = "lowest",
-    boundary: str = "closed",
     seed: int = 0,
 ) -> CrackPlan:
     """The pieces of one leaf. groups: its summary; lo, hi: its box; qlo, qhi: the query.

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -47,3 +50,32 @@ def sessions(stream: DataFrame, gap: str, key: str) -> DataFrame:
 def distinct_queries(stream: DataFrame, within: str = "1 hour") -> DataFrame:
     """Queries whose id was not seen within the watermark."""
     return stream.withWatermark("ts", within).dropDuplicatesWithinWatermark(["qid"])
+
+
+def running_totals(answers: DataFrame, key: str) -> DataFrame:
+    """(key, queries, hits) so far, kept as state: a row for each key that a micro-batch brought answers of.
+
+    answers: a streaming frame with the key (bigint) and n_hits.
+    """
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    def add(group: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        queries, hits = state.get if state.exists else (0, 0)
+        for f in frames:
+            queries, hits = queries + len(f), hits + int(f["n_hits"].sum())
+        state.update((queries, hits))
+        yield pd.DataFrame({key: [group[0]], "queries": [queries], "hits": [hits]})
+
+    return answers.groupBy(key).applyInPandasWithState(
+        add, f"{key} bigint, queries bigint, hits bigint", "queries bigint, hits bigint", "update", GroupStateTimeout.NoTimeout
+    )
+
+
+def route(stream: DataFrame, leaves: DataFrame, d: int) -> DataFrame:
+    """(ts, qid, leaf) of the leaves that each arriving query meets: the stream joined to the leaf directory."""
+    low = lambda i, c: F.get("lo", F.lit(i)) <= F.coalesce(F.col(f"{c}_hi"), F.lit(float("inf")))
+    high = lambda i, c: F.get("hi", F.lit(i)) >= F.coalesce(F.col(f"{c}_lo"), F.lit(float("-inf")))
+    meet = F.lit(True)
+    for i, c in enumerate(AXES[:d]):
+        meet = meet & low(i, c) & high(i, c)
+    return stream.join(F.broadcast(leaves.select("leaf", "lo", "hi")), meet).select("ts", "qid", "leaf")  # at most MAX_LEAVES rows

@@ -130,3 +130,11 @@ def test_edge_cases():
     assert (w.n_hits, w.cracks) == (1600, 0)
     assert m.query(np.array([100.0, 100.0]), np.array([101.0, 101.0]))[0].n_hits == 0
     assert m.query(np.array([7.0, 7.0]), np.array([7.0, 7.0]))[0].n_hits == 1
+
+
+def test_half_open_boundary_leaves_out_what_touches_the_upper_face():
+    grid = np.array([(i, j) for i in range(30) for j in range(30)], float)
+    m = METHODS["cbt"](grid, grid + 1, np.arange(900), boundary="half_open", leaf_cap=8)
+    for lo, hi in (([5, 5], [9, 9]), ([5, 5], [9, 9]), ([2, 6], [7, 8]), ([0, 0], [31, 31])):
+        want = int(((grid < hi) & (grid + 1 >= lo)).all(1).sum())
+        assert m.query(np.array(lo, float), np.array(hi, float))[0].n_hits == want

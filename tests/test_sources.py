@@ -71,3 +71,41 @@ def test_packed_search_goes_down_the_levels(spark):
 def test_leaf_overlaps(spark):
     leaves = spark.createDataFrame([(0, 0.0, 2.0, 0.0, 2.0), (1, 1.0, 3.0, 1.0, 3.0), (2, 5.0, 6.0, 5.0, 6.0)], "leaf long, x0 double, x1 double, y0 double, y1 double")
     assert [tuple(r) for r in joins.leaf_overlaps(leaves, 2).collect()] == [(0, 1, 1.0)]
+
+
+def test_stateful_totals_and_routing(spark, tmp_path):
+    rows = spark.range(20).select("id", (F.col("id") % 2).alias("user"), F.lit(3).cast("long").alias("n_hits"))
+    rows.write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(rows.schema).parquet(str(tmp_path / "in"))
+    q = streaming.running_totals(stream, "user").writeStream.format("memory").queryName("totals_q").outputMode("update").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert {(r["user"], r["queries"], r["hits"]) for r in spark.table("totals_q").collect()} == {(0, 10, 30), (1, 10, 30)}
+    index = cracked(spark, tmp_path / "s")
+    asked = D.queries(spark, SF, "uniform", "u2", 4).withColumn("ts", F.timestamp_seconds(F.col("qid")))
+    got = {(r["qid"], r["leaf"]) for r in streaming.route(asked, index.directory(), 2).collect()}
+    want = set()
+    for r in asked.collect():
+        a, b = index.route([r["x_lo"], r["y_lo"]], [r["x_hi"], r["y_hi"]])
+        want |= {(r["qid"], x["leaf"]) for x in a + b}
+    assert got == want
+
+
+def test_array_boxes_and_sampled_medians(spark):
+    from boxcrack.functions import udfs
+
+    df = spark.createDataFrame([([0.0] * 9, [1.0] * 9, [2.0] + [0.0] * 8, [3.0] * 9), ([0.0] * 9, [1.0] * 9, [0.5] * 9, [3.0] * 9)], "lo array<double>, hi array<double>, qlo array<double>, qhi array<double>")
+    got = df.select(udfs.side_string("lo", "hi", "qlo", "qhi").alias("s"), udfs.intersects_arrays("lo", "hi", "qlo", "qhi").alias("m"), udfs.volume_arrays("lo", "hi").alias("v")).collect()
+    assert [tuple(r) for r in got] == [("1" + "0" * 8, False, 1.0), ("0" * 9, True, 1.0)]
+    m = D.boxes(spark, SF, "u2").groupBy().agg(udfs.sampled_median("x0").alias("m")).first()["m"]
+    assert 0 < m < 10
+
+
+def test_metrics_sink(spark, tmp_path):
+    from boxcrack.operators import replay
+
+    b, q = D.boxes(spark, SF, "u2"), D.queries(spark, SF, "uniform", "u2", 5)
+    for m in ("cbt", "packed"):
+        replay.write_metrics(replay.replay(b, q, 2, method=m), str(tmp_path / "m"), m, "uniform")
+    t = spark.read.parquet(str(tmp_path / "m"))
+    assert t.groupBy("method").count().count() == 2
+    assert replay.node_counts(replay.totals(q, t.where("method = 'cbt'"))).count() == 15
