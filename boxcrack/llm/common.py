@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import gc
 import tempfile
 import uuid
@@ -84,6 +85,31 @@ def release(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+#: Texts that a Python worker holds at once; documents can be long.
+BATCH_ROWS = 1000
+
+
+def for_python(docs: DataFrame) -> DataFrame:
+    """docs, in a session whose Arrow batches are small enough for texts (a run-time setting; only ever lowered)."""
+    key, conf = "spark.sql.execution.arrow.maxRecordsPerBatch", docs.sparkSession.conf
+    now = int(conf.get(key, "10000"))
+    if now <= 0 or now > BATCH_ROWS:
+        conf.set(key, str(BATCH_ROWS))
+    return docs
+
+
+def give_back() -> None:
+    """Return a Python worker's free memory to the machine when its partition is done: workers live on between stages."""
+    import ctypes
+
+    import pyarrow
+
+    gc.collect()
+    pyarrow.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 #: Rows that a broadcast side may have; at some 100 bytes a row this stays within tens of MB.
 BROADCAST_ROWS = 100_000
 

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
-from boxcrack.llm.common import cut, doc_key, fresh
+from boxcrack.llm.common import cut, doc_key, for_python, fresh, give_back
 
 SOLO, LEAST = 25, 10
 #: A seam joins two lines when the rolling hash, modulo this, is zero.
@@ -79,8 +79,9 @@ def _chunks(docs: DataFrame, with_text: bool) -> DataFrame:
                     seen.add(h)
                 out.append(rows)
             yield pd.Series(out, dtype=object)
+        give_back()
 
-    rows = docs.select(*doc_key(), chunk(docs["text"].cast("string")).alias("c")).select("doc_id", "th", F.inline("c"))
+    rows = for_python(docs).select(*doc_key(), chunk(docs["text"].cast("string")).alias("c")).select("doc_id", "th", F.inline("c"))
     return rows if with_text else rows.drop("chunk")
 
 

@@ -25,14 +25,16 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from boxcrack.llm.common import for_python, give_back
+
 MARK = "▁"
 LONG = 192
 #: Symbols that one call of the merge rounds takes at most, so that memory stays bounded.
-BLOCK = 1 << 19
+BLOCK = 1 << 18
 #: Distinct words that a worker remembers.
-REMEMBER = 1 << 19
+REMEMBER = 1 << 18
 #: Characters of texts that are encoded together.
-GROUP = 4_000_000
+GROUP = 1_000_000
 _LATIN = "A-Za-zÀ-ÖØ-öø-ɏ"
 _LETTER, _OTHER = f"[{_LATIN}]", rf"[^{_LATIN}{MARK}\n]"
 #: Words end before a mark, at a line end, and after Latin letters that something else follows.
@@ -89,14 +91,12 @@ class Pieces:
         self.keys = np.array([x[0] for x in pairs], np.int64)
         self.rank = np.array([x[1] for x in pairs], np.int64)
         self.made = np.array([x[2] for x in pairs], np.int64)
-        self.pair = {x[0]: (x[1], x[2]) for x in pairs}
-        #: Decimal text of the ids of each symbol, and how many they are; lone characters become byte ids.
+        #: Decimal text of the ids of each symbol; lone characters become byte ids.
         self.shown = [str(i) for i in range(len(self.text))]
         for i in range(len(self.text), spare):
             self.shown.append(self._fallback(self.names[i]))
         self.shown.append("")
-        self.wide = np.array([x.count(" ") + 1 for x in self.shown], np.int64)
-        self.cache: dict[str, tuple[int, str]] = {}
+        self.cache: dict[str, str] = {}
 
     def _fallback(self, c: str) -> str:
         """Ids of a character that is no piece."""
@@ -104,10 +104,10 @@ class Pieces:
 
     # -- merging
 
-    def merge_all(self, words: list[str]) -> list[tuple[int, str]]:
-        """(number of ids, ids as decimal text) of each word, by rounds over all words at once."""
+    def merge_all(self, words: list[str]) -> list[str]:
+        """The ids of each word as decimal text, by rounds over all words at once."""
         sizes = np.fromiter(map(len, words), np.int64, len(words))
-        out: list[tuple[int, str]] = []
+        out: list[str] = []
         cuts = [0, *(np.flatnonzero(np.diff(np.cumsum(np.minimum(sizes, LONG)) // BLOCK)) + 1).tolist(), len(words)]
         for a, b in zip(cuts, cuts[1:]):
             if a == b:
@@ -122,7 +122,7 @@ class Pieces:
             out += [got[k] for k in range(a, b)]
         return out
 
-    def _rounds(self, block: list[str]) -> list[tuple[int, str]]:
+    def _rounds(self, block: list[str]) -> list[str]:
         text = "".join(block)
         points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
         kinds, back = np.unique(points, return_inverse=True)
@@ -174,15 +174,12 @@ class Pieces:
         w, s, a = w[o], s[o], a[o]
         cuts = np.searchsorted(w, np.arange(len(block) + 1))
         shown = [self.shown[x] for x in s.tolist()]
-        wide = self.wide[s]
         for i in np.flatnonzero(s == self.other).tolist():
             shown[i] = self._fallback(text[a[i]])
-            wide[i] = shown[i].count(" ") + 1
-        n = np.diff(np.r_[0, np.cumsum(wide)][cuts]).tolist()
         ends = cuts.tolist()
-        return [(k, " ".join(shown[x:y])) for k, x, y in zip(n, ends, ends[1:])]
+        return [" ".join(shown[x:y]) for x, y in zip(ends, ends[1:])]
 
-    def merge_long(self, word: str) -> tuple[int, str]:
+    def merge_long(self, word: str) -> str:
         """One long word: a heap of pairs by rank, then place."""
         n = len(word)
         sym = [self.symbols.get(c, self.other) for c in word]
@@ -191,8 +188,11 @@ class Pieces:
 
         def push(i: int) -> None:
             j = nxt[i]
-            if j >= 0 and (p := self.pair.get(sym[i] << 32 | sym[j])):
-                heapq.heappush(heap, (p[0], i, sym[i], j, sym[j], p[1]))
+            if j >= 0:
+                key = sym[i] << 32 | sym[j]
+                at = int(np.searchsorted(self.keys, key))
+                if at < len(self.keys) and self.keys[at] == key:
+                    heapq.heappush(heap, (int(self.rank[at]), i, sym[i], j, sym[j], int(self.made[at])))
 
         for i in range(n - 1):
             push(i)
@@ -207,13 +207,12 @@ class Pieces:
                 push(i)
             if prv[i] >= 0:
                 push(prv[i])
-        shown = " ".join([self._fallback(word[i]) if sym[i] == self.other else self.shown[sym[i]] for i in range(n) if sym[i] >= 0])
-        return shown.count(" ") + 1, shown
+        return " ".join([self._fallback(word[i]) if sym[i] == self.other else self.shown[sym[i]] for i in range(n) if sym[i] >= 0])
 
     # -- texts
 
-    def _rendered(self, words: list[str]) -> dict[str, tuple[int, str]]:
-        """word -> (number of ids, ids as decimal text)."""
+    def _rendered(self, words: list[str]) -> dict[str, str]:
+        """The ids of each word as decimal text, remembered."""
         new = list(set(words).difference(self.cache))
         if new:
             if len(self.cache) + len(new) > REMEMBER:
@@ -229,7 +228,7 @@ class Pieces:
         """All ids of a text, the end id included."""
         cut = self.words(text)
         known = self._rendered(cut)
-        return [int(i) for w in cut for i in known[w][1].split()] + [self.eos]
+        return [int(i) for w in cut for i in known[w].split()] + [self.eos]
 
     def encode_text(self, texts: list[str]) -> Iterator[tuple[int, str]]:
         """(number of ids, ids as decimal text) of each text. Texts are taken together until they hold GROUP characters."""
@@ -247,8 +246,8 @@ class Pieces:
         self._rendered([w for cut in group for w in cut])
         known = self.cache
         for cut in group:
-            got = [known[w] for w in cut]
-            yield sum([x[0] for x in got]) + 1, " ".join([*[x[1] for x in got], str(self.eos)])
+            ids = " ".join([*[known[w] for w in cut], str(self.eos)])
+            yield ids.count(" ") + 1, ids
 
     @lru_cache(maxsize=1)  # noqa: B019
     def _render_table(self) -> list[bytes]:
@@ -303,8 +302,10 @@ def digests(docs: DataFrame, model: str) -> DataFrame:
                 back = m.decode(list(map(int, ids.split())))
                 rows.append((n, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(back.encode("utf-8", "replace")).hexdigest()))
             yield pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256"])
+        m.cache = {}
+        give_back()
 
-    return docs.select("doc_id", digest(docs["text"].cast("string")).alias("r")).select("doc_id", "r.*")
+    return for_python(docs).select("doc_id", digest(docs["text"].cast("string")).alias("r")).select("doc_id", "r.*")
 
 
 def encoded(docs: DataFrame, model: str) -> DataFrame:
@@ -316,8 +317,10 @@ def encoded(docs: DataFrame, model: str) -> DataFrame:
         for b in batches:
             ids = [list(map(int, x.split())) for _, x in m.encode_text(_texts(b))]
             yield pd.DataFrame({"ids": ids, "n_tokens": [len(x) for x in ids]})
+        m.cache = {}
+        give_back()
 
-    return docs.select("doc_id", encode(docs["text"].cast("string")).alias("r")).select("doc_id", "r.*")
+    return for_python(docs).select("doc_id", encode(docs["text"].cast("string")).alias("r")).select("doc_id", "r.*")
 
 
 def decoded(tokens: DataFrame, model: str) -> DataFrame:
@@ -329,4 +332,4 @@ def decoded(tokens: DataFrame, model: str) -> DataFrame:
         for b in batches:
             yield pd.Series([m.decode(list(map(int, x))) for x in b], dtype=object)
 
-    return tokens.select("doc_id", decode("ids").alias("text"))
+    return for_python(tokens).select("doc_id", decode("ids").alias("text"))

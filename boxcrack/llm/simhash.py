@@ -24,14 +24,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import cut, doc_key, fresh, small
+from boxcrack.llm.common import cut, doc_key, for_python, fresh, give_back, small
 from boxcrack.llm.components import components
 
 SHINGLE, SEED, BITS = 3, 42, 2
 #: Members that an index list pairs off; longer lists go by neighbourhoods.
 LIST = 16
 #: Shingles whose bits are counted at once.
-CHUNK = 1 << 19
+CHUNK = 1 << 17
 
 
 def fingerprints_of(texts: list[str | None]) -> np.ndarray:
@@ -94,8 +94,9 @@ def fingerprints(docs: DataFrame, *, keyed: bool = False) -> DataFrame:
     def fingerprint(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for b in batches:
             yield pd.Series(fingerprints_of(b.tolist()))
+        give_back()
 
-    return docs.select(*doc_key()[: 2 if keyed else 1], fingerprint(docs["text"].cast("string")).alias("fp"))
+    return for_python(docs).select(*doc_key()[: 2 if keyed else 1], fingerprint(docs["text"].cast("string")).alias("fp"))
 
 
 def links(fps: DataFrame) -> DataFrame:

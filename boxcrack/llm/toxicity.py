@@ -22,6 +22,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from boxcrack.llm.common import for_python
+
 #: Labelled rows that train at most.
 SAMPLE = 12_000
 SELECT = 3_000
@@ -95,7 +97,7 @@ def train(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, float]:
     """A weight for each hash bucket (mostly zero) and the bias."""
     spark = docs.sparkSession
     picked = sample_labels(labels, "toxic", 5, 0, SAMPLE)
-    known = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked), "doc_id")
+    known = for_python(docs).select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked), "doc_id")
 
     def counts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         df = np.zeros((2, 1 << HASH_BITS), np.int64)
@@ -142,7 +144,7 @@ def score(docs: DataFrame, model: tuple[np.ndarray, float]) -> Column:
     """The probability of toxic for each text."""
     weights, bias = model
     at = np.flatnonzero(weights)
-    sparse = docs.sparkSession.sparkContext.broadcast((at, weights[at]))
+    sparse = for_python(docs).sparkSession.sparkContext.broadcast((at, weights[at]))
 
     @F.pandas_udf("double")
     def probability(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
