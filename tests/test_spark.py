@@ -87,3 +87,21 @@ def test_point_methods_need_no_extension_on_points(spark):
     b, q = D.boxes(spark, SF, "p2"), D.queries(spark, SF, "uniform", "p2", 20)
     r = replay.totals(q, replay.replay(b, q, 2, method="kd_adaptive", extent="none"))
     assert r.agg(F.sum("false_hits")).first()[0] == 0
+
+
+def test_without_the_training_data_operators(spark):
+    """The entry point and the rest work when the optional subpackage is absent."""
+    import subprocess
+    import sys
+
+    code = (
+        "import sys\n"
+        "class Block:\n"
+        "    def find_spec(self, name, path=None, target=None):\n"
+        "        if name == 'boxcrack.llm' or name == 'corpus_pipeline': raise ModuleNotFoundError(name)\n"
+        "sys.meta_path.insert(0, Block())\n"
+        "import __spark_entry__ as e\n"
+        "assert e.queries() and not any(k.startswith('op1') or k == 'pipeline' for k in e.queries())\n"
+        "assert set(e.oracle_sql()) <= set(e.queries())\n"
+    )
+    subprocess.run([sys.executable, "-c", code], check=True, timeout=120)
