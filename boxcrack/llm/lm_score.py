@@ -1,147 +1,251 @@
-"""Stupid-backoff language-model scores, computed relationally.
+"""Stupid-backoff language-model scores: hash-partitioned count tables, joined to documents' n-grams by block.
 
-Counts of all n-grams of the corpus are hash-partitioned tables; documents' n-grams are joined to them and summed. An
-n-gram's key is made of the keys of its two (n-1)-grams, its context and its suffix, so its count row finds theirs.
+Documents are dealt to blocks by a hash. A block counts its own n-grams of each order first, so that a frequent n-gram
+is one entry a block, and sends them to the count tables' buckets (ranges of the n-gram's hash) as sorted arrays. A
+bucket adds up what all blocks have sent; joined back, each block learns the corpus count of every n-gram that it holds
+and sums the scores of its documents. Every exchange is keyed by block or bucket, whose sizes follow from the corpus's
+bytes; no n-gram, however frequent, weighs on a bucket by more than one entry a block.
 
-The score of a word is log(c(n-gram) / c(context)) where the table has the n-gram, else the factor's logarithm plus the
-score of its suffix. Because the suffix of an n-gram in a table is in the table below, the sum over a document splits:
-a part that every word has (its unigram score, and a factor for each order that its place allows), plus, for every
-n-gram that a table has, what it gains over backing off. So each order is one join whose misses weigh nothing, and
-sums combine in any order of the tables.
+The score of a word is log(c(n-gram) / c(context)) where the n-gram was counted at least `least` times (2: an n-gram
+seen once says nothing beyond its own document), else the factor's logarithm plus the score with a shorter context;
+at the end log(c(word) / words). Keys are 64-bit hashes; unequal n-grams of one key would be counted together.
 
-Tables keep n-grams counted at least `least` times (2: an n-gram seen once says nothing beyond its own document).
-Frequent n-grams, at most HEAD of them by rank, are joined by broadcast, which also takes the hot keys out of the
-shuffle; the others are joined by key, already summed within the document.
-
-Defined results: null, empty and wordless documents have no words, log_score 0 and a null mean; words of other corpora
-that a model lacks score as counted half a time; repeated rows get equal results each; empty tables give empty results;
-extra columns are ignored.
+Defined results: words are lower-cased and split at ASCII white space; null, empty and wordless documents have no words,
+log_score 0 and a null mean; words that a model of another corpus lacks score as counted half a time; repeated rows get
+equal results each; empty tables give empty results; extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import math
+from collections.abc import Iterator
 from dataclasses import dataclass
-from math import log
 
-from pyspark.sql import Column, DataFrame, Window
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import doc_key, drop_stored, release, split_words, stored, text_of
+from boxcrack.llm.common import drop_stored, for_python, give_back, split_words, stored, text_of
 
 ORDER, FACTOR, LEAST = 2, 0.4, 2
-#: Entries of each table that are joined by broadcast (16 bytes each, so a few MB at most).
-HEAD = 100_000
+#: Bytes of text of a block, and n-grams of a bucket, about.
+BLOCK_BYTES, BUCKET_GRAMS = 16 << 20, 2 << 20
+#: Distinct words that a worker remembers the hashes of.
+REMEMBER = 1 << 18
+
+_ENTRIES = "block bigint, ord int, bucket int, keys binary, counts binary"
+_TABLE = "ord int, bucket int, keys binary, counts binary"
+
+
+class _Hashes(dict):
+    """Hashes of words, remembered."""
+
+    def __missing__(self, word: bytes) -> int:
+        import xxhash
+
+        if len(self) >= REMEMBER:
+            self.clear()
+        h = self[word] = xxhash.xxh64_intdigest(word)
+        return h
+
 
+def word_keys(texts: list[str | None]) -> list[np.ndarray]:
+    """Hashes of the words of each text."""
+    known = _Hashes()
+    out = []
+    for t in texts:
+        words = ("" if t is None else t).lower().encode("utf-8", "replace").split()
+        out.append(np.array([known[w] for w in words], np.uint64))
+    return out
 
-def words(col: str = "text") -> Column:
-    return split_words(F.lower(text_of(col)))
+
+def gram_keys(words: np.ndarray, order: int) -> list[np.ndarray]:
+    """Keys of the n-grams of a text for n = 1, 2, ...: by place of their first word."""
+    out = [words]
+    for n in range(2, order + 1):
+        a, b = out[-1][:-1], out[-1][1:]
+        h = (a * np.uint64(0x9E3779B97F4A7C15)) ^ (b + np.uint64(n))
+        h ^= h >> np.uint64(32)
+        h *= np.uint64(0xD6E8FEB86659FD93)
+        h ^= h >> np.uint64(29)
+        out.append(h)
+    return out
+
+
+def _distinct(docs: list[np.ndarray], order: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(n, keys in order, counts) of a block's n-grams, order by order."""
+    for n in range(1, order + 1):
+        grams = [gram_keys(w, n)[-1] for w in docs if len(w) >= n]
+        keys, counts = np.unique(np.concatenate(grams), return_counts=True) if grams else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+        yield n, keys, counts
+
+
+def _slices(keys: np.ndarray, bits: int) -> Iterator[tuple[int, int, int]]:
+    """(bucket, from, to) of the buckets that sorted keys touch."""
+    if not bits:
+        if len(keys):
+            yield 0, 0, len(keys)
+        return
+    first = (keys >> np.uint64(64 - bits)).astype(np.int64)
+    cuts = np.flatnonzero(np.diff(first)) + 1
+    for a, b in zip([0, *cuts.tolist()], [*cuts.tolist(), len(keys)], strict=True):
+        if a < b:
+            yield int(first[a]), a, b
 
 
 @dataclass
-class Model:
-    """tables[n]: (key, score, gain) of the n-grams of order n that are frequent enough; total: words of the corpus."""
+class Sizes:
+    """How a corpus is dealt: blocks, and bits of the hash that name a bucket."""
 
-    tables: dict[int, DataFrame]
-    total: int
-    factor: float
+    blocks: int
+    bits: int
+
+    @classmethod
+    def of(cls, docs: DataFrame) -> Sizes:
+        n = docs.agg(F.sum(F.octet_length(text_of()))).first()[0] or 0
+        return cls(max(1, -(-n // BLOCK_BYTES)), max(0, math.ceil(math.log2(max(1, n / 6 / BUCKET_GRAMS)))))
 
-    def drop(self) -> None:
-        for t in self.tables.values():
-            drop_stored(t)
 
+def _blocks(docs: DataFrame, sizes: Sizes) -> DataFrame:
+    block = F.pmod(F.xxhash64("doc_id", text_of()), F.lit(sizes.blocks)).cast("bigint")
+    # Ids travel as text: pandas would turn integers with nulls into floats.
+    return for_python(docs).select(block.alias("block"), F.col("doc_id").cast("string").alias("doc_id"), docs["text"].cast("string").alias("text"))
 
-def _keys(order: int) -> Column:
-    """Keys of all n-grams of the words w, as struct(ctx, suf) above order 1 and as plain keys at 1."""
-    def key(n: int, i: Column) -> Column:
-        if n == 1:
-            return F.xxhash64(F.get("w", i))
-        return F.xxhash64(key(n - 1, i), key(n - 1, i + 1))
 
-    if order == 1:
-        return F.transform("w", lambda x: F.xxhash64(x))
-    span = F.when(F.size("w") >= order, F.sequence(F.lit(0), F.size("w") - order)).otherwise(F.array().cast("array<int>"))
-    return F.transform(span, lambda i: F.struct(key(order - 1, i).alias("ctx"), key(order - 1, i + 1).alias("suf")))
+def entries(docs: DataFrame, sizes: Sizes, order: int) -> DataFrame:
+    """(block, ord, bucket, keys, counts): each block's distinct n-grams, cut by bucket."""
+    bits = sizes.bits
 
+    def count(pdf: pd.DataFrame) -> pd.DataFrame:
+        block = int(pdf["block"].iloc[0])
+        docs = word_keys(pdf.pop("text").tolist())
+        rows = [
+            (block, n, bucket, keys[a:b].tobytes(), counts[a:b].astype(np.uint32).tobytes())
+            for n, keys, counts in _distinct(docs, order) for bucket, a, b in _slices(keys, bits)
+        ]
+        give_back()
+        return pd.DataFrame(rows, columns=["block", "ord", "bucket", "keys", "counts"])
 
-def _grams(docs: DataFrame, order: int, *ids: Column) -> DataFrame:
-    d = docs.select(*ids, words().alias("w"))
-    names = [c for c in d.columns if c != "w"]
-    if order == 1:
-        return d.select(*names, F.explode("w").alias("word")).select(*names, F.xxhash64("word").alias("key"))
-    if order == 2:  # two parallel slices: cheaper than indexing
-        n = F.greatest(F.size("w") - 1, F.lit(0))
-        pairs = F.arrays_zip(F.slice("w", F.lit(1), n).alias("a"), F.slice("w", F.lit(2), n).alias("b"))
-        g = d.select(*names, F.inline(pairs).alias("a", "b"))
-        return g.select(*names, F.xxhash64("a").alias("ctx"), F.xxhash64("b").alias("suf"))
-    return d.select(*names, F.inline(_keys(order)))
+    return _blocks(docs, sizes).groupBy("block").applyInPandas(count, _ENTRIES)
+
+
+def _summed(keys: list[bytes], counts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct keys, their total counts, and the place of every entry among them."""
+    k = np.concatenate([np.frombuffer(x, np.uint64) for x in keys])
+    c = np.concatenate([np.frombuffer(x, np.uint32) for x in counts])
+    distinct, place = np.unique(k, return_inverse=True)
+    return distinct, np.bincount(place, c, len(distinct)).astype(np.int64), place
+
+
+@dataclass
+class Model:
+    """tables: (ord, bucket, keys, counts) of all n-grams of the corpus that are frequent enough; total: its words."""
+
+    tables: DataFrame
+    total: int
+    sizes: Sizes
+    order: int
+    factor: float
+    least: int
+
+    def drop(self) -> None:
+        drop_stored(self.tables)
 
 
 def build(docs: DataFrame, order: int = ORDER, factor: float = FACTOR, least: int = LEAST) -> Model:
     """Count all n-grams up to the order over all documents."""
-    spark = docs.sparkSession
-    ones = stored(_grams(docs, 1).groupBy("key").agg(F.count(F.lit(1)).alias("c")))
-    total = ones.agg(F.sum("c")).first()[0] or 0
-    below = ones.select("key", "c", F.log(F.col("c") / float(max(total, 1))).alias("score"))
-    tables = {1: below}
-    for n in range(2, order + 1):
-        counts = _grams(docs, n).groupBy("ctx", "suf").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") >= least)
-        ctx = below.select(F.col("key").alias("ctx"), F.col("c").alias("c_ctx"))
-        suf = below.select(F.col("key").alias("suf"), F.col("score").alias("s_suf"))
-        rows = counts.join(ctx, "ctx").join(suf, "suf")
-        score = F.log(F.col("c") / F.col("c_ctx"))
-        below = stored(rows.select(F.xxhash64("ctx", "suf").alias("key"), "c", score.alias("score"), (score - log(factor) - F.col("s_suf")).alias("gain")))
-        tables[n] = below
-        release(spark)
-    return Model(tables, total, factor)
-
-
-def _head(t: DataFrame, value: str) -> tuple[DataFrame, DataFrame]:
-    """The table's frequent entries (at most HEAD) and the rest."""
-    n = t.count()
-    if n <= HEAD:
-        return t.select("key", F.col(value).alias("v")), None
-    # The count that HEAD entries reach, from the counts' own histogram (a row a distinct count).
-    by_count = t.groupBy("c").agg(F.count(F.lit(1)).alias("n"))
-    running = by_count.orderBy(F.desc("c")).limit(HEAD).select("c", F.sum("n").over(Window.orderBy(F.desc("c")).rowsBetween(Window.unboundedPreceding, 0)).alias("r"))
-    bound = running.where(F.col("r") <= HEAD).agg(F.min("c")).first()[0]
-    bound = bound if bound is not None else 1 << 62
-    return t.where(F.col("c") >= bound).select("key", F.col(value).alias("v")), t.where(F.col("c") < bound).select("key", F.col(value).alias("v"))
-
-
-def _sums(grams: DataFrame, table: DataFrame, value: str, miss: float | None) -> DataFrame:
-    """(doc_id, th, s, n): values of each document's grams (doc_id, th, key) summed and counted; miss: an absent key's value."""
-    head, rest = _head(table, value)
-    g = grams.join(F.broadcast(head.select(F.col("key").alias("hk"), F.col("v").alias("hv"))), F.col("key") == F.col("hk"), "left")
-    none = F.lit(0.0 if miss is None else miss)
-    if rest is None:
-        return g.groupBy("doc_id", "th").agg(F.sum(F.coalesce("hv", none)).alias("s"), F.count(F.lit(1)).alias("n"))
-    near = g.where("hv is not null").groupBy("doc_id", "th").agg(F.sum("hv").alias("s"), F.count(F.lit(1)).alias("n"))
-    far = g.where("hv is null").select("doc_id", "th", "key").join(rest, "key", "inner" if miss is None else "left")
-    return near.unionByName(far.groupBy("doc_id", "th").agg(F.sum(F.coalesce("v", none)).alias("s"), F.count(F.lit(1)).alias("n")))
+    sizes = Sizes.of(docs)
+
+    def add(pdf: pd.DataFrame) -> pd.DataFrame:
+        n = int(pdf["ord"].iloc[0])
+        keys, counts, _ = _summed(pdf["keys"].tolist(), pdf["counts"].tolist())
+        keep = counts >= (least if n > 1 else 1)
+        return pd.DataFrame([(n, int(pdf["bucket"].iloc[0]), keys[keep].tobytes(), counts[keep].tobytes())], columns=["ord", "bucket", "keys", "counts"])
+
+    tables = stored(entries(docs, sizes, order).groupBy("ord", "bucket").applyInPandas(add, _TABLE))
+    return Model(tables, _words(docs), sizes, order, factor, least)
+
+
+def _words(docs: DataFrame) -> int:
+    """Words of the corpus."""
+    return docs.agg(F.sum(F.size(split_words(text_of())))).first()[0] or 0
+
+
+def _totals_of_corpus(found: DataFrame) -> DataFrame:
+    """Corpus counts of each block's n-grams, when the blocks are the corpus."""
+
+    def add(pdf: pd.DataFrame) -> pd.DataFrame:
+        _, counts, place = _summed(pdf["keys"].tolist(), pdf["counts"].tolist())
+        ends = np.cumsum([len(x) // 8 for x in pdf["keys"]])
+        each = counts[place].astype(np.uint32)
+        out = pdf[["block", "ord", "bucket"]].copy()
+        out["counts"] = [each[b - len(x) // 8 : b].tobytes() for x, b in zip(pdf["keys"], ends, strict=True)]
+        give_back()
+        return out
+
+    return found.groupBy("ord", "bucket").applyInPandas(add, "block bigint, ord int, bucket int, counts binary")
+
+
+def _totals_of_model(found: DataFrame, model: Model) -> DataFrame:
+    """A model's counts of each block's n-grams; zero where it has none."""
+
+    def look(asked: pd.DataFrame, table: pd.DataFrame) -> pd.DataFrame:
+        out = asked[["block", "ord", "bucket"]].copy()
+        k = np.frombuffer(table["keys"].iloc[0], np.uint64) if len(table) else np.zeros(0, np.uint64)
+        c = np.frombuffer(table["counts"].iloc[0], np.int64) if len(table) else np.zeros(0, np.int64)
+        got = []
+        for x in asked["keys"]:
+            want = np.frombuffer(x, np.uint64)
+            at = np.minimum(np.searchsorted(k, want), max(len(k) - 1, 0))
+            got.append((np.where(k[at] == want, c[at], 0) if len(k) else np.zeros(len(want))).astype(np.uint32).tobytes())
+        out["counts"] = got
+        return out
+
+    return found.groupBy("ord", "bucket").cogroup(model.tables.groupBy("ord", "bucket")).applyInPandas(look, "block bigint, ord int, bucket int, counts binary")
+
+
+def _scored(docs: DataFrame, sizes: Sizes, totals: DataFrame, total: int, order: int, factor: float, least: int) -> DataFrame:
+    back = math.log(factor)
+
+    def sums(rows: pd.DataFrame, counts: pd.DataFrame) -> pd.DataFrame:
+        docs = word_keys(rows["text"].tolist())
+        known = {}
+        for n, keys, _ in _distinct(docs, order):
+            own = counts[counts["ord"] == n].sort_values("bucket")
+            known[n] = keys, np.concatenate([np.frombuffer(x, np.uint32) for x in own["counts"]] or [np.zeros(0, np.uint32)])
+        out = []
+        for w in docs:
+            if not len(w):
+                out.append(0.0)
+                continue
+            c = [known[n + 1][1][np.searchsorted(known[n + 1][0], k)].astype(np.float64) for n, k in enumerate(gram_keys(w, order))]
+            s = np.log(np.where(c[0] > 0, c[0], 0.5) / max(total, 1))
+            for n in range(2, order + 1):
+                if len(w) >= n:
+                    grams, context = c[n - 1], np.maximum(c[n - 2][:-1], 1)
+                    s[n - 1 :] = np.where(grams >= least, np.log(np.maximum(grams, 1) / context), back + s[n - 1 :])
+            out.append(float(s.sum()))
+        result = pd.DataFrame({"doc_id": rows["doc_id"], "n_words": [len(w) for w in docs], "log_score": out})
+        result["mean_log_score"] = [s / n if n else None for s, n in zip(result["log_score"], result["n_words"], strict=True)]
+        give_back()
+        return result
+
+    out = _blocks(docs, sizes).groupBy("block").cogroup(totals.groupBy("block")).applyInPandas(
+        sums, "doc_id string, n_words bigint, log_score double, mean_log_score double"
+    )
+    return out.withColumn("doc_id", F.col("doc_id").cast(docs.schema["doc_id"].dataType))
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
-    """(doc_id, n_words, log_score, mean_log_score) of each document."""
-    order = max(model.tables)
-    parts = None
-    for n, t in model.tables.items():
-        g = _grams(docs, n, *doc_key())
-        if n > 1:
-            g = g.select("doc_id", "th", F.xxhash64("ctx", "suf").alias("key"))
-        s = _sums(g, t, "score" if n == 1 else "gain", log(0.5 / max(model.total, 1)) if n == 1 else None)
-        s = s.select("doc_id", "th", "s", F.col("n") if n == 1 else F.lit(0).cast("long").alias("n"))
-        parts = s if parts is None else parts.unionByName(s)
-    sums = parts.groupBy("doc_id", "th").agg(F.sum("s").alias("s"), F.sum("n").alias("n"))
-    sums = sums.select(F.col("doc_id").alias("d2"), F.col("th").alias("h2"), "s", "n")
-    d = docs.select(*doc_key(), F.size(words()).cast("long").alias("n_words"))
-    j = d.join(sums, d["doc_id"].eqNullSafe(sums["d2"]) & (d["th"] == sums["h2"]), "left")
-    # Every word pays a factor for each order that its place allows, before the gains give it back.
-    paid = sum((F.greatest(F.col("n_words") - (k - 1), F.lit(0)) for k in range(2, order + 1)), F.lit(0)) * log(model.factor)
-    # Repeated rows were summed together; each has its share.
-    total = F.coalesce(F.col("s") * F.col("n_words") / F.col("n"), F.lit(0.0)) + paid
-    return j.select("doc_id", "n_words", total.alias("log_score"), F.when(F.col("n_words") > 0, total / F.col("n_words")).alias("mean_log_score"))
-
-
-def report(docs: DataFrame, order: int = ORDER) -> DataFrame:
-    """Every document scored by a model of all documents."""
-    return score(docs, build(docs, order))
+    """(doc_id, n_words, log_score, mean_log_score) of each document by a model of any corpus."""
+    sizes = Sizes(Sizes.of(docs).blocks, model.sizes.bits)
+    totals = _totals_of_model(entries(docs, sizes, model.order), model)
+    return _scored(docs, sizes, totals, model.total, model.order, model.factor, model.least)
+
+
+def report(docs: DataFrame, order: int = ORDER, factor: float = FACTOR, least: int = LEAST) -> DataFrame:
+    """Every document scored by a model of all documents, whose counts the blocks send and get in one exchange each."""
+    sizes = Sizes.of(docs)
+    totals = _totals_of_corpus(entries(docs, sizes, order))
+    return _scored(docs, sizes, totals, _words(docs), order, factor, least)
