@@ -287,11 +287,11 @@ class StaticTree:
         if self.tree is None:
             return w, found
         leaves, w.nodes = self.tree.search(qlo, qhi)
-        for leaf in leaves:
-            rows = leaf.rows
-            w.scanned += len(rows)
+        if leaves:
+            rows = np.concatenate([x.rows for x in leaves])
+            w.scanned = len(rows)
             ok = hits(self.lo[rows], self.hi[rows], qlo, qhi)
-            w.n_hits += int(ok.sum())
+            w.n_hits = int(ok.sum())
             if collect:
                 found.append(rows[ok])
         w.regular, w.internal = self.sizes

@@ -91,6 +91,9 @@ class CrackedTree:
         self.s = settings or Settings(**kw)
         self.lo, self.hi, self.ids = lo, hi, ids
         self.n, self.d = lo.shape
+        # A crack reads one bound of one axis: each is an array of its own.
+        self.low = [np.ascontiguousarray(lo[:, i]) for i in range(self.d)]
+        self.high = [np.ascontiguousarray(hi[:, i]) for i in range(self.d)]
         self.perm = np.arange(self.n)
         self.tree: Tree | None = None
         self.epoch = 0
@@ -115,29 +118,31 @@ class CrackedTree:
         if self.tree is None:
             return w, found
         t0 = time.perf_counter()
-        leaves, w.nodes = self.tree.search(qlo, qhi)
+        leaves, w.nodes, inside = self.tree.find(qlo, qhi)
         t1 = time.perf_counter()
         w.search_s = t1 - t0
         half_open = self.s.boundary == "half_open"
-        for leaf in leaves:
-            if (leaf.lo >= qlo).all() and (leaf.hi < qhi if half_open else leaf.hi <= qhi).all():
+        partly = []
+        for leaf, whole in zip(leaves, inside.tolist(), strict=True):
+            if whole and not (half_open and (leaf.hi == qhi).any()):
                 w.n_hits += self.size_of(leaf)
                 if collect:
                     found.append(self.rows_of(leaf))
-                continue
-            if not leaf.regular:
+            elif leaf.regular:
+                partly.append(self.rows_of(leaf))
+            else:
                 t = time.perf_counter()
-                rows = self._crack(leaf, qlo, qhi, w)
+                partly.append(self._crack(leaf, qlo, qhi, w))
                 w.adapt_s += time.perf_counter() - t
-            else:
-                rows = self.rows_of(leaf)
+        if partly:  # what is left to scan is tested together
             t = time.perf_counter()
-            w.scanned += len(rows)
-            ok = hits(self.lo[rows], self.hi[rows], qlo, qhi, self.s.boundary)
-            w.n_hits += int(ok.sum())
+            rows = np.concatenate(partly)
+            w.scanned = len(rows)
+            rows = rows[hits(self.lo[rows], self.hi[rows], qlo, qhi, self.s.boundary)]
+            w.n_hits += len(rows)
             if collect:
-                found.append(rows[ok])
-            w.scan_s += time.perf_counter() - t
+                found.append(rows)
+            w.scan_s = time.perf_counter() - t
         w.regular, w.irregular, w.internal = self.n_regular, self.n_irregular, self.tree.internal
         return w, found
 
@@ -179,10 +184,11 @@ class CrackedTree:
             w.moved += len(rows)
             if face == "lo":
                 at = qlo[axis]
-                off = self.hi[rows, axis] < at
+                off = self.high[axis].take(rows) < at
             else:
                 at = qhi[axis]
-                off = self.lo[rows, axis] >= at if half_open else self.lo[rows, axis] > at
+                v = self.low[axis].take(rows)
+                off = v >= at if half_open else v > at
             if not off.any():
                 w.aborts += 1
                 (choice_lo if face == "lo" else choice_hi)[axis] = at
@@ -193,7 +199,7 @@ class CrackedTree:
             if exact:
                 lo, hi = self.lo[gone].min(0), self.hi[gone].max(0)
             else:
-                lo[axis], hi[axis] = self.lo[gone, axis].min(), self.hi[gone, axis].max()
+                lo[axis], hi[axis] = self.low[axis].take(gone).min(), self.high[axis].take(gone).max()
             w.bound_updates += (2 * d if exact else 2) * len(gone)
             out.append(_Part(gone, lo, hi, exact))
             if len(rows):
@@ -201,10 +207,10 @@ class CrackedTree:
                     piece_lo, piece_hi = self.lo[rows].min(0), self.hi[rows].max(0)
                     w.bound_updates += 2 * d * len(rows)
                 elif face == "lo":
-                    piece_lo[axis] = self.lo[rows, axis].min()
+                    piece_lo[axis] = self.low[axis].take(rows).min()
                     w.bound_updates += len(rows)
                 else:
-                    piece_hi[axis] = self.hi[rows, axis].max()
+                    piece_hi[axis] = self.high[axis].take(rows).max()
                     w.bound_updates += len(rows)
             choice_lo, choice_hi = piece_lo.copy(), piece_hi.copy()
         if len(rows):
@@ -240,7 +246,7 @@ class CrackedTree:
         m = min(self.s.sample, p.n)
         few = np.argpartition(_mix(self.ids[p.rows], self.s.seed + self.epoch), m - 1)[:m]
         at = cascade.mediocre(self.lo[p.rows[few], axis].tolist())
-        left = self.lo[p.rows, axis] < at
+        left = self.low[axis].take(p.rows) < at
         w.moved += p.n
         w.cracks += 1
         if left.all() or not left.any():
@@ -252,7 +258,7 @@ class CrackedTree:
             if len(rows) <= self.s.leaf_cap or self.s.bounds == "eager":
                 lo, hi = self.lo[rows].min(0), self.hi[rows].max(0)
             else:
-                lo[axis], hi[axis] = self.lo[rows, axis].min(), self.hi[rows, axis].max()
+                lo[axis], hi[axis] = self.low[axis].take(rows).min(), self.high[axis].take(rows).max()
             w.bound_updates += 2 * len(rows)
             halves.append(_Part(rows, lo, hi, False))
         return parts[:k] + halves + parts[k + 1 :]
