@@ -12,9 +12,21 @@ from boxcrack.sources.datasets import AXES
 BROADCAST_QUERIES = 100_000
 
 
+def few(queries: DataFrame, most: int = BROADCAST_QUERIES) -> bool:
+    """Whether a workload is small enough to be broadcast."""
+    return queries.limit(most + 1).count() <= most
+
+
+def broadcast_checked(rows: DataFrame, most: int = BROADCAST_QUERIES) -> DataFrame:
+    """rows with a broadcast hint, once their number is known to be small; there is no other way where this is used."""
+    if not few(rows, most):
+        raise ValueError(f"more than {most} rows; split the workload, or use grid_join")
+    return F.broadcast(rows)
+
+
 def scan_join(boxes: DataFrame, queries: DataFrame, d: int) -> DataFrame:
     """All pairs by brute force: the stated query set against all boxes, in one pass over the boxes."""
-    if queries.limit(BROADCAST_QUERIES + 1).count() > BROADCAST_QUERIES:
+    if not few(queries):
         return grid_join(boxes, queries, d)
     return boxes.join(F.broadcast(queries), intersects(d))
 
@@ -51,11 +63,15 @@ def grid_join(boxes: DataFrame, queries: DataFrame, d: int, cells: int = 64) ->
 
 def touched(boxes: DataFrame, queries: DataFrame, d: int) -> DataFrame:
     """Objects that any query meets."""
-    return boxes.join(F.broadcast(queries), intersects(d), "left_semi")
+    if few(queries):
+        return boxes.join(F.broadcast(queries), intersects(d), "left_semi")
+    return boxes.join(grid_join(boxes, queries, d).select("oid").distinct(), "oid", "left_semi")
 
 
 def untouched(boxes: DataFrame, queries: DataFrame, d: int) -> DataFrame:
-    return boxes.join(F.broadcast(queries), intersects(d), "left_anti")
+    if few(queries):
+        return boxes.join(F.broadcast(queries), intersects(d), "left_anti")
+    return boxes.join(grid_join(boxes, queries, d).select("oid").distinct(), "oid", "left_anti")
 
 
 def leaf_overlaps(leaves: DataFrame, d: int) -> DataFrame:

@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from boxcrack.functions.predicates import intersects, mbb
+from boxcrack.operators.joins import broadcast_checked
 from boxcrack.sources.datasets import AXES
 
 
@@ -62,7 +63,7 @@ def levels(leaves: DataFrame, d: int, fan: int = 16) -> list[DataFrame]:
 
 def counts(tiled: DataFrame, leaves: DataFrame, queries: DataFrame, d: int) -> DataFrame:
     """(qid, n_hits): queries meet the leaf directory first, then the objects of the leaves that they meet."""
-    q = F.broadcast(queries)  # a workload, small against the data
+    q = broadcast_checked(queries)
     met = leaves.join(q, intersects(d)).select("leaf", "qid", *[f"{c}_{e}" for c in AXES[:d] for e in ("lo", "hi")])
     hit = tiled.join(met, "leaf").where(intersects(d)).groupBy("qid").agg(F.count(F.lit(1)).alias("n_hits"))
     return queries.select("qid").join(hit, "qid", "left").select("qid", F.coalesce("n_hits", F.lit(0)).alias("n_hits"))
@@ -71,9 +72,10 @@ def counts(tiled: DataFrame, leaves: DataFrame, queries: DataFrame, d: int) -> D
 def search(queries: DataFrame, all_levels: list[DataFrame], leaves: DataFrame, d: int, fan: int = 16) -> DataFrame:
     """(qid, leaf) met, going down level by level: each level joins only the children of the nodes met above."""
     faces = [f"{c}_{e}" for c in AXES[:d] for e in ("lo", "hi")]
+    q = broadcast_checked(queries)
     if not all_levels:
-        return leaves.join(F.broadcast(queries), intersects(d)).select("qid", "leaf")
-    at = all_levels[-1].join(F.broadcast(queries), intersects(d)).select("qid", F.col("node").alias("up"), *faces)
+        return leaves.join(q, intersects(d)).select("qid", "leaf")
+    at = all_levels[-1].join(q, intersects(d)).select("qid", F.col("node").alias("up"), *faces)
     below = [x.withColumn("up", F.floor(F.col("node") / fan)) for x in all_levels[-2::-1]]
     below.append(leaves.withColumnRenamed("leaf", "node").withColumn("up", F.floor(F.col("node") / fan)))
     at = reduce(lambda a, x: x.join(a, "up").where(intersects(d)).select("qid", F.col("node").alias("up"), *faces), below, at)

@@ -297,7 +297,7 @@ def _extension(spark, sf_dir):
     """Candidates by lower corner in stretched windows, hits, and false hits."""
     b, q, d = _inputs(spark, sf_dir, "u2", "uniform")
     wide = predicates.extend_window(q.withColumns({f"q_{c}": F.col(f"{c}_lo") for c in "xy"}), predicates.max_extents(b, d), d)
-    j = b.join(F.broadcast(wide), (F.col("x0") >= F.col("x_lo")) & (F.col("x0") <= F.col("x_hi")) & (F.col("y0") >= F.col("y_lo")) & (F.col("y0") <= F.col("y_hi")))
+    j = b.join(joins.broadcast_checked(wide), (F.col("x0") >= F.col("x_lo")) & (F.col("x0") <= F.col("x_hi")) & (F.col("y0") >= F.col("y_lo")) & (F.col("y0") <= F.col("y_hi")))
     hit = (F.col("x1") >= F.col("q_x")) & (F.col("y1") >= F.col("q_y"))
     return j.agg(F.count(F.lit(1)).alias("candidates"), F.sum(hit.cast("long")).alias("hits"), F.sum((~hit).cast("long")).alias("false_hits"))
 
@@ -410,6 +410,60 @@ def _ablation(spark, sf_dir):
 
 add("ablation_variants", _ablation)
 
+
+
+def _union(rows):
+    out = None
+    for r in rows:
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+def _scalability(spark, sf_dir):
+    """Work of every method on an eighth, a quarter, a half and all of the uniform boxes."""
+    return _union(
+        _work(spark, sf_dir, data, "uniform", n=50, method=m).agg(*[F.sum(c).alias(c) for c in ("n_hits", "scanned", "moved")])
+        .select(F.lit(data).alias("data"), F.lit(m).alias("method"), "n_hits", "scanned", "moved")
+        for data in ("u2_1of8", "u2_2of8", "u2_4of8", "u2") for m in ("cbt", "slicer", "kd_adaptive", "kd_progressive", "kd_greedy", "packed")
+    )
+
+
+add("scalability_work", _scalability)
+
+
+def _tree_forms(spark, sf_dir):
+    """The cracked tree with leaves of 16 and of 64 against both static trees: nodes visited and objects scanned."""
+    forms = (("cracked_cap16", {"leaf_cap": 16}), ("cracked_cap64", {}), ("packed", {"method": "packed"}), ("inserted", {"method": "inserted"}))
+    return _union(
+        _work(spark, sf_dir, "u2_1of8", "uniform", **kw).agg(*[F.sum(c).alias(c) for c in ("n_hits", "nodes", "scanned", "moved")]).withColumn("form", F.lit(name))
+        for name, kw in forms
+    )
+
+
+add("tree_forms_u2", _tree_forms)
+
+
+def _build_times(spark, sf_dir):
+    """Seconds before the first query, and index bytes, of each method."""
+    b, q, d = _inputs(spark, sf_dir, "u2_1of8", "uniform", 5)
+    return _union(
+        replay.replay(b, q, d, method=m).agg(F.max("build_s").alias("build_s"), F.max("bytes").alias("bytes")).withColumn("method", F.lit(m))
+        for m in ("cbt", "packed", "inserted")
+    )
+
+
+add("build_times_u2", _build_times)
+
+
+def _mean_times(spark, sf_dir):
+    """Seconds of each query, mean of three runs, with the moving average over ten queries."""
+    runs = _union(_work(spark, sf_dir).withColumn("run", F.lit(k)) for k in range(3))
+    mean = replay.time_per_query(runs)
+    return mean.join(replay.moving_average(mean, "seconds", 10), "qid")
+
+
+add("time_per_query_u2", _mean_times)
+
 # -- operators around the methods
 
 _U2Q = "({})".format(D.uniform("u2", N, "duckdb"))

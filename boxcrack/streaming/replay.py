@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from boxcrack.operators.engine import CrackedBoxIndex
+from boxcrack.operators.joins import broadcast_checked
 from boxcrack.sources.datasets import AXES
 
 
@@ -78,4 +79,4 @@ def route(stream: DataFrame, leaves: DataFrame, d: int) -> DataFrame:
     meet = F.lit(True)
     for i, c in enumerate(AXES[:d]):
         meet = meet & low(i, c) & high(i, c)
-    return stream.join(F.broadcast(leaves.select("leaf", "lo", "hi")), meet).select("ts", "qid", "leaf")  # at most MAX_LEAVES rows
+    return stream.join(broadcast_checked(leaves.select("leaf", "lo", "hi"), 500_000), meet).select("ts", "qid", "leaf")

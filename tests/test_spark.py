@@ -12,7 +12,7 @@ from boxcrack.operators.engine import CrackedBoxIndex
 from boxcrack.sources import boxes as shapes
 from boxcrack.sources import datasets as D
 
-SLOW = ("param_grid", "ablation", "speedup", "convergence")
+SLOW = ("param_grid", "ablation", "speedup", "convergence", "scalability")
 
 
 @pytest.mark.parametrize("name", sorted(Q.ORACLES))
@@ -89,6 +89,16 @@ def test_point_methods_need_no_extension_on_points(spark):
     assert r.agg(F.sum("false_hits")).first()[0] == 0
 
 
+def test_ways_beyond_the_broadcast_bound(spark, monkeypatch):
+    b, q = D.boxes(spark, SF, "u2").cache(), D.queries(spark, SF, "partial", "u2", 12)
+    near = [joins.scan_counts(b, q, 2).toPandas(), joins.touched(b, q, 2).count(), joins.untouched(b, q, 2).count()]
+    monkeypatch.setattr(joins, "few", lambda rows, most=0: False)
+    far = [joins.scan_counts(b, q, 2).toPandas(), joins.touched(b, q, 2).count(), joins.untouched(b, q, 2).count()]
+    assert rows_of(near[0]) == rows_of(far[0]) and near[1:] == far[1:]
+    with pytest.raises(ValueError):
+        joins.broadcast_checked(q)
+
+
 def test_without_the_training_data_operators(spark):
     """The entry point and the rest work when the optional subpackage is absent."""
     import subprocess
