@@ -66,23 +66,18 @@ def stored(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{checkpoint_dir(spark).rstrip('/')}/boxcrack-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
 
 
 def drop_stored(df: DataFrame) -> None:
-    """Delete what stored() wrote, when nothing reads it any more."""
-    spark = df.sparkSession
-    jvm = spark.sparkContext._jvm
-    for name in {f.rpartition("/")[0] for f in df.inputFiles()}:
-        if "/boxcrack-" in name:
-            p = jvm.org.apache.hadoop.fs.Path(name)
-            p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
-
-
-def release(spark: SparkSession) -> None:
-    """Let the context cleaner drop shuffle files of finished jobs whose frames are gone."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    """Delete what stored() wrote, when nothing reads it any more; other frames are left alone."""
+    path = vars(df).get("stored_at")
+    if path:
+        spark = df.sparkSession
+        p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
 #: Texts that a Python worker holds at once; documents can be long.
