@@ -23,6 +23,8 @@ HASH_BITS = 60
 #: Bits beyond what evenly filled shards would need, in a round.
 SPARE_BITS = 4
 LIMIT = 1 << 20
+#: Depths whose buckets are broadcast: 2^(SHORT + 1) rows at most.
+SHORT = 10
 
 
 def hash_of(doc_id: Column, text: Column) -> Column:
@@ -48,7 +50,11 @@ def _settle(sums: DataFrame, bits: int, known: int, limit: int) -> DataFrame:
     levels = sums.select("p", "n_bytes", F.explode(F.sequence(F.lit(known), F.lit(bits))).alias("d"))
     levels = levels.select("p", "n_bytes", "d", F.expr(f"shiftright(p, {bits} - d)").alias("b"))
     buckets = levels.groupBy("d", "b").agg(F.sum("n_bytes").alias("total")).where(F.col("total") <= limit)
-    fits = levels.select("p", "d", "b").join(buckets, ["d", "b"]).groupBy("p").agg(F.min_by(F.struct("d", "total"), "d").alias("s"))
+    # Short prefixes are shared by very many rows, but there are few of them: those join by broadcast.
+    short = F.col("d") <= SHORT
+    near = levels.where(short).select("p", "d", "b").join(F.broadcast(buckets.where(short)), ["d", "b"])
+    far = levels.where(~short).select("p", "d", "b").join(buckets.where(~short), ["d", "b"])
+    fits = near.unionByName(far).groupBy("p").agg(F.min_by(F.struct("d", "total"), "d").alias("s"))
     return sums.select("p").join(fits, "p", "left").select("p", F.col("s.d").alias("depth"), F.col("s.total").alias("shard_bytes"))
 
 
