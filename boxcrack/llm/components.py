@@ -1,7 +1,8 @@
 """Connected components of an edge table by alternating star contractions.
 
 Each round is written to the shared folder and read back: a checkpoint would cut the lineage as well, but keeps the
-plan's constraints, which grow with every round.
+plan's constraints, which grow with every round. The least neighbour of each node is written before it is joined, so
+both sides of that join are plain exchanges, and the star of a very large component can be split between tasks.
 """
 
 from __future__ import annotations
@@ -12,19 +13,26 @@ from pyspark.sql import functions as F
 from boxcrack.llm.common import drop_stored, stored
 
 
+def _relinked(edges: DataFrame, links) -> DataFrame:
+    """edges (a, b), with the least b of each a as m, turned into new edges by `links`."""
+    least = stored(edges.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), "m"))
+    out = stored(links(edges.join(least, edges["a"] == least["u"]), least).distinct())
+    drop_stored(least)
+    return out
+
+
 def _large_star(e: DataFrame) -> DataFrame:
     """Every node links its larger neighbours to the smallest node among its neighbours and itself."""
     both = e.select("a", "b").unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    least = both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), F.least("a", "m").alias("m"))
-    return both.join(least, both["a"] == least["u"]).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    return _relinked(both, lambda j, least: j.where("b > a").select(F.col("b").alias("a"), F.least("a", "m").alias("b")))
 
 
 def _small_star(e: DataFrame) -> DataFrame:
     """Every node links its smaller neighbours and itself to the smallest of them."""
-    down = e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b")
-    least = down.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("u"), "m")
-    linked = down.join(least, down["a"] == least["u"]).select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
-    return linked.unionByName(least.select(F.col("u").alias("a"), F.col("m").alias("b"))).distinct()
+    def links(j: DataFrame, least: DataFrame) -> DataFrame:
+        return j.select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").unionByName(least.select(F.col("u").alias("a"), F.col("m").alias("b")))
+
+    return _relinked(e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b"), links)
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -39,8 +47,10 @@ def components(edges: DataFrame) -> DataFrame:
     e = stored(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct())
     seen = mark(e)
     while seen[0]:
-        before, e = e, stored(_small_star(_large_star(e)))
-        drop_stored(before)
+        wide = _large_star(e)
+        drop_stored(e)
+        e = _small_star(wide)
+        drop_stored(wide)
         now = mark(e)
         if now == seen:
             break
