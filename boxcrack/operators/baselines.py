@@ -7,6 +7,7 @@ reading of the public literature on database cracking, adaptive and progressive
 from __future__ import annotations
 
 import math
+import time
 
 import numpy as np
 
@@ -21,9 +22,10 @@ class Scan:
         self.lo, self.hi, self.ids = lo, hi, ids
 
     def query(self, qlo, qhi, collect=False):
-        w = Work(scanned=len(self.lo))
+        w, t0 = Work(scanned=len(self.lo)), time.perf_counter()
         ok = hits(self.lo, self.hi, qlo, qhi)
         w.n_hits = int(ok.sum())
+        w.scan_s = time.perf_counter() - t0
         return w, [np.flatnonzero(ok)] if collect else []
 
 
@@ -286,7 +288,10 @@ class StaticTree:
         w, found = Work(), []
         if self.tree is None:
             return w, found
+        t0 = time.perf_counter()
         leaves, w.nodes = self.tree.search(qlo, qhi)
+        t1 = time.perf_counter()
+        w.search_s = t1 - t0
         if leaves:
             rows = np.concatenate([x.rows for x in leaves])
             w.scanned = len(rows)
@@ -294,6 +299,7 @@ class StaticTree:
             w.n_hits = int(ok.sum())
             if collect:
                 found.append(rows[ok])
+        w.scan_s = time.perf_counter() - t1
         w.regular, w.internal = self.sizes
         return w, found
 
