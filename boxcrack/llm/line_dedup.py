@@ -7,6 +7,15 @@ boundaries on both sides, wherever it stands. Chunks of LEAST words or more that
 by their 128-bit hash together with their bytes, which is the byte comparison; they stay in the document of smallest id
 and go everywhere else, and within a document all but the first copy go.
 
+The first and last chunk of a passage of short lines depend on the lines around it. With `runs`, as the query and the
+pipeline have it, runs of lines count as well: from
+each line on, and up to each line, the shortest run of RUN words or more. These runs depend on nothing outside them, and
+those inside a passage cover it: its first RUN words by the run from its first line on, its last by the run up to its
+last line, and any line between by the run that starts there. So every repeated stretch of lines of RUN words or more
+goes whole, whatever its lines' lengths and neighbours. Lines of SOLO words are chunks already, so only runs with a
+shorter line in them are counted. Runs overlap, and their bytes would be many times the corpus; they are compared by a
+256-bit digest of their bytes.
+
 Chunk counts are pre-aggregated before each shuffle. Chunks with a large share of all occurrences are joined by
 broadcast (there are at most HOT of them by definition), so no task receives a common passage's occurrences together.
 
@@ -21,15 +30,18 @@ import hashlib
 import struct
 import zlib
 from collections.abc import Iterator
+from itertools import accumulate
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import StringType
+from pyspark.sql.types import ArrayType, IntegerType, StringType, StructType
 
 from boxcrack.llm.common import cut, doc_key, for_python, fresh, give_back
 
 SOLO, LEAST = 25, 10
+#: Words of a stretch of lines that goes whole when it is repeated.
+RUN = 50
 #: A seam joins two lines when the rolling hash, modulo this, is zero.
 JOIN_ONE_IN = 2
 #: Chunks with at least this share of all occurrences of repeated chunks count as hot: at most HOT of them.
@@ -38,6 +50,7 @@ HOT = 2000
 MOST_LINES = 64
 
 _BASE, _MOD = 1_000_003, (1 << 61) - 1
+_RANGES = ArrayType(StructType().add("first", IntegerType()).add("n", IntegerType()))
 
 
 def chunks_of(lines: list[bytes]) -> list[tuple[int, int, int]]:
@@ -59,10 +72,35 @@ def chunks_of(lines: list[bytes]) -> list[tuple[int, int, int]]:
     return out
 
 
-def _chunks(docs: DataFrame, with_text: bool) -> DataFrame:
-    """(doc_id, th, k1, k2, first, n, again[, chunk]): a row for each chunk of LEAST words or more."""
-
-    @F.pandas_udf("array<struct<k1:bigint,k2:bigint,first:int,n:int,again:boolean,chunk:binary>>")
+def runs_of(lines: list[bytes]) -> list[tuple[int, int]]:
+    """(first line, lines) of the shortest runs of RUN words from each line on and up to each line; only those that have
+    a line under SOLO words, which is not a chunk wherever it stands."""
+    words = [len(x.split()) for x in lines]
+    upto = [0, *accumulate(words)]
+    short = [0, *accumulate(0 < w < SOLO for w in words)]
+    out, end, start = [], 0, 0
+    for i, w in enumerate(words):
+        if not w:
+            continue
+        while end < len(lines) and upto[end] - upto[i] < RUN:
+            end += 1
+        if upto[end] - upto[i] >= RUN and short[end] > short[i]:
+            out.append((i, end - i))
+        while upto[i + 1] - upto[start + 1] >= RUN:
+            start += 1
+        if upto[i + 1] - upto[start] >= RUN and short[i + 1] > short[start]:
+            out.append((start, i + 1 - start))
+    return sorted(set(out))
+
+
+def _chunks(docs: DataFrame, with_text: bool, runs: bool) -> DataFrame:
+    """(doc_id, th, k1, k2, first, n, again, run[, chunk]): a row for each chunk of LEAST words or more and, with runs, each run.
+
+    chunk: the bytes of a chunk, or the second half of a run's digest. A copy of a run in one document is one again only
+    where it begins after the first has ended.
+    """
+
+    @F.pandas_udf("array<struct<k1:bigint,k2:bigint,first:int,n:int,again:boolean,run:boolean,chunk:binary>>")
     def chunk(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for b in batches:
             out = []
@@ -75,8 +113,13 @@ def _chunks(docs: DataFrame, with_text: bool) -> DataFrame:
                     body = lines[at] if n == 1 else b"\n".join(lines[at : at + n])
                     h = hashlib.blake2b(body, digest_size=16).digest()
                     k1, k2 = struct.unpack("<qq", h)
-                    rows.append((k1, k2, at, n, h in seen, body if with_text else None))
+                    rows.append((k1, k2, at, n, h in seen, False, body if with_text else None))
                     seen.add(h)
+                ended = {}
+                for at, n in runs_of(lines) if runs else []:
+                    h = hashlib.blake2b(b"\n".join(lines[at : at + n]), digest_size=32, person=b"run").digest()
+                    k1, k2 = struct.unpack("<qq", h[:16])
+                    rows.append((k1, k2, at, n, at >= ended.setdefault(h, at + n), True, h[16:] if with_text else None))
                 out.append(rows)
             yield pd.Series(out, dtype=object)
         give_back()
@@ -85,32 +128,51 @@ def _chunks(docs: DataFrame, with_text: bool) -> DataFrame:
     return rows if with_text else rows.drop("chunk")
 
 
-def repeated(docs: DataFrame) -> DataFrame:
-    """(k1, k2, keep, occurrences) of every chunk that occurs more than once, bytes compared; keep: where it stays."""
-    by_bytes = _chunks(docs, True).groupBy("k1", "k2", "chunk").agg(F.min("doc_id").alias("keep"), F.count(F.lit(1)).alias("occurrences"))
+def repeated(docs: DataFrame, runs: bool = False) -> DataFrame:
+    """(k1, k2, keep, occurrences) of every chunk or run that occurs more than once; keep: where it stays."""
+    by_bytes = _chunks(docs, True, runs).groupBy("k1", "k2", "chunk").agg(F.min("doc_id").alias("keep"), F.count(F.lit(1)).alias("occurrences"))
     by_key = by_bytes.groupBy("k1", "k2").agg(F.min("keep").alias("keep"), F.sum("occurrences").alias("occurrences"), F.count(F.lit(1)).alias("texts"))
     return by_key.where("occurrences > 1 and texts = 1").drop("texts")
 
 
-def removals(docs: DataFrame) -> DataFrame:
-    """(doc_id, th, gone array of struct(first, n)): the line ranges that go from each document that loses any."""
-    same = cut(repeated(docs))
+@F.pandas_udf(_RANGES)
+def _apart(found: pd.Series) -> pd.Series:
+    """The ranges of chunks, and what the ranges of runs have beyond them."""
+    out = []
+    for rows in found:
+        ranges = [(x["first"], x["n"]) for x in rows if not x["run"]]
+        have = {i for a, n in ranges for i in range(a, a + n)}
+        more = sorted({i for x in rows if x["run"] for i in range(x["first"], x["first"] + x["n"])} - have)
+        beyond = []
+        for i in more:
+            if beyond and sum(beyond[-1]) == i:
+                beyond[-1] = (beyond[-1][0], beyond[-1][1] + 1)
+            else:
+                beyond.append((i, 1))
+        out.append([{"first": a, "n": n} for a, n in sorted(ranges + beyond)])
+    return pd.Series(out, dtype=object)
+
+
+def removals(docs: DataFrame, runs: bool = False) -> DataFrame:
+    """(doc_id, th, gone array of struct(first, n)): the line ranges, in order and apart, that go from each document that
+    loses any."""
+    same = cut(repeated(docs, runs))
     total = same.agg(F.sum("occurrences")).first()[0] or 0
     hot = same.where(F.col("occurrences") * HOT >= total).select("k1", "k2", F.col("keep").alias("hot_keep"), F.lit(True).alias("hot"))
     cold = same.where(F.col("occurrences") * HOT < total).select(F.col("k1").alias("c1"), F.col("k2").alias("c2"), "keep", F.lit(True).alias("cold"))
-    occ = _chunks(docs, False).join(F.broadcast(hot), ["k1", "k2"], "left")
+    occ = _chunks(docs, False, runs).join(F.broadcast(hot), ["k1", "k2"], "left")
     # A hot chunk is settled; its second key becomes the row's own, so that such rows spread out and meet nothing.
     occ = occ.withColumn("k2", F.when(F.col("hot"), F.xxhash64("th", "first")).otherwise(F.col("k2")))
     j = occ.join(cold, (F.col("k1") == F.col("c1")) & (F.col("k2") == F.col("c2")) & F.col("hot").isNull(), "left")
     keep = F.when(F.col("hot"), F.col("hot_keep")).otherwise(F.col("keep"))
     gone = j.where((F.col("hot") | F.col("cold")) & (F.col("again") | ~F.col("doc_id").eqNullSafe(keep)))
-    return gone.groupBy("doc_id", "th").agg(F.collect_set(F.struct("first", "n")).alias("gone"))
+    return gone.groupBy("doc_id", "th").agg(_apart(F.collect_set(F.struct("first", "n", "run"))).alias("gone"))
 
 
-def _without(docs: DataFrame) -> tuple[DataFrame, str, str]:
+def _without(docs: DataFrame, runs: bool) -> tuple[DataFrame, str, str]:
     """docs with the array of line ranges that go (null: none), and the names of that column and the text hash."""
     gone_name, h = fresh(docs, "gone"), fresh(docs, "th")
-    r = removals(docs).select(F.col("doc_id").alias("r_doc"), F.col("th").alias("r_th"), F.col("gone").alias("r_gone"))
+    r = removals(docs, runs).select(F.col("doc_id").alias("r_doc"), F.col("th").alias("r_th"), F.col("gone").alias("r_gone"))
     keyed = docs.withColumn(h, F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit(""))))
     j = keyed.join(r, keyed["doc_id"].eqNullSafe(r["r_doc"]) & (keyed[h] == r["r_th"]), "left")
     return j.withColumn(gone_name, F.col("r_gone")).drop("r_doc", "r_th", "r_gone"), gone_name, h
@@ -130,15 +192,15 @@ def _left(texts: pd.Series, gone: pd.Series) -> pd.Series:
     return pd.Series(out, dtype=object)
 
 
-def cleaned(docs: DataFrame) -> DataFrame:
-    """The documents with repeated chunks taken out of their texts; all other columns as they are."""
-    j, gone, _ = _without(docs)
+def cleaned(docs: DataFrame, runs: bool = False) -> DataFrame:
+    """The documents with repeated chunks (and runs) taken out of their texts; all other columns as they are."""
+    j, gone, _ = _without(docs, runs)
     return j.withColumn("text", _left(F.col("text").cast("string"), gone)).select(*docs.columns)
 
 
-def report(docs: DataFrame) -> DataFrame:
+def report(docs: DataFrame, runs: bool = False) -> DataFrame:
     """doc_id, n_lines, n_removed (lines), removed_lines (first-last ranges, comma-joined), text_sha256 of what stays."""
-    j, gone, _ = _without(docs.select("doc_id", docs["text"].cast("string").alias("text")))
+    j, gone, _ = _without(docs.select("doc_id", docs["text"].cast("string").alias("text")), runs)
     ranges = F.array_sort(F.coalesce(gone, F.array().cast("array<struct<first:int,n:int>>")))
     return j.select("doc_id", "text", ranges.alias("g"), _left("text", gone).alias("left")).select(
         "doc_id",

@@ -260,6 +260,54 @@ def test_shared_passages_go_and_other_lines_stay(spark):
     assert all(got[i] == f"own line {i} of this text\nend {i}" for i in range(1, 50))
 
 
+@pytest.mark.parametrize("width", [1, 4, 12, 24])
+def test_repeated_stretches_go_whole_in_any_context(spark, width):
+    """By brute force: every line of a stretch of 50 words or more that an earlier document has goes, no other line."""
+    rng = random.Random(width)
+    fresh = lambda tag, n: " ".join(f"{tag}{rng.getrandbits(40):x}" for _ in range(n))
+    passages = [[fresh("p", width) for _ in range(-(-size // width))] for size in (50, 55, 60, 90)]
+    lines = {}
+    for i in range(40):
+        lines[i] = [fresh("o", rng.randint(1, 24)) for _ in range(3)]
+        for p in rng.sample(passages, 2) + [passages[0][: 40 // width]]:  # the last one is too short to go by itself
+            lines[i] += [*p, *[fresh("o", rng.randint(1, 24)) for _ in range(2)]]
+    count = lambda x: sum(len(y.split()) for y in x)
+    stretches = defaultdict(set)
+    for i, x in lines.items():
+        for a in range(len(x)):
+            for b in range(a + 1, len(x) + 1):
+                if 50 <= count(x[a:b]) <= 120:
+                    stretches[tuple(x[a:b])].add((i, a))
+    gone = defaultdict(set)
+    for s, places in stretches.items():
+        for i, a in places:
+            if i != min(places)[0]:
+                gone[i].update(range(a, a + len(s)))
+    d = spark.createDataFrame([(i, "\n".join(x)) for i, x in lines.items()], "doc_id long, text string")
+    got = {}
+    for r in line_dedup.report(d, runs=True).collect():
+        ends = [tuple(map(int, x.split("-"))) for x in r["removed_lines"].split(",") if x]
+        got[r["doc_id"]] = [k for a, b in ends for k in range(a, b + 1)]
+        assert r["n_removed"] == len(got[r["doc_id"]]) == len(set(got[r["doc_id"]]))
+    chunked = {i: {k for a, n, _ in line_dedup.chunks_of([y.encode() for y in x]) for k in range(a, a + n) if n * width >= line_dedup.LEAST} for i, x in lines.items()}
+    for i in lines:
+        assert gone[i] <= set(got[i])
+        # Beyond the stretches only chunks of the short copies may go, and never a line of its own.
+        assert all(k in chunked[i] and lines[i][k].startswith("p") for k in set(got[i]) - gone[i])
+    texts = {r["doc_id"]: r["text"].split("\n") for r in line_dedup.cleaned(d, runs=True).collect()}
+    assert all(texts[i] == [y for k, y in enumerate(x) if k not in got[i]] for i, x in lines.items())
+    assert sum(map(len, gone.values())) > 1000 // width
+
+
+def test_copies_of_a_stretch_within_a_document(spark):
+    """The first copy stays whole, also where copies of a run overlap."""
+    own = [f"line {k} of four" for k in range(20)]
+    rows = [(1, "\n".join(["x"] * 120)), (2, "\n".join([*own, "between", *own]))]
+    got = {r["doc_id"]: r["text"] for r in line_dedup.cleaned(spark.createDataFrame(rows, "doc_id long, text string"), runs=True).collect()}
+    assert got[2] == "\n".join([*own, "between"])
+    assert set(got[1].split("\n")) == {"x"} and 50 <= len(got[1].split("\n")) < 120
+
+
 # -- 8
 
 
