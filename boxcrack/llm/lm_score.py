@@ -6,8 +6,8 @@ bucket adds up what all blocks have sent; joined back, each block learns the cor
 and sums the scores of its documents. Every exchange is keyed by block or bucket, whose sizes follow from the corpus's
 bytes; no n-gram, however frequent, weighs on a bucket by more than one entry a block.
 
-The score of a word is log(c(n-gram) / c(context)) where the n-gram was counted at least `least` times (2: an n-gram
-seen once says nothing beyond its own document), else the factor's logarithm plus the score with a shorter context;
+The score of a word is log(c(n-gram) / c(context)) where the n-gram was counted at least `least` times (the query: once,
+up to three words; 2 leaves out n-grams that say nothing beyond their own document), else the factor's logarithm plus the score with a shorter context;
 at the end log(c(word) / words). Keys are 64-bit hashes; unequal n-grams of one key would be counted together.
 
 Defined results: words are lower-cased and split at ASCII white space; null, empty and wordless documents have no words,
@@ -75,10 +75,14 @@ def gram_keys(words: np.ndarray, order: int) -> list[np.ndarray]:
 
 def _distinct(docs: list[np.ndarray], order: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(n, keys in order, counts) of a block's n-grams, order by order."""
+    for n, grams in _grams(docs, order):
+        yield n, *np.unique(grams, return_counts=True)
+
+
+def _grams(docs: list[np.ndarray], order: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(n, keys) of a block's n-grams, document by document, order by order."""
     for n in range(1, order + 1):
-        grams = [gram_keys(w, n)[-1] for w in docs if len(w) >= n]
-        keys, counts = np.unique(np.concatenate(grams), return_counts=True) if grams else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-        yield n, keys, counts
+        yield n, np.concatenate([np.zeros(0, np.uint64), *[gram_keys(w, n)[-1] for w in docs if len(w) >= n]])
 
 
 def _slices(keys: np.ndarray, bits: int) -> Iterator[tuple[int, int, int]]:
@@ -210,16 +214,21 @@ def _scored(docs: DataFrame, sizes: Sizes, totals: DataFrame, total: int, order:
 
     def sums(rows: pd.DataFrame, counts: pd.DataFrame) -> pd.DataFrame:
         docs = word_keys(rows["text"].tolist())
-        known = {}
-        for n, keys, _ in _distinct(docs, order):
+        known, done = {}, [0] * (order + 1)
+        for n, grams in _grams(docs, order):
             own = counts[counts["ord"] == n].sort_values("bucket")
-            known[n] = keys, np.concatenate([np.frombuffer(x, np.uint32) for x in own["counts"]] or [np.zeros(0, np.uint32)])
+            each = np.concatenate([np.zeros(0, np.uint32), *[np.frombuffer(x, np.uint32) for x in own["counts"]]])
+            known[n] = each[np.unique(grams, return_inverse=True)[1]]
         out = []
         for w in docs:
             if not len(w):
                 out.append(0.0)
                 continue
-            c = [known[n + 1][1][np.searchsorted(known[n + 1][0], k)].astype(np.float64) for n, k in enumerate(gram_keys(w, order))]
+            c = []
+            for n in range(1, order + 1):
+                more = max(len(w) - n + 1, 0)
+                c.append(known[n][done[n] : done[n] + more].astype(np.float64))
+                done[n] += more
             s = np.log(np.where(c[0] > 0, c[0], 0.5) / max(total, 1))
             for n in range(2, order + 1):
                 if len(w) >= n:

@@ -48,7 +48,7 @@ def op8_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm_score.report(table(spark, sf_dir, "documents"))
+    return lm_score.report(table(spark, sf_dir, "documents"), order=3, least=1)
 
 
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -356,6 +356,17 @@ def test_scores_by_brute_force(spark, docs, order):
         assert math.isclose(r["log_score"], want, rel_tol=1e-9, abs_tol=1e-9)
 
 
+def test_query_scores_every_trigram(spark, monkeypatch):
+    """The registered query: three words, n-grams that occur once included."""
+    rows = [(1, "a b c d"), (2, "a b e"), (3, "x"), (4, None), (5, "b c")]
+    monkeypatch.setattr(queries, "table", lambda *_: spark.createDataFrame(rows, "doc_id long, text string"))
+    got = {r["doc_id"]: r["log_score"] for r in queries.op9_lm_score(spark, SF).collect()}
+    # 10 words: a 2, b 3, c 2; pairs ab 2, bc 2, cd 1, be 1; triples abc, bcd, abe once each.
+    want = {1: math.log(2 / 10) + math.log(2 / 2) + math.log(1 / 2) + math.log(1 / 2), 2: math.log(2 / 10) + math.log(2 / 2) + math.log(1 / 2)}
+    want |= {3: math.log(1 / 10), 4: 0.0, 5: math.log(3 / 10) + math.log(2 / 3)}
+    assert got.keys() == want.keys() and all(math.isclose(got[i], want[i], abs_tol=1e-9) for i in want)
+
+
 # -- 10
 
 
