@@ -116,6 +116,7 @@ for _m, _short in (("slicer", "slicer"), ("kd_adaptive", "kda"), ("kd_progressiv
         D.counts_sql("p2", "uniform", N),
     )
 add("ins_counts_u2", _counts("u2_1of8", "uniform", method="inserted"), D.counts_sql("u2_1of8", "uniform", N))
+add("ins_counts_u2_whole", _counts("u2", "uniform", method="inserted", shards=8), D.counts_sql("u2", "uniform", N))
 add("ins_counts_lake2", _counts("lake2", "datadist", method="inserted", cap=16), D.counts_sql("lake2", "datadist", N))
 
 
@@ -431,11 +432,15 @@ def _scalability(spark, sf_dir):
 add("scalability_work", _scalability)
 
 
+#: Shards of the uniform boxes where a tree is built by insertion; the forms beside it have the same ones.
+INSERT_SHARDS = 8
+
+
 def _tree_forms(spark, sf_dir):
     """The cracked tree with leaves of 16 and of 64 against both static trees: nodes visited and objects scanned."""
     forms = (("cracked_cap16", {"leaf_cap": 16}), ("cracked_cap64", {}), ("packed", {"method": "packed"}), ("inserted", {"method": "inserted"}))
     return _union(
-        _work(spark, sf_dir, "u2_1of8", "uniform", **kw).agg(*[F.sum(c).alias(c) for c in ("n_hits", "nodes", "scanned", "moved")]).withColumn("form", F.lit(name))
+        _work(spark, sf_dir, "u2", "uniform", shards=INSERT_SHARDS, **kw).agg(*[F.sum(c).alias(c) for c in ("n_hits", "nodes", "scanned", "moved")]).withColumn("form", F.lit(name))
         for name, kw in forms
     )
 
@@ -444,10 +449,11 @@ add("tree_forms_u2", _tree_forms)
 
 
 def _build_times(spark, sf_dir):
-    """Seconds before the first query, and index bytes, of each method."""
-    b, q, d = _inputs(spark, sf_dir, "u2_1of8", "uniform", 5)
+    """Seconds before the first query, and index bytes, of each method, summed over its shards."""
+    b, q, d = _inputs(spark, sf_dir, "u2", "uniform")
     return _union(
-        replay.replay(b, q, d, method=m).agg(F.max("build_s").alias("build_s"), F.max("bytes").alias("bytes")).withColumn("method", F.lit(m))
+        replay.replay(b, q, d, method=m, shards=INSERT_SHARDS).groupBy("shard").agg(F.max("build_s").alias("build_s"), F.max("bytes").alias("bytes"))
+        .agg(F.sum("build_s").alias("build_s"), F.sum("bytes").alias("bytes")).withColumn("method", F.lit(m))
         for m in ("cbt", "packed", "inserted")
     )
 

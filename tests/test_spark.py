@@ -115,3 +115,12 @@ def test_without_the_training_data_operators(spark):
         "assert set(e.oracle_sql()) <= set(e.queries())\n"
     )
     subprocess.run([sys.executable, "-c", code], check=True, timeout=120)
+
+
+def test_tree_forms_search_all_boxes(spark):
+    """Every form finds what a scan of the whole data set finds."""
+    b, q, d = Q._inputs(spark, SF, "u2", "uniform")
+    want = joins.scan_counts(b, q, d).agg({"n_hits": "sum"}).first()[0]
+    assert {r["n_hits"] for r in Q.QUERIES["tree_forms_u2"](spark, SF).collect()} == {want}
+    bytes_of = {r["method"]: r["bytes"] for r in Q.QUERIES["build_times_u2"](spark, SF).collect()}
+    assert min(bytes_of.values()) >= 8 * b.count()
