@@ -23,6 +23,8 @@ ORACLES: dict[str, str] = {}
 
 #: Queries of a workload here; the bench runs longer ones.
 N = 100
+#: All sequential queries: their corners walk along the whole diagonal.
+ALL = 1000
 
 
 def add(name: str, query: Query, sql: str | None = None) -> None:
@@ -67,6 +69,13 @@ for _w, _data in (("uniform", "u2"), ("uniform", "u3"), ("uniform", "trip3"), ("
         f"SELECT CAST(qid AS BIGINT) AS qid, {', '.join(f'round({k}, 6) AS {k}' for k in _c)} FROM ({D.WORKLOADS[_w](_data, N, 'duckdb')}) w",
     )
 
+_c = [f"{c}_{e}" for c in "xy" for e in ("lo", "hi")]
+add(
+    "workload_sequential_u2_all",
+    lambda s, p, c=_c: D.queries(s, p, "sequential", "u2", ALL).select("qid", *[F.round(k, 6).alias(k) for k in c]),
+    f"SELECT CAST(qid AS BIGINT) AS qid, {', '.join(f'round({k}, 6) AS {k}' for k in _c)} FROM ({D.WORKLOADS['sequential']('u2', ALL, 'duckdb')}) w",
+)
+
 _sides = "(x_hi - x_lo) * (y_hi - y_lo)"
 add(
     "workload_coverage",
@@ -96,6 +105,8 @@ for _data, _w in CASES:
     _sql = D.counts_sql(_data, _w, N)
     add(f"cbt_counts_{_data}_{_w}", _counts(_data, _w), _sql)
     add(f"cbts_counts_{_data}_{_w}", _counts(_data, _w, stochastic=True), _sql)
+for _name, _kw in (("cbt", {}), ("cbts", {"stochastic": True})):
+    add(f"{_name}_counts_u2_sequential_all", _counts("u2", "sequential", ALL, **_kw), D.counts_sql("u2", "sequential", ALL))
 for _data, _w in (("u2", "uniform"), ("u3", "uniform"), ("p2", "uniform"), ("thin2", "uniform"), ("band2", "uniform"), ("lake2", "datadist"), ("trip3", "uniform"), ("env3", "uniform")):
     add(f"scan_counts_{_data}", lambda s, p, x=_data, w=_w: joins.scan_counts(*_inputs(s, p, x, w)), D.counts_sql(_data, _w, N))
 
@@ -352,7 +363,7 @@ add("leaf_totals_u2", _leaf_totals, f"SELECT CAST(count(*) AS BIGINT) AS n, 1 AS
 
 def _overtake(spark, sf_dir):
     """From which query on the cracked tree touches fewer objects than the adaptive KD-tree."""
-    work = lambda **kw: _work(spark, sf_dir, **kw).withColumn("work", F.col("scanned") + F.col("moved"))
+    work = lambda **kw: _work(spark, sf_dir, n=1000, **kw).withColumn("work", F.col("scanned") + F.col("moved"))
     return replay.overtakes(work(), work(method="kd_adaptive"), "work")
 
 
@@ -389,7 +400,7 @@ add("param_grid_u2", _grid)
 def _sequential(spark, sf_dir):
     """Objects moved over sequential queries, without and with the extra random cracks."""
     parts = [
-        _work(spark, sf_dir, "u2", "sequential", stochastic=st).agg(F.sum("moved").alias("moved"), F.sum("cracks").alias("cracks"), F.sum("n_hits").alias("n_hits")).withColumn("stochastic", F.lit(st))
+        _work(spark, sf_dir, "u2", "sequential", ALL, stochastic=st).agg(F.sum("moved").alias("moved"), F.sum("cracks").alias("cracks"), F.sum("n_hits").alias("n_hits")).withColumn("stochastic", F.lit(st))
         for st in (False, True)
     ]
     return parts[0].unionByName(parts[1])
@@ -462,8 +473,8 @@ add("build_times_u2", _build_times)
 
 
 def _mean_times(spark, sf_dir):
-    """Seconds of each query, mean of three runs, with the moving average over ten queries."""
-    runs = _union(_work(spark, sf_dir).withColumn("run", F.lit(k)) for k in range(3))
+    """Seconds of each query, mean of ten runs, with the moving average over ten queries."""
+    runs = _union(_work(spark, sf_dir, n=1000).withColumn("run", F.lit(k)) for k in range(10))
     mean = replay.time_per_query(runs)
     return mean.join(replay.moving_average(mean, "seconds", 10), "qid")
 

@@ -124,3 +124,11 @@ def test_tree_forms_search_all_boxes(spark):
     assert {r["n_hits"] for r in Q.QUERIES["tree_forms_u2"](spark, SF).collect()} == {want}
     bytes_of = {r["method"]: r["bytes"] for r in Q.QUERIES["build_times_u2"](spark, SF).collect()}
     assert min(bytes_of.values()) >= 8 * b.count()
+
+
+def test_sequential_work_walks_the_whole_diagonal(spark):
+    b, q, d = Q._inputs(spark, SF, "u2", "sequential", 1000)
+    assert q.agg(F.max("x_lo")).first()[0] > 9.9
+    want = joins.scan_counts(b, q, d).agg({"n_hits": "sum"}).first()[0]
+    assert {r["n_hits"] for r in Q.QUERIES["sequential_stochastic_u2"](spark, SF).collect()} == {want}
+    assert Q.QUERIES["time_per_query_u2"](spark, SF).count() == 1000
