@@ -103,19 +103,25 @@ def phrase_matches(docs: DataFrame, phrases: DataFrame, width: int) -> DataFrame
 def proximity_matches(index: DataFrame, terms: list[str], span: int) -> DataFrame:
     """(doc_id, th, start, end): stretches of at most `span` words that hold all of the (distinct) terms in any order.
 
-    Reported from each position of the rarest term: the nearest posting of every other term within the span.
+    Reported from each position of the rarest term: the narrowest stretch around it, the first of equal ones. Every place
+    where a stretch of the span can begin is tried, so repeated terms on either side lose nothing.
     """
     want = sorted(set(terms))
     counts = {r["term"]: r["n"] for r in index.where(F.col("term").isin(want)).groupBy("term").agg(F.count(F.lit(1)).alias("n")).collect()}
     rare = min(want, key=lambda t: (counts.get(t, 0), t))
-    out = index.where(F.col("term") == rare).select("doc_id", "th", "pos", F.col("pos").alias("lo"), F.col("pos").alias("hi"))
+    starts = F.sequence(F.greatest(F.col("pos") - span + 1, F.lit(0)), F.col("pos"))
+    anchors = index.where(F.col("term") == rare).select("doc_id", "th", "pos").distinct()
+    out = anchors.select("doc_id", "th", "pos", F.explode(starts).alias("s"), F.col("pos").alias("lo"), F.col("pos").alias("hi"))
     for t in sorted((t for t in want if t != rare), key=lambda t: (counts.get(t, 0), t)):
         other = index.where(F.col("term") == t).select(F.col("doc_id").alias("d2"), F.col("th").alias("h2"), F.col("pos").alias("p"))
-        near = out.join(other, F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("th") == F.col("h2")) & (F.abs(F.col("p") - F.col("pos")) < span))
-        out = near.groupBy("doc_id", "th", "pos").agg(
-            F.min_by(F.struct(F.least("lo", "p").alias("lo"), F.greatest("hi", "p").alias("hi")), F.greatest("hi", "p") - F.least("lo", "p")).alias("s")
-        ).select("doc_id", "th", "pos", "s.lo", "s.hi")
-    return out.where(F.col("hi") - F.col("lo") < span).select("doc_id", "th", F.col("lo").alias("start"), F.col("hi").alias("end")).distinct()
+        inside = (F.col("p") >= F.col("s")) & (F.col("p") < F.col("s") + span)
+        near = out.join(other, F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("th") == F.col("h2")) & inside)
+        # The first posting from the start on is the nearest one that a stretch beginning there can have.
+        out = near.groupBy("doc_id", "th", "pos", "s", "lo", "hi").agg(F.min("p").alias("p")).select(
+            "doc_id", "th", "pos", "s", F.least("lo", "p").alias("lo"), F.greatest("hi", "p").alias("hi")
+        )
+    best = out.groupBy("doc_id", "th", "pos").agg(F.min(F.struct((F.col("hi") - F.col("lo")).alias("width"), "lo", "hi")).alias("b"))
+    return best.select("doc_id", "th", F.col("b.lo").alias("start"), F.col("b.hi").alias("end")).distinct()
 
 
 def hits(docs: DataFrame, items: DataFrame, width: int = WINDOW) -> DataFrame:

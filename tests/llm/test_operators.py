@@ -128,6 +128,24 @@ def test_phrases_and_proximity(spark, odd, items):
     assert decontaminate.proximity_matches(index, ["one", "five"], 3).count() == 0
 
 
+def test_proximity_by_brute_force(spark):
+    """Repeated terms on both sides of the rarest one."""
+    rng = random.Random(2)
+    texts = {0: "b x a x x b c" + " x" * 20 + " c c c", **{i: " ".join(rng.choices("aabbbccccdx", k=25)) for i in range(1, 30)}}
+    d = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    words = {i: t.split() for i, t in texts.items()}
+    terms, span = {"a", "b", "c"}, 5
+    rare = min(terms, key=lambda t: (sum(w.count(t) for w in words.values()), t))
+    want = set()
+    for i, w in words.items():
+        for p in (k for k, x in enumerate(w) if x == rare):
+            fits = [(e - s, s, e) for s in range(p + 1) for e in range(p, len(w)) if e - s < span and terms <= set(w[s : e + 1])]
+            if fits:
+                want.add((i, *min(fits)[1:]))
+    got = {(r["doc_id"], r["start"], r["end"]) for r in decontaminate.proximity_matches(decontaminate.positional_index(d), sorted(terms), span).collect()}
+    assert got == want and (0, 2, 6) in got
+
+
 # -- 3
 
 
