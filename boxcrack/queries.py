@@ -553,6 +553,11 @@ add("asof_epoch_join",
     "SELECT CAST(r.range AS BIGINT) AS user_id, CAST(max_by(e.event_id, (epoch_us(e.ts), e.event_id)) AS BIGINT) AS epoch FROM range(1, 40) r LEFT JOIN events e ON e.user_id = r.range AND epoch_us(e.ts) <= 1710000000000000 GROUP BY 1")
 
 
+add("asof_epoch_join_all",
+    lambda s, p: joins.as_of(_events(s, p).select("user_id").distinct().withColumn("t", F.lit(1710000000000000)), _events(s, p).select("user_id", "t", F.col("event_id").alias("epoch")), "user_id", "t", "epoch").select("user_id", "epoch"),
+    "SELECT CAST(u.user_id AS BIGINT) AS user_id, CAST(max_by(e.event_id, (epoch_us(e.ts), e.event_id)) AS BIGINT) AS epoch FROM (SELECT DISTINCT user_id FROM events) u LEFT JOIN events e ON e.user_id = u.user_id AND epoch_us(e.ts) <= 1710000000000000 GROUP BY 1")
+
+
 def _windows(spark, sf_dir, width: int, step: int):
     """Queries that events pose, by windows of time: number and distinct users."""
     e = _events(spark, sf_dir).select("user_id", F.explode(F.sequence(F.lit(0), F.lit(width // step - 1))).alias("k"), "t")

@@ -132,3 +132,8 @@ def test_sequential_work_walks_the_whole_diagonal(spark):
     want = joins.scan_counts(b, q, d).agg({"n_hits": "sum"}).first()[0]
     assert {r["n_hits"] for r in Q.QUERIES["sequential_stochastic_u2"](spark, SF).collect()} == {want}
     assert Q.QUERIES["time_per_query_u2"](spark, SF).count() == 1000
+
+
+def test_as_of_has_every_user(spark):
+    users = {r["user_id"] for r in spark.read.parquet(f"{SF}/events.parquet").select("user_id").distinct().collect()}
+    assert {r["user_id"] for r in Q.QUERIES["asof_epoch_join_all"](spark, SF).collect()} == users
