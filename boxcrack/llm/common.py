@@ -61,16 +61,37 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def stored(df: DataFrame) -> DataFrame:
+def column(name: str) -> Column:
+    """A column by its whole name, whatever characters it has."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def let(value: Column, body) -> Column:
+    """body(value) with the value computed once, also inside functions of array elements."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def stored(df: DataFrame, codec: str | None = None) -> DataFrame:
     """Write as Parquet (compressed, columnar) in the shared folder and read it back."""
     spark = df.sparkSession
     path = f"{checkpoint_dir(spark).rstrip('/')}/boxcrack-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df.write.option("compression", codec) if codec else df.write).parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.stored_at = path
     return out
 
 
+def reads(df: DataFrame, *tables: DataFrame) -> DataFrame:
+    """df, marked as the last reader of stored tables: drop_read() deletes them once df's own rows are stored."""
+    df.reads_from = tables
+    return df
+
+
+def drop_read(df: DataFrame) -> None:
+    for t in vars(df).get("reads_from", ()):
+        drop_stored(t)
+
+
 def drop_stored(df: DataFrame) -> None:
     """Delete what stored() wrote, when nothing reads it any more; other frames are left alone."""
     path = vars(df).get("stored_at")
@@ -84,15 +105,33 @@ def drop_stored(df: DataFrame) -> None:
 BATCH_ROWS = 1000
 
 
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
 def for_python(docs: DataFrame) -> DataFrame:
-    """docs, in a session whose Arrow batches are small enough for texts (a run-time setting; only ever lowered)."""
-    key, conf = "spark.sql.execution.arrow.maxRecordsPerBatch", docs.sparkSession.conf
-    now = int(conf.get(key, "10000"))
+    """docs, in a session whose Arrow batches are small enough for texts (a run-time setting; only ever lowered).
+
+    For frames that are computed later; small_batches() is for those that are written at once.
+    """
+    conf = docs.sparkSession.conf
+    now = int(conf.get(_BATCH, "10000"))
     if now <= 0 or now > BATCH_ROWS:
-        conf.set(key, str(BATCH_ROWS))
+        conf.set(_BATCH, str(BATCH_ROWS))
     return docs
 
 
+@contextlib.contextmanager
+def small_batches(spark: SparkSession):
+    """Arrow batches small enough for texts within the block; the session's setting comes back after it."""
+    before = spark.conf.get(_BATCH, "10000")
+    try:
+        if int(before) <= 0 or int(before) > BATCH_ROWS:
+            spark.conf.set(_BATCH, str(BATCH_ROWS))
+        yield
+    finally:
+        spark.conf.set(_BATCH, before)
+
+
 def give_back() -> None:
     """Return a Python worker's free memory to the machine when its partition is done: workers live on between stages."""
     import ctypes

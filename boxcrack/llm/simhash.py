@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import cut, doc_key, for_python, fresh, give_back, small
+from boxcrack.llm.common import column, cut, doc_key, for_python, fresh, give_back, small
 from boxcrack.llm.components import components
 
 SHINGLE, SEED, BITS = 3, 42, 2
@@ -156,4 +156,4 @@ def keep_one(docs: DataFrame) -> DataFrame:
     h = fresh(docs, "th")
     keyed = docs.withColumn(h, F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit(""))))
     cond = keyed["doc_id"].eqNullSafe(gone["d2"]) & (keyed[h] == gone["h2"])
-    return keyed.join(gone, cond, "left_anti").select(*docs.columns)
+    return keyed.join(gone, cond, "left_anti").select(*[column(c) for c in docs.columns])

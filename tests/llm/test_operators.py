@@ -33,7 +33,8 @@ def odd(spark):
         (6, "lorem " * 30_000, "en", "s", 9), (7, "z" * 150_000, "en", "s", 9), (8, "🙂 ▁   中文 a\x00b", "en", "s", 9),
     ]
     extra = "th long, t string, w string, row string, kept string, fp long, gone string, score double, label int, k1 long"
-    return spark.createDataFrame([(*r, 7, "t", "w", "r", "k", 1, "g", 0.5, 1, 2) for r in rows], f"{DOCS}, {extra}")
+    more = "r_doc long, r_th long, r_gone string, found string, found_id long, node string, `a.b` string"
+    return spark.createDataFrame([(*r, 7, "t", "w", "r", "k", 1, "g", 0.5, 1, 2, 3, 4, "r", "f", 5, "n", "ab") for r in rows], f"{DOCS}, {extra}, {more}")
 
 
 @pytest.fixture(scope="module")
@@ -93,7 +94,10 @@ def test_every_row_of_odd_and_empty_tables(odd, none, items, labels, op):
 
 @pytest.mark.parametrize("stage", [f for _, f in corpus_pipeline.STAGES[:-1]])
 def test_stages_keep_columns(spark, odd, none, stage):
-    assert stage(spark, odd, SF).columns == odd.columns
+    got = stage(spark, odd, SF)
+    assert got.columns == odd.columns and got.schema == odd.schema
+    ids = [(r["doc_id"], r["a.b"]) for r in got.collect()]
+    assert set(ids) <= {(r["doc_id"], "ab") for r in odd.collect()}
     assert stage(spark, none, SF).count() == 0
 
 
@@ -255,19 +259,87 @@ def test_weak_labels_add_spans_and_mask(spark):
 # -- 7
 
 
-def test_line_chunks_by_brute_force(spark, docs):
+def chunk_ranges(lines):
+    """The definition, line by line: (first line, lines) of every chunk of a text."""
+    import xxhash
+
+    mask, base = (1 << 64) - 1, 0x9E3779B97F4A7C15
+    h = [xxhash.xxh64_intdigest(x.encode(), 42) for x in lines]
+    w = [len(re.findall(r"[^\x20\x09-\x0D]+", x)) for x in lines]
+    out, start = set(), 0
+    for i in range(len(lines)):
+        roll = sum(h[i - k] * base**k for k in range(min(i, line_dedup.SEAM - 1) + 1)) & mask
+        roll = ((roll ^ roll >> 29) * 0xD6E8FEB86659FD93 & mask) >> 32
+        if roll % line_dedup.EACH == 0 or i + 1 == len(lines):
+            if sum(w[start : i + 1]) >= line_dedup.LEAST:
+                out.add((start, i + 1 - start))
+            start = i + 1
+    for a in range(len(lines)):
+        to = next((b for b in range(a + 1, len(lines) + 1) if sum(w[a:b]) >= line_dedup.RUN), None)
+        if w[a] and to:
+            out.add((a, to - a))
+        since = next((b for b in range(a, -1, -1) if sum(w[b : a + 1]) >= line_dedup.RUN), None)
+        if w[a] and since is not None:
+            out.add((since, a + 1 - since))
+    return sorted(out)
+
+
+def lines_gone(texts):
+    """By brute force over whole chunk texts: the lines that go from each document (id, text)."""
     occ = defaultdict(list)
-    for i, t in sorted(docs.select("doc_id", "text").toPandas().itertuples(index=False, name=None)):
-        lines = t.encode().split(b"\n")
-        for first, n, words in line_dedup.chunks_of(lines):
-            if words >= line_dedup.LEAST:
-                occ[b"\n".join(lines[first : first + n])].append((i, first, n))
-    gone = defaultdict(list)
+    for i, t in sorted(texts.items()):
+        lines = t.split("\n")
+        for first, n in chunk_ranges(lines):
+            occ["\n".join(lines[first : first + n])].append((i, first, n))
+    gone = defaultdict(set)
     for places in occ.values():
-        for i, first, n in places[1:]:
-            gone[i].append(f"{first}-{first + n - 1}")
-    for r in line_dedup.report(docs).collect():
-        assert r["removed_lines"] == ",".join(sorted(gone[r["doc_id"]], key=lambda x: int(x.split("-")[0])))
+        keep, end = places[0][0], places[0][1] + places[0][2]
+        for i, first, n in places:
+            if i != keep:
+                gone[i].update(range(first, first + n))
+        for i in {i for i, _, _ in places}:  # within a document the first copy's end decides
+            own = [(first, n) for j, first, n in places if j == i]
+            end = own[0][0] + own[0][1]
+            for first, n in own:
+                if first >= end:
+                    gone[i].update(range(first, first + n))
+    return gone
+
+
+def removed(r):
+    return [k for x in r["removed_lines"].split(",") if x for a, b in [map(int, x.split("-"))] for k in range(a, b + 1)]
+
+
+def test_line_chunks_by_brute_force(spark, docs):
+    texts = {r["doc_id"]: r["text"] for r in docs.select("doc_id", "text").collect() if len(r["text"]) < 20_000}
+    d = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = lines_gone(texts)
+    for r in line_dedup.report(d).collect():
+        assert removed(r) == sorted(want[r["doc_id"]]) and r["n_removed"] == len(want[r["doc_id"]])
+    assert sum(map(bool, want.values())) > 5
+
+
+def test_boundaries_move_with_the_text():
+    """Lines before a passage change nothing from its second boundary on."""
+    rng = random.Random(4)
+    lines = [" ".join(f"w{rng.getrandbits(20)}" for _ in range(6)).encode() for _ in range(200)]
+    def chunks(x):
+        owner, first, n, again, keys = line_dedup.ranges_of([b"\n".join(x)])
+        return {(tuple(x[a : a + k]), keys[16 * i : 16 * i + 16]) for i, (a, k) in enumerate(zip(first.tolist(), n.tolist()))}
+    whole, moved = chunks(lines), chunks([b"another line of a few words", *lines])
+    assert len(whole - moved) <= 2 and len({len(t) for t, _ in whole}) > 5
+
+
+def test_equal_hashes_lose_nothing(spark, monkeypatch):
+    """Where different lines share a hash, all is done again with other hashes."""
+    seeds, real = [], line_dedup.collided
+    monkeypatch.setattr(line_dedup, "collided", lambda m, f, seed: seeds.append(real(m, f, seed)) or seed < 2)
+    p = "\n".join(" ".join(f"w{k}x{j}" for j in range(30)) for k in range(3))
+    d = spark.createDataFrame([(i, f"own {i}\n{p}") for i in range(3)], "doc_id long, text string")
+    assert [r["text"] for r in line_dedup.cleaned(d).orderBy("doc_id").collect()] == [f"own 0\n{p}", "own 1", "own 2"]
+    assert seeds == [False] * 3
+    bad = spark.createDataFrame([("a b", [(0, 1, True, 1, 1)]), ("c d", [(0, 1, True, 1, 1)])], "text string, f array<struct<first:int,n:int,gone:boolean,k1:bigint,k2:bigint>>")
+    assert real(bad, "f", 0)
 
 
 def test_shared_passages_go_and_other_lines_stay(spark):
@@ -278,7 +350,7 @@ def test_shared_passages_go_and_other_lines_stay(spark):
     assert all(got[i] == f"own line {i} of this text\nend {i}" for i in range(1, 50))
 
 
-@pytest.mark.parametrize("width", [1, 4, 12, 24])
+@pytest.mark.parametrize("width", [1, 4, 12, 24, 60])
 def test_repeated_stretches_go_whole_in_any_context(spark, width):
     """By brute force: every line of a stretch of 50 words or more that an earlier document has goes, no other line."""
     rng = random.Random(width)
@@ -294,7 +366,7 @@ def test_repeated_stretches_go_whole_in_any_context(spark, width):
     for i, x in lines.items():
         for a in range(len(x)):
             for b in range(a + 1, len(x) + 1):
-                if 50 <= count(x[a:b]) <= 120:
+                if 50 <= count(x[a:b]) <= 180:
                     stretches[tuple(x[a:b])].add((i, a))
     gone = defaultdict(set)
     for s, places in stretches.items():
@@ -302,17 +374,12 @@ def test_repeated_stretches_go_whole_in_any_context(spark, width):
             if i != min(places)[0]:
                 gone[i].update(range(a, a + len(s)))
     d = spark.createDataFrame([(i, "\n".join(x)) for i, x in lines.items()], "doc_id long, text string")
-    got = {}
-    for r in line_dedup.report(d, runs=True).collect():
-        ends = [tuple(map(int, x.split("-"))) for x in r["removed_lines"].split(",") if x]
-        got[r["doc_id"]] = [k for a, b in ends for k in range(a, b + 1)]
-        assert r["n_removed"] == len(got[r["doc_id"]]) == len(set(got[r["doc_id"]]))
-    chunked = {i: {k for a, n, _ in line_dedup.chunks_of([y.encode() for y in x]) for k in range(a, a + n) if n * width >= line_dedup.LEAST} for i, x in lines.items()}
+    got = {r["doc_id"]: removed(r) for r in line_dedup.report(d).collect()}
+    chunked = lines_gone({i: "\n".join(x) for i, x in lines.items()})
     for i in lines:
-        assert gone[i] <= set(got[i])
-        # Beyond the stretches only chunks of the short copies may go, and never a line of its own.
-        assert all(k in chunked[i] and lines[i][k].startswith("p") for k in set(got[i]) - gone[i])
-    texts = {r["doc_id"]: r["text"].split("\n") for r in line_dedup.cleaned(d, runs=True).collect()}
+        assert gone[i] <= set(got[i]) == chunked[i]
+        assert all(lines[i][k].startswith("p") for k in got[i])
+    texts = {r["doc_id"]: r["text"].split("\n") for r in line_dedup.cleaned(d).collect()}
     assert all(texts[i] == [y for k, y in enumerate(x) if k not in got[i]] for i, x in lines.items())
     assert sum(map(len, gone.values())) > 1000 // width
 
@@ -321,7 +388,7 @@ def test_copies_of_a_stretch_within_a_document(spark):
     """The first copy stays whole, also where copies of a run overlap."""
     own = [f"line {k} of four" for k in range(20)]
     rows = [(1, "\n".join(["x"] * 120)), (2, "\n".join([*own, "between", *own]))]
-    got = {r["doc_id"]: r["text"] for r in line_dedup.cleaned(spark.createDataFrame(rows, "doc_id long, text string"), runs=True).collect()}
+    got = {r["doc_id"]: r["text"] for r in line_dedup.cleaned(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got[2] == "\n".join([*own, "between"])
     assert set(got[1].split("\n")) == {"x"} and 50 <= len(got[1].split("\n")) < 120
 
