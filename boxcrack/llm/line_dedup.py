@@ -45,7 +45,7 @@ HOT = 2000
 #: Bytes of text whose chunks are found at once.
 SLICE = 4 << 20
 
-_BASE = np.uint64(0x9E3779B97F4A7C15)
+_BASE = 0x9E3779B97F4A7C15
 
 
 def _prefix(seed: int) -> str:
@@ -71,15 +71,14 @@ def ranges_of(texts: list[bytes | None], seed: int = 0) -> tuple[np.ndarray, np.
     ends = np.cumsum(counts, dtype=np.int64)
     begin, end = np.repeat(ends - counts, counts), np.repeat(ends, counts)  # of the text that a line is in
     at, upto = np.arange(len(h)), np.r_[0, np.cumsum(w)]
-    roll, factor = h.copy(), _BASE
+    roll = h.copy()
     for k in range(1, SEAM):
-        roll += np.where(at - k >= begin, np.roll(h, k), np.uint64(0)) * factor
-        factor *= _BASE
+        roll += np.where(at - k >= begin, np.roll(h, k), np.uint64(0)) * np.uint64(pow(_BASE, k, 1 << 64))
     roll = (roll ^ roll >> np.uint64(29)) * np.uint64(0xD6E8FEB86659FD93) >> np.uint64(32)
     last = np.flatnonzero((roll % np.uint64(EACH) == 0) | (at + 1 == end))
     first = np.r_[0, last[:-1] + 1] if len(last) else last
-    found = [(a, e) for a, e in [(first, last + 1)]]
-    found = [(a[upto[e] - upto[a] >= LEAST], e[upto[e] - upto[a] >= LEAST]) for a, e in found]
+    enough = upto[last + 1] - upto[first] >= LEAST
+    found = [(first[enough], last[enough] + 1)]
     spoken = np.flatnonzero(w > 0)
     e = np.searchsorted(upto, upto[spoken] + RUN)
     inside = e <= end[spoken]
