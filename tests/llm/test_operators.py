@@ -256,6 +256,57 @@ def test_weak_labels_add_spans_and_mask(spark):
     assert {r["doc_id"]: r["text"] for r in pii.masked(d).collect()}[3] == "mail <email> or call <phone> now"
 
 
+def test_labelers_add_planted_spans_and_no_decoys(spark):
+    """Spans beyond the base, planted among plain words, each beside decoys of the same shape; nothing names the truth."""
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(3, 8)))
+    digits = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    hexes = lambda n: "".join(rng.choice("0123456789abcdef") for _ in range(n))
+
+    def card(ok):
+        while True:
+            c = "4" + digits(15)
+            if luhn(c) == ok:
+                return c
+
+    true = {
+        "email": lambda: ("contact", f"{word()} (at) {word()}.com"), "ip": lambda: ("server", f"{rng.randint(1, 9)}[.]{rng.randint(20, 99)}[.]7[.]{rng.randint(1, 9)}"),
+        "phone": lambda: ("phone", f"(4{digits(2)}) {digits(3)}-{digits(4)}"), "secret": lambda: (f"{rng.choice(['token', 'api_key', 'secret'])} =", hexes(40)),
+    }
+    decoy = [lambda: f"order {card(False)}", lambda: f"build {digits(3)}-section-{word()}-of-{word()}", lambda: f"version 1.2.{rng.randint(300, 900)}.4", lambda: f"invoice {card(False)}"]
+    rows, want, wrong = [], set(), 0
+    for i in range(600):
+        text = " ".join(word() for _ in range(10))
+        for _ in range(rng.randint(0, 2)):
+            text += f" mail {word()}@{word()}.org or +1 212 555 {digits(4)}, {card(True)}"
+        if i % 3 == 0:
+            kind = rng.choice(list(true))
+            lead, value = true[kind]()
+            text += f" {lead} {value}"
+            want.add((i, f"{kind}:{len(text) - len(value)}:{len(text)}"))
+        if i % 3 == 1:
+            text += " " + rng.choice(decoy)()
+        rows.append((i, text + "\n" + word()))
+    got = set()
+    for r in pii.report(spark.createDataFrame(rows, "doc_id long, text string")).collect():
+        base = set(base_spans(rows[r["doc_id"]][1]))
+        got |= {(r["doc_id"], x) for x in r["spans"].split(",") if x and x not in base}
+        assert r["n_spans"] == len([x for x in r["spans"].split(",") if x])
+    assert len(want & got) >= 0.9 * len(want) and len(got - want) <= 0.05 * len(want)
+
+
+def test_reliabilities_are_learnt():
+    """A labeler that votes at random is told from two that agree."""
+    rng = random.Random(3)
+    votes = Counter()
+    for _ in range(4000):
+        y = rng.random() < 0.4
+        votes[int(y) if rng.random() < 0.9 else int(not y), int(y) if rng.random() < 0.85 else int(not y), rng.randint(0, 1)] += 1
+    patterns = [({"kind": 0, "spaced": 0, "base": False, "v_pattern": a, "v_gazetteer": b, "v_context": c}, n) for (a, b, c), n in votes.items()]
+    p, said = pii.reliabilities(patterns)
+    assert said["v_pattern", 1, 1] > 0.8 and said["v_gazetteer", 1, 1] > 0.75 and abs(said["v_context", 1, 1] - said["v_context", 1, 0]) < 0.15
+
+
 # -- 7
 
 
