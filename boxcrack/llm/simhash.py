@@ -1,30 +1,39 @@
 """SimHash near-duplicates through a byte-position inverted index with count filtering.
 
-Fingerprints have 64 bits, that is eight positional bytes. Two that differ in at most two bits share at least six of the
-bytes at their positions. Single bytes have lists as long as a 256th of the corpus, so the index is kept on four bytes
-at a time: the positions form four neighbour pairs, and any six shared positions include two whole pairs. Fingerprints
-on one list of the six lists are tallied by shared positional bytes; pairs with six or more are verified bit by bit.
+Fingerprints have 64 bits, that is eight positional bytes. Two that differ in at most BITS bits share at least 8 - BITS of
+the bytes at their positions. Single bytes have lists as long as a 256th of the corpus, so a posting is a set of 8 - BITS
+positions with their bytes (48 bits for 2): its lists stay short at any number of fingerprints, but for groups of near
+copies. The tally of a pair is the number of lists that it is on, which tells how many positional bytes it shares; pairs
+that reach the guaranteed minimum are verified bit by bit.
 
-Copies share a fingerprint and enter the index once. Lists longer than LIST (groups of near copies) are not paired off:
-their fingerprints meet exactly, and in proportion to their number, at the points within one bit of each (two
+Copies share a fingerprint and enter the index once. Lists longer than LIST (dense groups of near copies) are not paired
+off: their fingerprints meet exactly, and in proportion to their number, at the points within one bit of each (two
 fingerprints are within two bits if and only if such neighbourhoods meet, and all that meet at a point are within two
 bits of each other), and link to the smallest one there. Components contract these links by stars.
 
-Defined results: null, empty and wordless texts have fingerprint zero, which links like any other; fewer than three
-words make one shingle; component ids ignore null ids (a component of nothing else has a null id); repeated rows each
-get a row; an empty table gives an empty result; extra columns are ignored.
+keep_one() has the bar of a stage on word shingles: five words and a similarity of 0.8. Fingerprints of such pairs differ in
+some ten bits, beyond what any index on 64 bits reaches, so candidates also come from the same kind of index over other
+positional values: the least shingle hashes of BANDS x ROWS permutations, whose values agree at a position with the
+similarity as probability; a posting is ROWS positions together. Every candidate pair is verified on its texts.
+
+Defined results: null, empty and wordless texts have fingerprint zero, which links like any other; fewer words than a
+shingle make one shingle; component ids ignore null ids (a component of nothing else has a null id); repeated rows each
+get a row of groups(), and keep_one() keeps one of them; an empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
+from itertools import combinations
+from math import comb
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import column, cut, doc_key, for_python, fresh, give_back, small
+from boxcrack.llm.common import column, cut, doc_key, drop_stored, for_python, fresh, give_back, small, small_batches, stored, text_of
 from boxcrack.llm.components import components
 
 SHINGLE, SEED, BITS = 3, 42, 2
@@ -99,38 +108,47 @@ def fingerprints(docs: DataFrame, *, keyed: bool = False) -> DataFrame:
     return for_python(docs).select(*doc_key()[: 2 if keyed else 1], fingerprint(docs["text"].cast("string")).alias("fp"))
 
 
-def links(fps: DataFrame) -> DataFrame:
-    """(a, b): links between distinct fingerprints that connect exactly those within BITS bits of each other."""
-    byte = [F.shiftright("fp", 8 * j).bitwiseAND(F.lit(255).cast("long")) for j in range(8)]
-    pair = [F.shiftleft(byte[2 * j + 1], 8).bitwiseOR(byte[2 * j]) for j in range(4)]
-    lists = [
-        F.shiftleft(F.lit(k).cast("long"), 32).bitwiseOR(F.shiftleft(pair[x], 16)).bitwiseOR(pair[y])
-        for k, (x, y) in enumerate((x, y) for x in range(4) for y in range(x + 1, 4))
-    ]
-    postings = fps.select("fp", F.explode(F.array(*lists)).alias("list"))
-    long_lists = cut(postings.groupBy("list").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > LIST).select("list"))
-    long_lists = small(long_lists)
-    short = postings.join(long_lists, "list", "left_anti")
-    other = short.select("list", F.col("fp").alias("b"))
-    pairs = short.select("list", F.col("fp").alias("a")).join(other, "list").where("b < a")
-    same = sum(
-        (F.shiftright(F.col("a").bitwiseXOR(F.col("b")), 8 * j).bitwiseAND(F.lit(255).cast("long")) == 0).cast("int") for j in range(8)
-    )
-    near = pairs.where((same >= 8 - BITS) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= BITS)).select("a", "b")
-    crowd = cut(postings.join(long_lists, "list", "left_semi").select("fp").distinct())
+def postings(fps: DataFrame, bits: int = BITS) -> DataFrame:
+    """(list, fp): the lists of each fingerprint, one for each set of 8 - bits positions; a list's key holds their bytes."""
+    sets = list(combinations(range(8), 8 - bits))
+    whole = lambda places: sum(255 << 8 * j for j in places)
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    keys = [F.struct(F.lit(k).alias("k"), F.col("fp").bitwiseAND(F.lit(signed(whole(x))).cast("long")).alias("v")) for k, x in enumerate(sets)]
+    return fps.select("fp", F.explode(F.array(*keys)).alias("list"))
+
+
+def links(fps: DataFrame, bits: int = BITS) -> DataFrame:
+    """(a, b): links between distinct fingerprints that connect exactly those within `bits` (at most 2) bits of each other."""
+    lists = postings(fps, bits)
+    dense = small(cut(lists.groupBy("list").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > LIST).select("list")))
+    short = lists.join(dense, "list", "left_anti")
+    pairs = short.select("list", F.col("fp").alias("a")).join(short.select("list", F.col("fp").alias("b")), "list").where("b < a")
+    tally = pairs.groupBy("a", "b").agg(F.count(F.lit(1)).alias("lists"))
+    # A pair that shares s positional bytes is on as many lists as there are ways to choose 8 - bits of them (fewer where
+    # some were dense).
+    shared = F.lit(8 - bits)
+    for s in range(9 - bits, 8):
+        shared = F.when(F.col("lists") > comb(s - 1, 8 - bits), s).otherwise(shared)
+    differ = F.bit_count(F.col("a").bitwiseXOR(F.col("b")))
+    near = tally.where((shared >= 8 - bits) & (differ <= bits)).select("a", "b")
+    crowd = cut(lists.join(dense, "list", "left_semi").select("fp").distinct())
     flips = [F.col("fp"), *[F.col("fp").bitwiseXOR(F.lit(1 << j if j < 63 else -(1 << 63)).cast("long")) for j in range(64)]]
     ball = crowd.select("fp", F.explode(F.array(*flips)).alias("point"))
     meet = ball.groupBy("point").agg(F.min("fp").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    around = ball.join(meet, "point").where("fp > b").select(F.col("fp").alias("a"), "b")
+    around = ball.join(meet, "point").where("fp > b").where(F.bit_count(F.col("fp").bitwiseXOR(F.col("b"))) <= bits).select(F.col("fp").alias("a"), "b")
     return near.unionByName(around).distinct()
 
 
+def rooted(fps: DataFrame) -> DataFrame:
+    """(fp, root) of each of the distinct fingerprints: root is the smallest one that it is linked to, itself included."""
+    roots = components(links(fps))
+    return cut(fps.join(roots, fps["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root")))
+
+
 def labelled(fps: DataFrame) -> DataFrame:
     """(fp, component_id) of each distinct fingerprint; fps: (doc_id, fp), one row a document."""
     distinct = cut(fps.groupBy("fp").agg(F.min("doc_id").alias("d")))
-    roots = components(links(distinct.select("fp")))
-    known = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "d", F.coalesce("root", "fp").alias("root"))
-    known = cut(known)
+    known = distinct.join(rooted(distinct.select("fp")).withColumnRenamed("fp", "f"), F.col("fp") == F.col("f")).select("fp", "d", "root")
     ids = known.groupBy("root").agg(F.min("d").alias("component_id"))
     return known.select("fp", F.col("root").alias("r")).join(ids, F.col("r") == F.col("root")).select("fp", "component_id")
 
@@ -144,16 +162,146 @@ def groups(docs: DataFrame) -> DataFrame:
     )
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
-    """The documents without those that share a component with one of smaller id, with their own columns.
+WORDS, SIMILARITY = 5, 0.8
+#: Positional values: a pair of similarity s meets on some list with probability 1 - (1 - s^ROWS)^BANDS, 0.998 at 0.8.
+BANDS, ROWS = 16, 5
+
+
+def shingle_hashes(text: str | None, words: int = WORDS) -> np.ndarray:
+    """Hashes of the word shingles of a text (fewer words: the whole sequence), repeats included."""
+    import xxhash
+
+    w = ("" if text is None else text).encode("utf-8", "replace").lower().split()
+    if not w:
+        return np.zeros(0, np.uint64)
+    h = np.array([xxhash.xxh3_64_intdigest(x) for x in w], np.uint64)
+    n = min(words, len(w))
+    out = np.zeros(len(w) - n + 1, np.uint64)
+    for k in range(n):
+        out = out * np.uint64(0x9E3779B97F4A7C15) + h[k : k + len(out)]
+        out ^= out >> np.uint64(31)
+    return out * np.uint64(0xD6E8FEB86659FD93)
+
+
+def signatures_of(texts: list[str | None], words: int = WORDS) -> tuple[np.ndarray, list[list[int] | None]]:
+    """Fingerprints, and the list keys of each text: one for each band of ROWS least hashes (none for wordless texts)."""
+    salts = np.random.default_rng(SEED).integers(1, 1 << 63, BANDS * ROWS, dtype=np.uint64) | np.uint64(1)
+    fps, bands = np.zeros(len(texts), np.uint64), []
+    for i, t in enumerate(texts):
+        h = shingle_hashes(t, words)
+        if not len(h):
+            bands.append(None)
+            continue
+        ones = sum(np.unpackbits(part.byteswap().view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64) for part in np.array_split(h, -(-len(h) // CHUNK)))
+        fps[i] = np.packbits(ones * 2 > len(h)).view(np.uint64)[0].byteswap()
+        least = np.array([(h * s).min() for s in salts])
+        key = np.arange(BANDS, dtype=np.uint64) + np.uint64(SEED)
+        for r in range(ROWS):
+            key = (key ^ least[r::ROWS]) * np.uint64(0x9E3779B97F4A7C15)
+            key ^= key >> np.uint64(29)
+        bands.append(key.view(np.int64).tolist())
+    return fps.view(np.int64), bands
+
+
+def similarity_of(a: str, b: str, words: int = WORDS) -> float:
+    """Share of distinct word shingles of either text that both have, compared as texts; wordless texts are alike."""
+    def shingles(t: str) -> set:
+        w = ("" if t is None else t).encode("utf-8", "replace").lower().split()
+        return {tuple(w[k : k + words]) for k in range(max(1, len(w) - words + 1))}
+
+    x, y = shingles(a), shingles(b)
+    return len(x & y) / len(x | y)
+
+
+def _node(c: Column) -> Column:
+    return F.md5(c.cast("binary"))
 
-    Rows of equal id and text count as one document and stay together; a component of null ids alone stays.
+
+def signed(docs: DataFrame, words: int = WORDS) -> DataFrame:
+    """(doc_id, node, fp, bands) of each document, stored; node: the MD5 of its text."""
+
+    @F.pandas_udf("fp bigint, bands array<bigint>")
+    def sign(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            fps, bands = signatures_of(b.tolist(), words)
+            yield pd.DataFrame({"fp": fps, "bands": bands})
+        give_back()
+
+    texts = docs.select("doc_id", text_of(docs["text"]).alias("t"))
+    with small_batches(docs.sparkSession):
+        return stored(texts.select("doc_id", _node(F.col("t")).alias("node"), sign("t").alias("s")).select("doc_id", "node", "s.fp", "s.bands"))
+
+
+def similar(docs: DataFrame, nodes: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
+    """(a, b): links between distinct texts whose similarity has been verified; nodes: (node, fp, bands), stored.
+
+    Candidates share a list: a band of least hashes, or a component of fingerprints within BITS bits. Lists of up to LIST
+    texts compare all with each other. On longer ones all are compared with the smallest node; those that are not similar
+    to it stay on the list without it, and so on until every list is settled.
     """
-    fps = cut(fingerprints(docs, keyed=True))
-    ids = labelled(fps).select(F.col("fp").alias("f"), "component_id")
-    gone = fps.join(ids, F.col("fp") == F.col("f")).where("component_id is not null and not (doc_id <=> component_id)")
-    gone = gone.select(F.col("doc_id").alias("d2"), F.col("th").alias("h2")).distinct()
-    h = fresh(docs, "th")
-    keyed = docs.withColumn(h, F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit(""))))
-    cond = keyed["doc_id"].eqNullSafe(gone["d2"]) & (keyed[h] == gone["h2"])
-    return keyed.join(gone, cond, "left_anti").select(*[column(c) for c in docs.columns])
+
+    @F.pandas_udf("double")
+    def alike(a: pd.Series, b: pd.Series) -> pd.Series:
+        return pd.Series([similarity_of(x, y, words) for x, y in zip(a, b, strict=True)], dtype="float64")
+
+    def listed(rows: DataFrame) -> DataFrame:
+        """Lists of two and more, with their size and smallest node."""
+        sizes = rows.groupBy("k", "v").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("hub")).where("n > 1")
+        return stored(rows.join(sizes, ["k", "v"]).select("k", "v", "node", "n", "hub"))
+
+    prints = rooted(nodes.select("fp").distinct()).withColumnRenamed("fp", "f")
+    by_print = nodes.join(prints, F.col("fp") == F.col("f")).select("node", F.lit(-1).alias("k"), F.col("root").alias("v"))
+    rows = listed(nodes.where("bands is not null").select("node", F.posexplode("bands").alias("k", "v")).unionByName(by_print))
+    some = small(cut(rows.select("node").distinct()))
+    texts = docs.select(_node(text_of(docs["text"])).alias("node"), text_of(docs["text"]).alias("t"))
+    # One text for each node, whatever number of copies there are.
+    bodies = stored(texts.join(some, "node", "left_semi").groupBy("node").agg(F.first("t").alias("t")), "zstd")
+    parts, found = [], rows.select(F.col("node").alias("a"), F.col("hub").alias("b"), F.lit(0.0).alias("s")).limit(0)
+    while rows.head(1):
+        of = lambda name: rows.where(F.col("n") <= LIST).select("k", "v", F.col("node").alias(name))
+        pairs = of("a").join(of("b"), ["k", "v"]).select("a", "b").unionByName(rows.where(F.col("n") > LIST).select(F.col("node").alias("a"), F.col("hub").alias("b")))
+        pairs = pairs.where("a > b").distinct()
+        if parts:
+            pairs = pairs.join(found.select("a", "b"), ["a", "b"], "left_anti")
+        sides = pairs.join(bodies.select(F.col("node").alias("a"), F.col("t").alias("ta")), "a").join(bodies.select(F.col("node").alias("b"), F.col("t").alias("tb")), "b")
+        with small_batches(docs.sparkSession):
+            parts.append(stored(sides.select("a", "b", alike("ta", "tb").alias("s"))))
+        found = reduce(DataFrame.unionByName, parts)
+        same = found.where(F.col("s") >= similarity).select(F.col("a").alias("node"), F.col("b").alias("hub"))
+        left = rows.where((F.col("n") > LIST) & (F.col("node") > F.col("hub"))).join(same, ["node", "hub"], "left_anti").select("k", "v", "node")
+        before, rows = rows, listed(left)
+        drop_stored(before)
+    out = cut(found.where(F.col("s") >= similarity).select("a", "b"))
+    for t in (rows, bodies, *parts):
+        drop_stored(t)
+    return out
+
+
+def keep_one(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
+    """The documents without those that are linked, by texts of this similarity, to one of smaller id.
+
+    Of documents of equal text the one of smallest id stays (one without an id where there is no other), and of rows that
+    repeat its id and text one.
+    """
+    all_rows = signed(docs, words)
+    nodes = stored(all_rows.groupBy("node").agg(F.min("doc_id").alias("d"), F.first("fp").alias("fp"), F.first("bands").alias("bands")))
+    roots = components(similar(docs, nodes.select("node", "fp", "bands"), words, similarity)).withColumnRenamed("node", "n2")
+    known = nodes.join(roots, F.col("node") == F.col("n2"), "left").select("node", "d", F.coalesce("root", "node").alias("root"))
+    # The first of a group: its smallest id, and of equal ids (or none) the smallest node.
+    first = F.min(F.struct(F.col("d").isNull().alias("none"), "d", "node")).alias("f")
+    firsts = known.groupBy("root").agg(first).select(F.col("f.node").alias("n3"), F.col("f.d").alias("d3"))
+    rows = all_rows.groupBy("doc_id", "node").agg(F.count(F.lit(1)).alias("n"))
+    seen = cut(rows.join(firsts, (F.col("node") == F.col("n3")) & F.col("doc_id").eqNullSafe(F.col("d3")), "left").select("doc_id", "node", "n", F.col("n3").isNotNull().alias("stays")))
+    for t in (all_rows, nodes):
+        drop_stored(t)
+
+    h, d2, h2 = (fresh(docs, x) for x in ("node", "seen_id", "seen_node"))
+    keyed = docs.withColumn(h, _node(text_of(docs["text"])))
+    def those(rows: DataFrame) -> tuple[DataFrame, Column]:
+        return small(rows.select(F.col("doc_id").alias(d2), F.col("node").alias(h2))), F.col("doc_id").eqNullSafe(F.col(d2)) & (F.col(h) == F.col(h2))
+
+    single = keyed.join(*those(seen.where("not stays or n > 1")), "left_anti")
+    again = seen.where("stays and n > 1")
+    if again.head(1):
+        single = single.unionByName(keyed.join(*those(again), "left_semi").dropDuplicates(["doc_id", h]))
+    return single.select(*[column(c) for c in docs.columns])

@@ -558,6 +558,65 @@ def test_crowded_lists_lose_no_link(spark):
     assert got == {signed(x): want[i] for i, x in ids.items()}
 
 
+def test_one_list_holds_what_shares_enough_bytes(spark):
+    """Postings by brute force: two fingerprints meet on a list if and only if they share six positional bytes."""
+    rng = random.Random(12)
+    prints = [rng.getrandbits(64) for _ in range(20)]
+    prints += [x ^ sum(rng.getrandbits(8) << 8 * j for j in rng.sample(range(8), k)) for x in prints for k in (1, 2, 3)]
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    on = defaultdict(set)
+    for r in simhash.postings(spark.createDataFrame([(signed(x),) for x in set(prints)], "fp long")).collect():
+        on[r["list"]].add(r["fp"] % (1 << 64))
+    met = {(a, b) for x in on.values() for a in x for b in x if a < b}
+    shared = lambda a, b: sum((a ^ b) >> 8 * j & 255 == 0 for j in range(8))
+    assert met == {(a, b) for a in set(prints) for b in set(prints) if a < b and shared(a, b) >= 6}
+
+
+def shingles(t, n=5):
+    w = "".join(c.lower() if "A" <= c <= "Z" else c for c in t).split()
+    return {tuple(w[k : k + n]) for k in range(max(1, len(w) - n + 1))}
+
+
+def near_copies():
+    """Texts in groups of different sizes, changed a word here and there."""
+    rng = random.Random(13)
+    word = lambda: f"w{rng.getrandbits(14)}"
+    texts, n = [], 0
+    for size in [1] * 30 + [2] * 10 + [5] * 4 + [60]:
+        own = [word() for _ in range(rng.choice([12, 80, 250]))]
+        for _ in range(size):
+            t = list(own)
+            for _ in range(int(rng.choice([0, 0.004, 0.02, 0.03, 0.1]) * len(t))):
+                t[rng.randrange(len(t))] = word()
+            texts.append(" ".join(t))
+    rng.shuffle(texts)
+    return dict(enumerate(texts))
+
+
+def test_one_of_each_group_stays_at_the_bar(spark):
+    """Five words, 0.8: by brute force nearly every pair at the bar is found, and nothing below it goes."""
+    texts = near_copies()
+    sets = {i: shingles(t) for i, t in texts.items()}
+    pairs = {(a, b) for a in texts for b in texts if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    d = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    stays = {r["doc_id"] for r in simhash.keep_one(d).collect()}
+    roots = component(dict.fromkeys(texts), lambda x, y: False)
+    for a, b in sorted(pairs):
+        x, y = roots[a], roots[b]
+        roots = {k: min(x, y) if v in (x, y) else v for k, v in roots.items()}
+    want = set(roots.values())
+    assert want <= stays  # a document without a like one stays
+    assert len(stays - want) <= 0.02 * len(pairs)
+    assert len(pairs) > 500 and all(math.isclose(simhash.similarity_of(texts[a], texts[b]), len(sets[a] & sets[b]) / len(sets[a] | sets[b])) for a, b in list(pairs)[:50])
+
+
+def test_repeated_rows_and_missing_ids_stay_once(spark):
+    t = "one two three four five six seven eight"
+    rows = [(3, t, "a"), (3, t, "b"), (None, t, "a"), (None, "alone here with words", "a"), (None, "alone here with words", "a"), (5, None, "a"), (6, "", "a"), (7, " ", "a"), (2, "x", "a")]
+    got = simhash.keep_one(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()
+    assert sorted((str(r["doc_id"]), r["text"]) for r in got) == [("2", "x"), ("3", t), ("5", None), ("None", "alone here with words")]
+
+
 def test_components_of_long_paths(spark):
     edges = spark.range(200).selectExpr("id as a", "id + 1 as b").unionByName(spark.createDataFrame([(500, 501), (501, 501)], "a long, b long"))
     got = {r["node"]: r["root"] for r in components.components(edges).collect()}
@@ -578,4 +637,6 @@ def test_pipeline_by_stages(spark):
     want = rows_of(corpus_pipeline.STAGES[-1][1](spark, kept, SF).toPandas())
     assert rows_of(corpus_pipeline.run(spark, SF).toPandas()) == want
     assert not any(r["contaminated"] for r in decontaminate.report(kept, table(spark, SF, "benchmark")).collect())
-    assert all(r["component_id"] == r["doc_id"] for r in simhash.groups(kept).collect())
+    sets = {r["doc_id"]: shingles(r["text"]) for r in kept.collect()}
+    ids = sorted(sets)
+    assert not [(a, b) for a in ids for b in ids if a < b and len(sets[a] & sets[b]) >= 0.85 * len(sets[a] | sets[b])]
