@@ -101,35 +101,39 @@ def drop_stored(df: DataFrame) -> None:
         p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
-#: Texts that a Python worker holds at once; documents can be long.
-BATCH_ROWS = 1000
+#: Rows, and about the bytes, that a Python worker gets at once; documents can be long.
+BATCH_ROWS, BATCH_BYTES = 1000, 4 << 20
+_BATCH = {"spark.sql.execution.arrow.maxRecordsPerBatch": BATCH_ROWS, "spark.sql.execution.arrow.maxBytesPerBatch": BATCH_BYTES}
 
 
-_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+def _limit_batches(spark: SparkSession) -> dict[str, str | None]:
+    """Lower the session's Arrow batch limits to what texts need; what they were."""
+    before = {}
+    for key, most in _BATCH.items():
+        now = before[key] = spark.conf.get(key, None)
+        if now is None or not now.lstrip("-").isdigit() or not 0 < int(now) <= most:
+            spark.conf.set(key, str(most))
+    return before
 
 
 def for_python(docs: DataFrame) -> DataFrame:
-    """docs, in a session whose Arrow batches are small enough for texts (a run-time setting; only ever lowered).
+    """docs, in a session whose Arrow batches are small enough for texts (run-time settings; only ever lowered).
 
     For frames that are computed later; small_batches() is for those that are written at once.
     """
-    conf = docs.sparkSession.conf
-    now = int(conf.get(_BATCH, "10000"))
-    if now <= 0 or now > BATCH_ROWS:
-        conf.set(_BATCH, str(BATCH_ROWS))
+    _limit_batches(docs.sparkSession)
     return docs
 
 
 @contextlib.contextmanager
 def small_batches(spark: SparkSession):
-    """Arrow batches small enough for texts within the block; the session's setting comes back after it."""
-    before = spark.conf.get(_BATCH, "10000")
+    """Arrow batches small enough for texts within the block; the session's settings come back after it."""
+    before = _limit_batches(spark)
     try:
-        if int(before) <= 0 or int(before) > BATCH_ROWS:
-            spark.conf.set(_BATCH, str(BATCH_ROWS))
         yield
     finally:
-        spark.conf.set(_BATCH, before)
+        for key, was in before.items():
+            spark.conf.unset(key) if was is None else spark.conf.set(key, was)
 
 
 def give_back() -> None:

@@ -1,10 +1,11 @@
 """Stupid-backoff language-model scores: hash-partitioned count tables, joined to documents' n-grams by block.
 
-Documents are dealt to blocks by a hash. A block counts its own n-grams of each order first, so that a frequent n-gram
-is one entry a block, and sends them to the count tables' buckets (ranges of the n-gram's hash) as sorted arrays. A
-bucket adds up what all blocks have sent; joined back, each block learns the corpus count of every n-gram that it holds
-and sums the scores of its documents. Every exchange is keyed by block or bucket, whose sizes follow from the corpus's
-bytes; no n-gram, however frequent, weighs on a bucket by more than one entry a block.
+Documents are packed into blocks of about BLOCK_BYTES where they are read, and the blocks stored, compressed. A block counts
+its own n-grams of each order first, so that a frequent n-gram is one entry a block, and sends them to the count tables'
+buckets (ranges of the n-gram's hash) as sorted arrays, of which only the differences travel. A bucket adds up what all
+blocks have sent; joined back, each block learns the corpus count of every n-gram that it holds and sums the scores of its
+documents. Blocks are cut by size alone and buckets by hash, so no document, however often it is repeated, and no n-gram,
+however frequent, weighs on one task: an n-gram is one entry a block.
 
 The score of a word is log(c(n-gram) / c(context)) where the n-gram was counted at least `least` times (the query: once,
 up to three words; 2 leaves out n-grams that say nothing beyond their own document), else the factor's logarithm plus the score with a shorter context;
@@ -18,24 +19,55 @@ equal results each; empty tables give empty results; extra columns are ignored.
 from __future__ import annotations
 
 import math
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import drop_stored, for_python, give_back, split_words, stored, text_of
+from boxcrack.llm.common import drop_stored, for_python, give_back, reads, small_batches, stored, text_of
 
-ORDER, FACTOR, LEAST = 2, 0.4, 2
+ORDER, FACTOR, LEAST = 3, 0.4, 1
 #: Bytes of text of a block, and n-grams of a bucket, about.
-BLOCK_BYTES, BUCKET_GRAMS = 16 << 20, 2 << 20
+BLOCK_BYTES, BUCKET_GRAMS = 16 << 20, 1 << 20
 #: Distinct words that a worker remembers the hashes of.
 REMEMBER = 1 << 18
 
 _ENTRIES = "block bigint, ord int, bucket int, keys binary, counts binary"
 _TABLE = "ord int, bucket int, keys binary, counts binary"
+_BLOCKS = "block bigint, bytes bigint, words bigint, ids array<string>, texts binary"
+
+
+def _planes(values: np.ndarray) -> bytes:
+    """Numbers as compressed planes of their bytes: the planes that are all but zero cost nothing."""
+    return zstandard.compress(np.ascontiguousarray(values.view(np.uint8).reshape(len(values), -1).T).tobytes(), 1)
+
+
+def _unplaned(data: bytes, kind: type) -> np.ndarray:
+    raw = np.frombuffer(zstandard.decompress(data), np.uint8)
+    return np.ascontiguousarray(raw.reshape(np.dtype(kind).itemsize, -1).T).view(kind).ravel()
+
+
+def pack_keys(keys: np.ndarray) -> bytes:
+    """Distinct keys in order, by their differences."""
+    return _planes(np.diff(keys, prepend=np.uint64(0)))
+
+
+def unpack_keys(data: bytes) -> np.ndarray:
+    return np.cumsum(_unplaned(data, np.uint64), dtype=np.uint64)
+
+
+def pack_counts(counts: np.ndarray) -> bytes:
+    return _planes(counts.astype(np.uint32))
+
+
+def unpack_counts(data: bytes) -> np.ndarray:
+    return _unplaned(data, np.uint32)
 
 
 class _Hashes(dict):
@@ -50,14 +82,10 @@ class _Hashes(dict):
         return h
 
 
-def word_keys(texts: list[str | None]) -> list[np.ndarray]:
-    """Hashes of the words of each text."""
+def word_keys(texts: list[bytes]) -> list[np.ndarray]:
+    """Hashes of the words of each text (lower-cased already)."""
     known = _Hashes()
-    out = []
-    for t in texts:
-        words = ("" if t is None else t).lower().encode("utf-8", "replace").split()
-        out.append(np.array([known[w] for w in words], np.uint64))
-    return out
+    return [np.array([known[w] for w in t.split()], np.uint64) for t in texts]
 
 
 def gram_keys(words: np.ndarray, order: int) -> list[np.ndarray]:
@@ -98,48 +126,77 @@ def _slices(keys: np.ndarray, bits: int) -> Iterator[tuple[int, int, int]]:
             yield int(first[a]), a, b
 
 
-@dataclass
-class Sizes:
-    """How a corpus is dealt: blocks, and bits of the hash that name a bucket."""
+def blocks(docs: DataFrame) -> DataFrame:
+    """(block, bytes, words, ids, texts): documents packed as they are read, stored; ids as text, texts lower-cased."""
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids: list[str | None] = []
+        texts: list[bytes] = []
+
+        def block() -> pa.RecordBatch:
+            sizes = np.array([len(t) for t in texts], np.int64)
+            data = zstandard.compress(np.int64(len(texts)).tobytes() + sizes.tobytes() + b"".join(texts), 3)
+            words = sum(len(t.split()) for t in texts)
+            row = [[uuid.uuid4().int >> 65], [int(sizes.sum())], [words], [list(ids)], [data]]
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.string()), pa.binary()]
+            ids.clear(), texts.clear()
+            return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(row, kinds, strict=True)], names=["block", "bytes", "words", "ids", "texts"])
+
+        size = 0
+        for b in batches:
+            for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                ids.append(i)
+                texts.append(("" if t is None else t).lower().encode("utf-8", "replace"))
+                size += len(texts[-1])
+                if size >= BLOCK_BYTES:
+                    yield block()
+                    size = 0
+        if ids:
+            yield block()
+        give_back()
 
-    blocks: int
-    bits: int
+    # Ids travel as text: pandas would turn integers with nulls into floats.
+    rows = docs.select(F.col("doc_id").cast("string").alias("doc_id"), docs["text"].cast("string").alias("text"))
+    with small_batches(docs.sparkSession):
+        return stored(rows.mapInArrow(pack, _BLOCKS), "uncompressed")
 
-    @classmethod
-    def of(cls, docs: DataFrame) -> Sizes:
-        n = docs.agg(F.sum(F.octet_length(text_of()))).first()[0] or 0
-        return cls(max(1, -(-n // BLOCK_BYTES)), max(0, math.ceil(math.log2(max(1, n / 6 / BUCKET_GRAMS)))))
 
+def unpack(data: bytes) -> list[bytes]:
+    """The texts of a block."""
+    raw = zstandard.decompress(data)
+    n = int(np.frombuffer(raw[:8], np.int64)[0])
+    ends = np.cumsum(np.frombuffer(raw[8 : 8 + 8 * n], np.int64)) + 8 + 8 * n
+    return [raw[a:b] for a, b in zip([8 + 8 * n, *ends[:-1].tolist()], ends.tolist(), strict=False)]
 
-def _blocks(docs: DataFrame, sizes: Sizes) -> DataFrame:
-    block = F.pmod(F.xxhash64("doc_id", text_of()), F.lit(sizes.blocks)).cast("bigint")
-    # Ids travel as text: pandas would turn integers with nulls into floats.
-    return for_python(docs).select(block.alias("block"), F.col("doc_id").cast("string").alias("doc_id"), docs["text"].cast("string").alias("text"))
+
+def bucket_bits(packed: DataFrame) -> tuple[int, int]:
+    """Bits of the hash that name a bucket, and words, of packed documents."""
+    r = packed.agg(F.sum("bytes").alias("bytes"), F.sum("words").alias("words")).first()
+    return max(0, math.ceil(math.log2(max(1, (r["bytes"] or 0) / 6 / BUCKET_GRAMS)))), r["words"] or 0
 
 
-def entries(docs: DataFrame, sizes: Sizes, order: int) -> DataFrame:
+def entries(packed: DataFrame, bits: int, order: int) -> DataFrame:
     """(block, ord, bucket, keys, counts): each block's distinct n-grams, cut by bucket."""
-    bits = sizes.bits
-
-    def count(pdf: pd.DataFrame) -> pd.DataFrame:
-        block = int(pdf["block"].iloc[0])
-        docs = word_keys(pdf.pop("text").tolist())
-        rows = [
-            (block, n, bucket, keys[a:b].tobytes(), counts[a:b].astype(np.uint32).tobytes())
-            for n, keys, counts in _distinct(docs, order) for bucket, a, b in _slices(keys, bits)
-        ]
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = [pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
+        for b in batches:
+            for block, data in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+                for n, keys, counts in _distinct(word_keys(unpack(data.as_py())), order):
+                    rows = [(block, n, bucket, pack_keys(keys[x:y]), pack_counts(counts[x:y])) for bucket, x, y in _slices(keys, bits)]
+                    if rows:
+                        yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["block", "ord", "bucket", "keys", "counts"])
         give_back()
-        return pd.DataFrame(rows, columns=["block", "ord", "bucket", "keys", "counts"])
 
-    return _blocks(docs, sizes).groupBy("block").applyInPandas(count, _ENTRIES)
+    return for_python(packed).select("block", "texts").mapInArrow(count, _ENTRIES)
 
 
-def _summed(keys: list[bytes], counts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct keys, their total counts, and the place of every entry among them."""
-    k = np.concatenate([np.frombuffer(x, np.uint64) for x in keys])
-    c = np.concatenate([np.frombuffer(x, np.uint32) for x in counts])
-    distinct, place = np.unique(k, return_inverse=True)
-    return distinct, np.bincount(place, c, len(distinct)).astype(np.int64), place
+def _summed(keys: list[bytes], counts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct keys, their total counts, the place of every entry among them, and where each block's entries end."""
+    parts = [unpack_keys(x) for x in keys]
+    c = np.concatenate([unpack_counts(x) for x in counts])
+    distinct, place = np.unique(np.concatenate(parts), return_inverse=True)
+    return distinct, np.bincount(place, c, len(distinct)).astype(np.int64), place, np.cumsum([len(x) for x in parts])
 
 
 @dataclass
@@ -148,7 +205,7 @@ class Model:
 
     tables: DataFrame
     total: int
-    sizes: Sizes
+    bits: int
     order: int
     factor: float
     least: int
@@ -159,36 +216,36 @@ class Model:
 
 def build(docs: DataFrame, order: int = ORDER, factor: float = FACTOR, least: int = LEAST) -> Model:
     """Count all n-grams up to the order over all documents."""
-    sizes = Sizes.of(docs)
+    packed = blocks(docs)
+    bits, total = bucket_bits(packed)
 
     def add(pdf: pd.DataFrame) -> pd.DataFrame:
         n = int(pdf["ord"].iloc[0])
-        keys, counts, _ = _summed(pdf["keys"].tolist(), pdf["counts"].tolist())
+        keys, counts, _, _ = _summed(pdf["keys"].tolist(), pdf["counts"].tolist())
         keep = counts >= (least if n > 1 else 1)
+        give_back()
         return pd.DataFrame([(n, int(pdf["bucket"].iloc[0]), keys[keep].tobytes(), counts[keep].tobytes())], columns=["ord", "bucket", "keys", "counts"])
 
-    tables = stored(entries(docs, sizes, order).groupBy("ord", "bucket").applyInPandas(add, _TABLE))
-    return Model(tables, _words(docs), sizes, order, factor, least)
+    tables = stored(entries(packed, bits, order).groupBy("ord", "bucket").applyInPandas(add, _TABLE))
+    drop_stored(packed)
+    return Model(tables, total, bits, order, factor, least)
 
 
-def _words(docs: DataFrame) -> int:
-    """Words of the corpus."""
-    return docs.agg(F.sum(F.size(split_words(text_of())))).first()[0] or 0
+_COUNTS = "block bigint, ord int, bucket int, counts binary"
 
 
 def _totals_of_corpus(found: DataFrame) -> DataFrame:
     """Corpus counts of each block's n-grams, when the blocks are the corpus."""
 
     def add(pdf: pd.DataFrame) -> pd.DataFrame:
-        _, counts, place = _summed(pdf["keys"].tolist(), pdf["counts"].tolist())
-        ends = np.cumsum([len(x) // 8 for x in pdf["keys"]])
-        each = counts[place].astype(np.uint32)
+        _, counts, place, ends = _summed(pdf["keys"].tolist(), pdf["counts"].tolist())
+        each = counts.astype(np.uint32)[place]
         out = pdf[["block", "ord", "bucket"]].copy()
-        out["counts"] = [each[b - len(x) // 8 : b].tobytes() for x, b in zip(pdf["keys"], ends, strict=True)]
+        out["counts"] = [pack_counts(x) for x in np.split(each, ends[:-1])]
         give_back()
         return out
 
-    return found.groupBy("ord", "bucket").applyInPandas(add, "block bigint, ord int, bucket int, counts binary")
+    return found.groupBy("ord", "bucket").applyInPandas(add, _COUNTS)
 
 
 def _totals_of_model(found: DataFrame, model: Model) -> DataFrame:
@@ -200,61 +257,63 @@ def _totals_of_model(found: DataFrame, model: Model) -> DataFrame:
         c = np.frombuffer(table["counts"].iloc[0], np.int64) if len(table) else np.zeros(0, np.int64)
         got = []
         for x in asked["keys"]:
-            want = np.frombuffer(x, np.uint64)
+            want = unpack_keys(x)
             at = np.minimum(np.searchsorted(k, want), max(len(k) - 1, 0))
-            got.append((np.where(k[at] == want, c[at], 0) if len(k) else np.zeros(len(want))).astype(np.uint32).tobytes())
+            got.append(pack_counts(np.where(k[at] == want, c[at], 0) if len(k) else np.zeros(len(want))))
         out["counts"] = got
         return out
 
-    return found.groupBy("ord", "bucket").cogroup(model.tables.groupBy("ord", "bucket")).applyInPandas(look, "block bigint, ord int, bucket int, counts binary")
+    return found.groupBy("ord", "bucket").cogroup(model.tables.groupBy("ord", "bucket")).applyInPandas(look, _COUNTS)
 
 
-def _scored(docs: DataFrame, sizes: Sizes, totals: DataFrame, total: int, order: int, factor: float, least: int) -> DataFrame:
+def _scored(docs: DataFrame, packed: DataFrame, totals: DataFrame, total: int, order: int, factor: float, least: int) -> DataFrame:
     back = math.log(factor)
 
     def sums(rows: pd.DataFrame, counts: pd.DataFrame) -> pd.DataFrame:
-        docs = word_keys(rows["text"].tolist())
-        known, done = {}, [0] * (order + 1)
+        if not len(rows):
+            return pd.DataFrame({"doc_id": [], "n_words": [], "log_score": [], "mean_log_score": []})
+        docs = word_keys(unpack(rows["texts"].iloc[0]))
+        sizes = np.array([len(w) for w in docs])
+        scores, shorter = None, None  # of each word with the context tried so far; counts of each n-gram one word shorter
         for n, grams in _grams(docs, order):
             own = counts[counts["ord"] == n].sort_values("bucket")
-            each = np.concatenate([np.zeros(0, np.uint32), *[np.frombuffer(x, np.uint32) for x in own["counts"]]])
-            known[n] = each[np.unique(grams, return_inverse=True)[1]]
-        out = []
-        for w in docs:
-            if not len(w):
-                out.append(0.0)
-                continue
-            c = []
-            for n in range(1, order + 1):
-                more = max(len(w) - n + 1, 0)
-                c.append(known[n][done[n] : done[n] + more].astype(np.float64))
-                done[n] += more
-            s = np.log(np.where(c[0] > 0, c[0], 0.5) / max(total, 1))
-            for n in range(2, order + 1):
-                if len(w) >= n:
-                    grams, context = c[n - 1], np.maximum(c[n - 2][:-1], 1)
-                    s[n - 1 :] = np.where(grams >= least, np.log(np.maximum(grams, 1) / context), back + s[n - 1 :])
-            out.append(float(s.sum()))
-        result = pd.DataFrame({"doc_id": rows["doc_id"], "n_words": [len(w) for w in docs], "log_score": out})
-        result["mean_log_score"] = [s / n if n else None for s, n in zip(result["log_score"], result["n_words"], strict=True)]
+            each = np.concatenate([np.zeros(0, np.uint32), *[unpack_counts(x) for x in own["counts"]]])
+            keys, place = np.unique(grams, return_inverse=True)
+            c = each[place].astype(np.float64)
+            if n == 1:
+                scores = np.log(np.where(c > 0, c, 0.5) / max(total, 1))
+            else:
+                # N-grams of a document follow each other; its words from the n-th on end one, and one a word shorter begins each.
+                more = np.maximum(sizes - n + 1, 0)
+                of = np.repeat(np.arange(len(sizes)), more)
+                nth = np.arange(more.sum()) - np.repeat(np.cumsum(more) - more, more)
+                word = (np.cumsum(sizes) - sizes)[of] + nth + n - 1
+                before = np.maximum(sizes - n + 2, 0)
+                context = np.maximum(shorter[(np.cumsum(before) - before)[of] + nth], 1)
+                scores[word] = np.where(c >= least, np.log(np.maximum(c, 1) / context), back + scores[word])
+            shorter = c
+        ends = np.cumsum(sizes)
+        out = [float(scores[b - n : b].sum()) if n else 0.0 for b, n in zip(ends.tolist(), sizes.tolist(), strict=True)]
+        result = pd.DataFrame({"doc_id": list(rows["ids"].iloc[0]), "n_words": sizes, "log_score": out})
+        result["mean_log_score"] = [s / n if n else None for s, n in zip(out, sizes.tolist(), strict=True)]
         give_back()
         return result
 
-    out = _blocks(docs, sizes).groupBy("block").cogroup(totals.groupBy("block")).applyInPandas(
+    out = packed.select("block", "ids", "texts").groupBy("block").cogroup(totals.groupBy("block")).applyInPandas(
         sums, "doc_id string, n_words bigint, log_score double, mean_log_score double"
     )
-    return out.withColumn("doc_id", F.col("doc_id").cast(docs.schema["doc_id"].dataType))
+    return reads(out.withColumn("doc_id", F.col("doc_id").cast(docs.schema["doc_id"].dataType)), packed)
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
     """(doc_id, n_words, log_score, mean_log_score) of each document by a model of any corpus."""
-    sizes = Sizes(Sizes.of(docs).blocks, model.sizes.bits)
-    totals = _totals_of_model(entries(docs, sizes, model.order), model)
-    return _scored(docs, sizes, totals, model.total, model.order, model.factor, model.least)
+    packed = blocks(docs)
+    totals = _totals_of_model(entries(packed, model.bits, model.order), model)
+    return _scored(docs, packed, totals, model.total, model.order, model.factor, model.least)
 
 
 def report(docs: DataFrame, order: int = ORDER, factor: float = FACTOR, least: int = LEAST) -> DataFrame:
     """Every document scored by a model of all documents, whose counts the blocks send and get in one exchange each."""
-    sizes = Sizes.of(docs)
-    totals = _totals_of_corpus(entries(docs, sizes, order))
-    return _scored(docs, sizes, totals, _words(docs), order, factor, least)
+    packed = blocks(docs)
+    bits, total = bucket_bits(packed)
+    return _scored(docs, packed, _totals_of_corpus(entries(packed, bits, order)), total, order, factor, least)

@@ -469,8 +469,10 @@ def test_tokens_equal_the_library(spark, docs, odd):
 # -- 9
 
 
-@pytest.mark.parametrize("order", [1, 2, 3])
-def test_scores_by_brute_force(spark, docs, order):
+@pytest.mark.parametrize("order, least", [(1, 1), (2, 2), (3, 2), (3, 1), (4, 1)])
+def test_scores_by_brute_force(spark, docs, order, least, monkeypatch):
+    monkeypatch.setattr(lm_score, "BLOCK_BYTES", 50_000)
+    monkeypatch.setattr(lm_score, "BUCKET_GRAMS", 3000)
     some = docs.where("doc_id < 120")
     words = {r["doc_id"]: r["text"].lower().split() for r in some.collect()}
     c = [Counter(), *[Counter() for _ in range(order)]]
@@ -482,11 +484,11 @@ def test_scores_by_brute_force(spark, docs, order):
     def one(gram):
         if len(gram) == 1:
             return math.log(c[1][gram] / total)
-        if c[len(gram)][gram] >= 2:
+        if c[len(gram)][gram] >= least:
             return math.log(c[len(gram)][gram] / c[len(gram) - 1][gram[:-1]])
         return math.log(0.4) + one(gram[1:])
 
-    for r in lm_score.report(some, order).collect():
+    for r in lm_score.report(some, order, least=least).collect():
         w = words[r["doc_id"]]
         want = sum(one(tuple(w[max(0, k - order + 1) : k + 1])) for k in range(len(w)))
         assert math.isclose(r["log_score"], want, rel_tol=1e-9, abs_tol=1e-9)
@@ -503,6 +505,18 @@ def test_query_scores_every_trigram(spark, monkeypatch):
     assert got.keys() == want.keys() and all(math.isclose(got[i], want[i], abs_tol=1e-9) for i in want)
 
 
+def test_a_stored_model_scores_other_documents(spark, docs, monkeypatch):
+    monkeypatch.setattr(lm_score, "BLOCK_BYTES", 50_000)
+    some = docs.where("doc_id < 100")
+    model = lm_score.build(some)
+    rows = lambda df: {r["doc_id"]: r["log_score"] for r in df.collect()}
+    assert rows(lm_score.score(some, model)) == pytest.approx(rows(lm_score.report(some)))
+    other = spark.createDataFrame([(1, "words that nobody has"), (2, None)], "doc_id long, text string")
+    want = 4 * math.log(0.5 / model.total) + (1 + 2 + 2) * math.log(0.4)
+    assert rows(lm_score.score(other, model)) == pytest.approx({1: want, 2: 0.0})
+    model.drop()
+
+
 # -- 10
 
 
