@@ -132,6 +132,27 @@ def test_phrases_and_proximity(spark, odd, items):
     assert decontaminate.proximity_matches(index, ["one", "five"], 3).count() == 0
 
 
+def test_items_near_by_brute_force(spark):
+    """Windows out of order, spread, with repeated words and of one or two words; the span decides."""
+    rng = random.Random(8)
+    items = {i: " ".join(rng.choices("abcdefgh", k=rng.choice([1, 2, 3, 4, 5]))) for i in range(12)}
+    texts = {i: " ".join(rng.choices("abcdefghxyz", k=rng.choice([0, 3, 12, 40]))) for i in range(40)}
+    frame = lambda rows, name: spark.createDataFrame(list(rows.items()), f"{name} long, text string")
+    for width, span in ((3, 4), (3, 7), (10, 5)):
+        got = {r["doc_id"]: r for r in decontaminate.report(frame(texts, "doc_id"), frame(items, "item_id"), width, span).collect()}
+        for i, t in texts.items():
+            w, exact, near, hit = t.split(), set(), set(), set()
+            for j, x in items.items():
+                x = x.split()
+                for a in range(max(1, len(x) - width + 1)):
+                    win = x[a : a + width]
+                    at = [k for k in range(len(w) - len(win) + 1) if w[k : k + len(win)] == win]
+                    hit.update(k + m for k in at for m in range(len(win)))
+                    exact |= {j} if at else set()
+                    near |= {j} if any(set(win) <= set(w[k : k + span]) for k in range(len(w))) else set()
+            assert (got[i]["n_hit"], got[i]["n_items"], got[i]["n_near"]) == (len(hit), len(exact), len(near))
+
+
 def test_proximity_by_brute_force(spark):
     """Repeated terms on both sides of the rarest one."""
     rng = random.Random(2)
@@ -511,7 +532,7 @@ def test_a_stored_model_scores_other_documents(spark, docs, monkeypatch):
     model = lm_score.build(some)
     rows = lambda df: {r["doc_id"]: r["log_score"] for r in df.collect()}
     assert rows(lm_score.score(some, model)) == pytest.approx(rows(lm_score.report(some)))
-    other = spark.createDataFrame([(1, "words that nobody has"), (2, None)], "doc_id long, text string")
+    other = spark.createDataFrame([(1, "qzxa qzxb qzxc qzxd"), (2, None)], "doc_id long, text string")
     want = 4 * math.log(0.5 / model.total) + (1 + 2 + 2) * math.log(0.4)
     assert rows(lm_score.score(other, model)) == pytest.approx({1: want, 2: 0.0})
     model.drop()
