@@ -11,12 +11,15 @@ import time
 
 import numpy as np
 
-from boxcrack.operators.kernel import PointMethod, Work, hits
+from boxcrack.operators.kernel import PointMethod, Work, adapting, hits
 from boxcrack.plans.tree import Node, Tree
 
 
 class Scan:
-    """Every query reads everything."""
+    """Every query reads everything; there is no index."""
+
+    def bytes(self) -> int:
+        return 0
 
     def __init__(self, lo, hi, ids, **_):
         self.lo, self.hi, self.ids = lo, hi, ids
@@ -59,6 +62,7 @@ class Slicer(PointMethod):
         self.slices += 1
         return [[x[0], at, x[2], x[2] + k, None], [at, x[1], x[2] + k, x[3], None]]
 
+    @adapting
     def _refine(self, x, axis, qlo, qhi, w):
         parts = [x]
         if x[0] < qlo[axis] <= x[1]:
@@ -117,6 +121,9 @@ class Slicer(PointMethod):
     def count(self, w):
         w.irregular = self.slices
 
+    def nodes(self):
+        return self.slices
+
 
 class _KD:
     """A binary node: axis and value, or a leaf over a range of the permutation."""
@@ -132,6 +139,7 @@ class KDMethod(PointMethod):
         super().__init__(lo, hi, ids, extent)
         self.cap, self.root, self.leaves = cap, _KD(0, self.n), 1
 
+    @adapting
     def split(self, x: _KD, axis: int, at: float, w: Work, closed: bool = False) -> bool:
         """Corners below the value (closed: or on it) to the left."""
         rows = self.perm[x.a : x.b]
@@ -166,6 +174,9 @@ class KDMethod(PointMethod):
     def count(self, w):
         w.irregular, w.internal = self.leaves, self.leaves - 1
 
+    def nodes(self):
+        return 2 * self.leaves - 1
+
 
 class AdaptiveKD(KDMethod):
     """Every face of a query, axis after axis, lower faces first, splits the large leaves that the query meets."""
@@ -202,6 +213,7 @@ class ProgressiveKD(KDMethod):
     def share(self, w: Work) -> float:
         return self.delta * self.n
 
+    @adapting
     def _move(self, budget: int, w: Work) -> int:
         rows = self.perm[self.filled : self.filled + budget]
         left = self.lo[rows, 0] < self.pivot

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import and_, or_
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -36,29 +39,46 @@ def scan_counts(boxes: DataFrame, queries: DataFrame, d: int) -> DataFrame:
     return queries.select("qid").join(hit, "qid", "left").select("qid", F.coalesce("n_hits", F.lit(0)).alias("n_hits"))
 
 
-def grid_join(boxes: DataFrame, queries: DataFrame, d: int, cells: int = 64) -> DataFrame:
+#: Boxes of a grid cell, about, and cells of an axis at most.
+CELL_ROWS, MOST_CELLS = 2_000, 1 << 14
+
+
+def grid_join(boxes: DataFrame, queries: DataFrame, d: int, cells: int | None = None) -> DataFrame:
     """All pairs by an equi-join on grid cells of the first two axes; a pair counts in the cell of its common corner.
 
-    Cell width is a share of the data's range, so an object lies in few cells; both sides are dealt by cell.
+    The number of cells follows from the number of boxes, and a cell is no narrower than twice the mean extent, so an
+    object lies in few cells; both sides are dealt by cell, and cells that hold much more than others are split at run
+    time. Queries that leave an axis open are joined on the other one alone, and those that leave both open meet all.
     """
     axes = AXES[: min(d, 2)]
-    span = boxes.agg(*[F.min(f"{c}0").alias(f"a_{c}") for c in axes], *[F.greatest((F.max(f"{c}1") - F.min(f"{c}0")) / cells, F.lit(1e-12)).alias(f"s_{c}") for c in axes]).first()
-
-    def cell(v, c):
-        return F.greatest(F.least(F.floor((v - F.lit(float(span[f"a_{c}"] or 0))) / F.lit(float(span[f"s_{c}"] or 1))), F.lit(cells)), F.lit(-1)).cast("int")
-
-    def spread(df, low, high):
-        for c in axes:
-            df = df.withColumn(f"g_{c}", F.explode(F.sequence(cell(low(c), c), cell(high(c), c))))
-        return df
-
-    inf = F.lit(float("inf"))
-    b = spread(boxes, lambda c: F.col(f"{c}0"), lambda c: F.col(f"{c}1"))
-    q = spread(queries, lambda c: F.coalesce(F.col(f"{c}_lo"), -inf), lambda c: F.coalesce(F.col(f"{c}_hi"), inf))
-    j = b.join(q, [f"g_{c}" for c in axes]).where(intersects(d))
-    for c in axes:  # the pair's own cell: where its common box begins
-        j = j.where(F.col(f"g_{c}") == cell(F.greatest(F.col(f"{c}0"), F.coalesce(F.col(f"{c}_lo"), -inf)), c))
-    return j.drop(*[f"g_{c}" for c in axes])
+    size = [F.min(f"{c}0").alias(f"a_{c}") for c in axes] + [F.max(f"{c}1").alias(f"b_{c}") for c in axes] + [F.avg(F.col(f"{c}1") - F.col(f"{c}0")).alias(f"m_{c}") for c in axes]
+    span = boxes.agg(F.count(F.lit(1)).alias("n"), *size).first()
+    open_ = {c: F.col(f"{c}_lo").isNull() & F.col(f"{c}_hi").isNull() for c in axes}
+
+    def cell(v, c, many):
+        low, width = span[f"a_{c}"] or 0.0, max(((span[f"b_{c}"] or 0.0) - (span[f"a_{c}"] or 0.0)) / many, 1e-12)
+        return F.greatest(F.least(F.floor((v - F.lit(float(low))) / F.lit(float(width))), F.lit(many)), F.lit(-1)).cast("int")
+
+    def joined(on: list[str], q: DataFrame) -> DataFrame:
+        many = {}
+        for c in on:
+            fit = ((span[f"b_{c}"] or 0.0) - (span[f"a_{c}"] or 0.0)) / (2 * span[f"m_{c}"]) if span["n"] and span[f"m_{c}"] else MOST_CELLS
+            many[c] = cells or max(1, min(MOST_CELLS, int(fit), round((span["n"] / CELL_ROWS) ** (1 / len(on))) + 1))
+        b, inf = boxes, F.lit(float("inf"))
+        for c in on:
+            b = b.withColumn(f"g_{c}", F.explode(F.sequence(cell(F.col(f"{c}0"), c, many[c]), cell(F.col(f"{c}1"), c, many[c]))))
+            q = q.withColumn(f"g_{c}", F.explode(F.sequence(cell(F.coalesce(F.col(f"{c}_lo"), -inf), c, many[c]), cell(F.coalesce(F.col(f"{c}_hi"), inf), c, many[c]))))
+        j = b.join(q, [f"g_{c}" for c in on]).where(intersects(d))
+        for c in on:  # the pair's own cell: where its common box begins
+            j = j.where(F.col(f"g_{c}") == cell(F.greatest(F.col(f"{c}0"), F.coalesce(F.col(f"{c}_lo"), -inf)), c, many[c]))
+        return j.drop(*[f"g_{c}" for c in on])
+
+    out = joined(axes, queries.where(~reduce(or_, open_.values())))
+    for c in axes if len(axes) > 1 else ():
+        others = [a for a in axes if a != c]
+        out = out.unionByName(joined(others, queries.where(open_[c] & ~reduce(or_, [open_[a] for a in others]))))
+    whole = queries.where(reduce(and_, open_.values()))
+    return out.unionByName(boxes.join(broadcast_checked(whole), intersects(d))) if whole.head(1) else out
 
 
 def touched(boxes: DataFrame, queries: DataFrame, d: int) -> DataFrame:
@@ -75,16 +95,15 @@ def untouched(boxes: DataFrame, queries: DataFrame, d: int) -> DataFrame:
 
 
 def leaf_overlaps(leaves: DataFrame, d: int) -> DataFrame:
-    """(a, b, common): pairs of leaves whose boxes overlap; the directory is small against the data."""
+    """(a, b, common): pairs of leaves whose boxes overlap, and their common volume, by the grid."""
     from boxcrack.functions.predicates import overlap
 
     sides = [f"{c}{e}" for c in AXES[:d] for e in (0, 1)]
-    a = leaves.select(F.col("leaf").alias("a"), *[F.col(s).alias(f"a_{s}") for s in sides])
-    b = leaves.select(F.col("leaf").alias("b"), *[F.col(s).alias(f"b_{s}") for s in sides])
-    meet = F.col("a") < F.col("b")
-    for c in AXES[:d]:
-        meet = meet & (F.col(f"a_{c}0") <= F.col(f"b_{c}1")) & (F.col(f"a_{c}1") >= F.col(f"b_{c}0"))
-    return a.join(b, meet).select("a", "b", overlap(d, "a_", "b_").alias("common"))
+    a = leaves.select(F.col("leaf").alias("a"), *sides)
+    b = leaves.select(F.col("leaf").alias("b"), *[F.col(f"{c}{e}").alias(f"{c}_{end}") for c in AXES[:d] for e, end in ((0, "lo"), (1, "hi"))])
+    named = [F.col(f"{c}_{end}").alias(f"b_{c}{e}") for c in AXES[:d] for e, end in ((0, "lo"), (1, "hi"))]
+    met = grid_join(a, b, d).where("a < b").select("a", "b", *[F.col(s).alias(f"a_{s}") for s in sides], *named)
+    return met.select("a", "b", overlap(d, "a_", "b_").alias("common"))
 
 
 def interval_join(boxes: DataFrame, points: DataFrame, axis: str, at: str, width: float) -> DataFrame:

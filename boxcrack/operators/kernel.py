@@ -6,6 +6,7 @@ queries one after the other, count the work. `replay` in engine.py runs one such
 
 from __future__ import annotations
 
+import functools
 import time
 from dataclasses import asdict, dataclass
 
@@ -298,15 +299,29 @@ class CrackedTree:
         return nodes * (16 * self.d + 24) + 8 * max(nodes - 1, 0) + 8 * self.n
 
     def quality(self) -> dict[str, float]:
-        """Sum of leaf margins, dead space and overlap, fill: what the heuristics aim for."""
+        """Sums over the leaves of margin, area, overlap and dead space (area that no object covers), fill, height, fan-out."""
         leaves = self.leaves()
         lo, hi = np.array([x.lo for x in leaves]), np.array([x.hi for x in leaves])
         overlap = 0.0
         for i in range(len(leaves) - 1):
             overlap += float(np.maximum(np.minimum(hi[i], hi[i + 1 :]) - np.maximum(lo[i], lo[i + 1 :]), 0).prod(1).sum())
         sizes = np.array([self.size_of(x) for x in leaves])
+        fans = [len(x.children) for x, _ in self.tree.walk() if not x.is_leaf]
         return {"leaves": len(leaves), "margin": float((hi - lo).sum()), "area": float((hi - lo).prod(1).sum()), "overlap": overlap,
-                "mean_fill": float(sizes.mean()), "height": self.counts()["height"]}
+                "dead": sum(self.dead_space(x) for x in leaves), "mean_fill": float(sizes.mean()), "height": self.counts()["height"],
+                "fan_out": float(np.mean(fans)) if fans else 0.0}
+
+    def dead_space(self, leaf: Node, points: int = 256) -> float:
+        """Area of a leaf's box that none of its objects covers, by an additive lattice of points over the box."""
+        step = 1 / (1 + 5**0.5) * 2
+        ratios = np.array([(step ** (i + 1) + 0.5) % 1 for i in range(self.d)])
+        at = leaf.lo + (np.outer(np.arange(points), ratios) % 1) * (leaf.hi - leaf.lo)
+        rows = self.rows_of(leaf)
+        free = np.ones(points, bool)
+        for k in range(0, len(rows), 4096):  # a block of objects at a time
+            r = rows[k : k + 4096]
+            free &= ~((self.lo[r][None] <= at[:, None]) & (self.hi[r][None] >= at[:, None])).all(2).any(1)
+        return float((leaf.hi - leaf.lo).prod() * free.mean())
 
 
 class PointMethod:
@@ -329,7 +344,7 @@ class PointMethod:
         wide = qlo - self.extent
         t0 = time.perf_counter()
         pieces = self.candidates(wide, qhi, w)
-        w.adapt_s = time.perf_counter() - t0
+        w.search_s = time.perf_counter() - t0 - w.adapt_s
         t0 = time.perf_counter()
         for rows in pieces:
             w.scanned += len(rows)
@@ -347,3 +362,24 @@ class PointMethod:
 
     def count(self, w: Work) -> None:
         """Leaf and node counts after the query."""
+
+    def nodes(self) -> int:
+        """Nodes of the index, leaves included."""
+        return 0
+
+    def bytes(self) -> int:
+        """Index size without the data: four words a node (where it is cut, what it holds), a pointer each, the permutation."""
+        return self.nodes() * 40 + 8 * self.n
+
+
+def adapting(move):
+    """A method of a PointMethod that moves objects (its last argument but flags is the query's Work): its time is adaptation."""
+    @functools.wraps(move)
+    def timed(self, *args, **kw):
+        w = next(a for a in (*args, *kw.values()) if isinstance(a, Work))
+        t = time.perf_counter()
+        out = move(self, *args, **kw)
+        w.adapt_s += time.perf_counter() - t
+        return out
+
+    return timed

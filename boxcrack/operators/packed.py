@@ -18,6 +18,10 @@ from boxcrack.operators.joins import broadcast_checked
 from boxcrack.sources.datasets import AXES
 
 
+#: Rows of a range of the first order, about.
+RANGE_ROWS = 1_000_000
+
+
 def ranked(df: DataFrame, key: str, tie: str, partitions: int) -> DataFrame:
     """df with `rank`: the row's place, from 0, in the order of key, then tie."""
     bounds = sorted(set(df.approxQuantile(key, [k / partitions for k in range(1, partitions)], 0.01)))
@@ -29,18 +33,29 @@ def ranked(df: DataFrame, key: str, tie: str, partitions: int) -> DataFrame:
     return local.join(F.broadcast(before), "_p").withColumn("rank", F.col("_r") + F.col("_b")).drop("_p", "_r", "_b")  # a row a range
 
 
-def leaves_of(boxes: DataFrame, d: int, fan: int = 16, partitions: int = 8) -> DataFrame:
-    """boxes with `leaf`: slabs by the centre of the first axis, tiled by the next, at most fan objects a leaf (d = 2)."""
-    if d != 2:
-        raise ValueError("slab packing is written for two axes; the kernel packs any number")
+def leaves_of(boxes: DataFrame, d: int, fan: int = 16, partitions: int | None = None) -> DataFrame:
+    """boxes with `leaf`: slabs by the centre of the first axis, each cut by the next axis and so on, at most fan objects a leaf.
+
+    partitions: ranges of the first order; by default from the number of boxes.
+    """
     n = boxes.count()
-    pages = math.ceil(n / fan)
-    slab = max(1, math.ceil(math.sqrt(pages))) * fan
-    c = boxes.select("*", ((F.col("x0") + F.col("x1")) / 2).alias("cx"), ((F.col("y0") + F.col("y1")) / 2).alias("cy"))
-    r = ranked(c, "cx", "oid", partitions).withColumn("slab", F.floor(F.col("rank") / slab)).drop("rank")
-    tile = F.row_number().over(Window.partitionBy("slab").orderBy("cy", "oid")) - 1
-    leaf = F.col("slab") * math.ceil(slab / fan) + F.floor(tile / fan)
-    return r.withColumn("leaf", leaf.cast("long")).drop("cx", "cy", "slab")
+    pages, left = max(1, math.ceil(n / fan)), max(1, n)
+    parts = partitions or max(boxes.sparkSession.sparkContext.defaultParallelism, -(-n // RANGE_ROWS))
+    centres = {c: f"c_{c}" for c in AXES[:d]}
+    r = boxes.select("*", *[((F.col(f"{c}0") + F.col(f"{c}1")) / 2).alias(centres[c]) for c in AXES[:d]])
+    leaf = F.lit(0).cast("long")
+    for i, c in enumerate(AXES[:d]):
+        axes = d - i
+        size = math.ceil(pages ** ((axes - 1) / axes) - 1e-9) * fan if axes > 1 else fan
+        cuts = math.ceil(left / size)
+        if i == 0:
+            r = ranked(r, centres[c], "oid", parts).withColumnRenamed("rank", "place")
+        else:
+            r = r.withColumn("place", F.row_number().over(Window.partitionBy("slab").orderBy(centres[c], "oid")) - 1)
+        leaf = (F.col("slab") if i else leaf) * cuts + F.floor(F.col("place") / size)
+        r = r.withColumn("slab", leaf.cast("long")).drop("place")
+        pages, left = math.ceil(size / fan), size
+    return r.withColumnRenamed("slab", "leaf").drop(*centres.values())
 
 
 def directory(tiled: DataFrame, d: int) -> DataFrame:
@@ -61,10 +76,10 @@ def levels(leaves: DataFrame, d: int, fan: int = 16) -> list[DataFrame]:
     return out
 
 
-def counts(tiled: DataFrame, leaves: DataFrame, queries: DataFrame, d: int) -> DataFrame:
-    """(qid, n_hits): queries meet the leaf directory first, then the objects of the leaves that they meet."""
-    q = broadcast_checked(queries)
-    met = leaves.join(q, intersects(d)).select("leaf", "qid", *[f"{c}_{e}" for c in AXES[:d] for e in ("lo", "hi")])
+def counts(tiled: DataFrame, leaves: DataFrame, queries: DataFrame, d: int, fan: int = 16) -> DataFrame:
+    """(qid, n_hits): queries go down the levels to the leaves that they meet, then to the objects of these."""
+    faces = [f"{c}_{e}" for c in AXES[:d] for e in ("lo", "hi")]
+    met = search(queries, levels(leaves, d, fan), leaves, d, fan).join(broadcast_checked(queries.select("qid", *faces)), "qid")
     hit = tiled.join(met, "leaf").where(intersects(d)).groupBy("qid").agg(F.count(F.lit(1)).alias("n_hits"))
     return queries.select("qid").join(hit, "qid", "left").select("qid", F.coalesce("n_hits", F.lit(0)).alias("n_hits"))
 

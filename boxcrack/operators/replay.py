@@ -13,10 +13,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from boxcrack.functions.predicates import max_extents
+from boxcrack.functions.predicates import intersects, max_extents, mbb
 from boxcrack.operators import baselines
 from boxcrack.operators.kernel import COUNTERS, INT_COUNTERS, CrackedTree
 from boxcrack.sources.datasets import AXES
@@ -34,8 +34,8 @@ METHODS = {
 POINT_METHODS = ("slicer", "kd_adaptive", "kd_progressive", "kd_greedy")
 #: Queries of a workload at most: 80 bytes each at d = 4, so 160 MB on each executor at the very most.
 MAX_QUERIES = 2_000_000
-#: Boxes of a shard at most, when the number of shards is left to the engine (16 MB an axis).
-SHARD_ROWS = 1_000_000
+#: Boxes of a shard at most (16 MB an axis), and at least where more shards only serve to use all cores.
+SHARD_ROWS, LEAST_ROWS = 1_000_000, 20_000
 
 _SCHEMA = "qid bigint, shard int, seq bigint, " + ", ".join(
     f"{c} {'double' if c.endswith('_s') else 'bigint'}" for c in COUNTERS
@@ -47,18 +47,27 @@ def query_array(queries: DataFrame, d: int) -> tuple[np.ndarray, np.ndarray, np.
     pdf = queries.orderBy("qid").limit(MAX_QUERIES + 1).toPandas()
     if len(pdf) > MAX_QUERIES:
         raise ValueError(f"a workload has at most {MAX_QUERIES} queries; replay it in parts")
+    return _faces_of(pdf, d)
+
+
+def _faces_of(pdf: pd.DataFrame, d: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     lo = np.stack([pdf[f"{c}_lo"].to_numpy(float) for c in AXES[:d]], 1) if len(pdf) else np.zeros((0, d))
     hi = np.stack([pdf[f"{c}_hi"].to_numpy(float) for c in AXES[:d]], 1) if len(pdf) else np.zeros((0, d))
     return pdf["qid"].to_numpy(np.int64), np.where(np.isnan(lo), -np.inf, lo), np.where(np.isnan(hi), np.inf, hi)
 
 
-def sharded(boxes: DataFrame, shards: int) -> DataFrame:
-    """Boxes dealt to so many partitions by their lower corners; one partition keeps them in one tree."""
-    return boxes.coalesce(1) if shards == 1 else boxes.repartitionByRange(shards, "x0", "y0")
+def shards_for(spark: SparkSession, n: int) -> int:
+    """Shards for so many boxes: none over SHARD_ROWS, and enough for the cluster's cores unless they would get tiny."""
+    return max(1, -(-n // SHARD_ROWS), min(spark.sparkContext.defaultParallelism, n // LEAST_ROWS))
 
 
-def shards_for(n: int) -> int:
-    return max(1, -(-n // SHARD_ROWS))
+def sharded(boxes: DataFrame, shards: int | None) -> DataFrame:
+    """Boxes dealt to so many partitions by their lower corners, by default as many as their number asks for.
+
+    shards=1 keeps them in one tree, as the method is described; its counters by query are those of the whole.
+    """
+    shards = shards_for(boxes.sparkSession, boxes.count()) if shards is None else shards
+    return boxes.coalesce(1) if shards == 1 else boxes.repartitionByRange(shards, "x0", "y0")
 
 
 def columns_of(batches: Iterator[pd.DataFrame], d: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -70,45 +79,83 @@ def columns_of(batches: Iterator[pd.DataFrame], d: int) -> tuple[np.ndarray, np.
     return np.ascontiguousarray(lo), np.ascontiguousarray(hi), pdf["oid"].to_numpy(np.int64)
 
 
-def replay(boxes: DataFrame, queries: DataFrame, d: int, method: str = "cbt", shards: int = 1, extent: str = "data", **settings) -> DataFrame:
+def _stretch(boxes: DataFrame, d: int, method: str, extent: str) -> dict:
+    """The settings of a point method: how far windows are stretched."""
+    if method not in POINT_METHODS:
+        return {}
+    row = max_extents(boxes, d).first() if extent == "data" else None
+    return {"extent": np.array([0.0 if row is None or v is None else v for v in (row or [0.0] * d)])}
+
+
+def _answered(method: str, lo, hi, ids, workload, shard: int, settings: dict, warm=None) -> pd.DataFrame:
+    """One shard: build the method, run the warming queries unmeasured (their time is building), then the workload."""
+    import time
+
+    t = time.perf_counter()
+    index = METHODS[method](lo, hi, ids, **settings)
+    for a, b in zip(*warm[1:], strict=True) if warm is not None else ():
+        index.query(a, b)
+    built = time.perf_counter() - t
+    qid, qlo, qhi = workload
+    met = np.flatnonzero(((lo.min(0) <= qhi) & (hi.max(0) >= qlo)).all(1))
+    rows = []
+    for i in met.tolist():
+        w, _ = index.query(qlo[i], qhi[i])
+        rows.append((int(qid[i]), shard, i, *[getattr(w, c) for c in COUNTERS]))
+    return pd.DataFrame(rows, columns=["qid", "shard", "seq", *COUNTERS]).assign(build_s=built, bytes=index.bytes())
+
+
+def replay(boxes: DataFrame, queries: DataFrame, d: int, method: str = "cbt", shards: int | None = None, extent: str = "data",
+           build_by: DataFrame | None = None, **settings) -> DataFrame:
     """A row for each query and shard: hits, work counters, seconds, and what building took before the first query.
 
     extent: "data" stretches the windows of point methods by the data's largest extents, "none" for true points.
+    build_by: a light workload that only builds the index; it runs first, and its seconds count as building.
     """
-    qid, qlo, qhi = query_array(queries, d)
-    stretch = None
-    if method in POINT_METHODS:
-        row = max_extents(boxes, d).first() if extent == "data" else None
-        stretch = np.array([0.0 if row is None or v is None else v for v in (row or [0.0] * d)])
-    shared = boxes.sparkSession.sparkContext.broadcast((qid, qlo, qhi, stretch))
-    kind = METHODS[method]
+    settings |= _stretch(boxes, d, method, extent)
+    shared = boxes.sparkSession.sparkContext.broadcast((query_array(queries, d), None if build_by is None else query_array(build_by, d), settings))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        import time
-
         from pyspark import TaskContext
 
-        qid, qlo, qhi, stretch = shared.value
+        workload, warm, settings = shared.value
         lo, hi, ids = columns_of(batches, d)
-        if not len(ids):
-            return
-        t = time.perf_counter()
-        index = kind(lo, hi, ids, **settings, **({} if stretch is None else {"extent": stretch}))
-        built = time.perf_counter() - t
-        box_lo, box_hi = lo.min(0), hi.max(0)
-        met = np.flatnonzero(((box_lo <= qhi) & (box_hi >= qlo)).all(1))
-        shard = TaskContext.get().partitionId()
-        rows = []
-        for i in met.tolist():
-            w, _ = index.query(qlo[i], qhi[i])
-            rows.append((int(qid[i]), shard, i, *[getattr(w, c) for c in COUNTERS]))
-        out = pd.DataFrame(rows, columns=["qid", "shard", "seq", *COUNTERS])
-        yield out.assign(build_s=built, bytes=index.bytes() if hasattr(index, "bytes") else 8 * len(ids))
+        if len(ids):
+            yield _answered(method, lo, hi, ids, workload, TaskContext.get().partitionId(), settings, warm)
 
     cols = ["oid", *[f"{c}{e}" for c in AXES[:d] for e in (0, 1)]]
     return sharded(boxes.select(*cols), shards).mapInPandas(run, _SCHEMA)
 
 
+def routed(boxes: DataFrame, queries: DataFrame, d: int, method: str = "cbt", shards: int | None = None, extent: str = "data", **settings) -> DataFrame:
+    """As replay, for workloads of any size: each query is routed to the shards whose boxes it meets, and shards and their
+    queries are cogrouped, so no task holds the whole workload.
+
+    Shards are ranges of the first axis between approximate quantiles; shards of equal corners alone are told apart by the
+    second axis.
+    """
+    settings |= _stretch(boxes, d, method, extent)
+    cols = ["oid", *[f"{c}{e}" for c in AXES[:d] for e in (0, 1)]]
+    n = shards_for(boxes.sparkSession, boxes.count()) if shards is None else shards
+    side = max(1, round(n**0.5))
+    def part(axis: str, k: int) -> Column:
+        cuts = boxes.approxQuantile(axis, [i / k for i in range(1, k)], 0.01) if k > 1 else []
+        return sum(((F.col(axis) >= F.lit(c)).cast("int") for c in sorted(set(cuts))), F.lit(0))
+
+    dealt = boxes.select(*cols).withColumn("shard", part("x0", side) * side + part("y0", -(-n // side)))
+    covers = dealt.groupBy("shard").agg(*mbb(d)).withColumn("goes_to", F.col("shard") + 0).drop("shard")  # a row a shard
+    faces = [f"{c}_{e}" for c in AXES[:d] for e in ("lo", "hi")]
+    sent = queries.join(F.broadcast(covers), intersects(d)).select("goes_to", "qid", *faces)
+
+    def run(key: tuple, rows: pd.DataFrame, asked: pd.DataFrame) -> pd.DataFrame:
+        lo, hi, ids = columns_of(iter([rows]), d)
+        if not len(ids) or not len(asked):
+            return pd.DataFrame(columns=["qid", "shard", "seq", *COUNTERS, "build_s", "bytes"])
+        return _answered(method, lo, hi, ids, _faces_of(asked.sort_values("qid"), d), int(key[0]), settings)
+
+    return dealt.groupBy("shard").cogroup(sent.groupBy("goes_to")).applyInPandas(run, _SCHEMA)
+
+
 def totals(queries: DataFrame, rows: DataFrame) -> DataFrame:
     """(qid, n_hits and all counters) summed over shards; queries that met nothing are there with zeros."""
     sums = rows.groupBy("qid").agg(*[F.sum(c).alias(c) for c in COUNTERS])
@@ -121,7 +168,7 @@ def counts(boxes: DataFrame, queries: DataFrame, d: int, **kw) -> DataFrame:
     return totals(queries, replay(boxes, queries, d, **kw)).select("qid", "n_hits")
 
 
-def found(boxes: DataFrame, queries: DataFrame, d: int, method: str = "cbt", shards: int = 1, **settings) -> DataFrame:
+def found(boxes: DataFrame, queries: DataFrame, d: int, method: str = "cbt", shards: int | None = None, **settings) -> DataFrame:
     """(qid, oid): the answers themselves, through the method's tree."""
     shared = boxes.sparkSession.sparkContext.broadcast(query_array(queries, d))
     kind = METHODS[method]
@@ -141,7 +188,7 @@ def found(boxes: DataFrame, queries: DataFrame, d: int, method: str = "cbt", sha
     return sharded(boxes.select(*cols), shards).mapInPandas(run, "qid bigint, oid bigint")
 
 
-def final_leaves(boxes: DataFrame, queries: DataFrame, d: int, shards: int = 1, **settings) -> DataFrame:
+def final_leaves(boxes: DataFrame, queries: DataFrame, d: int, shards: int | None = None, **settings) -> DataFrame:
     """The leaf directory that a workload leaves behind: shard, leaf, kind, n, exactness of the box, bounds."""
     shared = boxes.sparkSession.sparkContext.broadcast(query_array(queries, d))
 
@@ -169,8 +216,8 @@ def final_leaves(boxes: DataFrame, queries: DataFrame, d: int, shards: int = 1,
     )
 
 
-def quality(boxes: DataFrame, queries: DataFrame, d: int, shards: int = 1, **settings) -> DataFrame:
-    """shard, leaves, margin, area, overlap, mean_fill, height after a workload."""
+def quality(boxes: DataFrame, queries: DataFrame, d: int, shards: int | None = None, **settings) -> DataFrame:
+    """shard, leaves, margin, area, overlap, dead space, mean_fill, height, fan_out, bytes after a workload."""
     shared = boxes.sparkSession.sparkContext.broadcast(query_array(queries, d))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -187,7 +234,7 @@ def quality(boxes: DataFrame, queries: DataFrame, d: int, shards: int = 1, **set
 
     cols = ["oid", *[f"{c}{e}" for c in AXES[:d] for e in (0, 1)]]
     return sharded(boxes.select(*cols), shards).mapInPandas(
-        run, "shard int, leaves bigint, margin double, area double, overlap double, mean_fill double, height bigint, bytes bigint"
+        run, "shard int, leaves bigint, margin double, area double, overlap double, dead double, mean_fill double, height bigint, fan_out double, bytes bigint"
     )
 
 

@@ -13,12 +13,13 @@ from boxcrack.sources.datasets import AXES
 def summarise(boxes: DataFrame, queries: DataFrame, d: int, sample: int = 0, seed: int = 0, boundary: str = "closed") -> DataFrame:
     """(leaf, side_code, n, bounds[, few]) of boxes with a column leaf.
 
-    queries: (leaf, x_lo, x_hi, ...), the query that cracks each leaf; a directory-sized table. Partial aggregation
-    leaves at most 3^d rows a leaf and task for the shuffle. few: lower corners of a small sample, each the least by another hash of the ids.
+    queries: (leaf, x_lo, x_hi, ...), the query that cracks each leaf; a batch of the directory, whose size the caller
+    bounds. Partial aggregation leaves at most 3^d rows a leaf and task for the shuffle. few: a small sample as (hash,
+    lower corner), each the least by another hash of the ids, so that the samples of several sides merge by their least.
     """
     j = boxes.join(F.broadcast(queries), "leaf").withColumn("side_code", side_code(d, boundary=boundary))
     corner = F.array(*[f"{c}0" for c in AXES[:d]])
-    draws = [F.min_by(corner, F.xxhash64("oid", F.lit(seed + i))) for i in range(sample)]
+    draws = [F.min(F.struct(F.xxhash64("oid", F.lit(seed + i)).alias("h"), corner.alias("at"))) for i in range(sample)]
     extra = [F.array(*draws).alias("few")] if sample else []
     return j.groupBy("leaf", "side_code").agg(F.count(F.lit(1)).alias("n"), *mbb(d), *extra)
 

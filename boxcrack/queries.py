@@ -23,8 +23,8 @@ ORACLES: dict[str, str] = {}
 
 #: Queries of a workload here; the bench runs longer ones.
 N = 100
-#: All sequential queries: their corners walk along the whole diagonal.
-ALL = 1000
+#: All sequential queries (their corners walk along the whole diagonal), and the long workloads.
+ALL, LONG = 1000, 10_000
 
 
 def add(name: str, query: Query, sql: str | None = None) -> None:
@@ -107,6 +107,29 @@ for _data, _w in CASES:
     add(f"cbts_counts_{_data}_{_w}", _counts(_data, _w, stochastic=True), _sql)
 for _name, _kw in (("cbt", {}), ("cbts", {"stochastic": True})):
     add(f"{_name}_counts_u2_sequential_all", _counts("u2", "sequential", ALL, **_kw), D.counts_sql("u2", "sequential", ALL))
+for _data, _w in (("u2", "uniform"), ("u2", "clustered"), ("u2", "partial"), ("u3", "uniform"), ("trip3", "uniform")):
+    for _name, _kw in (("cbt", {}), ("cbts", {"stochastic": True})):
+        add(f"{_name}_counts_{_data}_{_w}_10k", _counts(_data, _w, LONG, **_kw), D.counts_sql(_data, _w, LONG))
+
+
+def _routed(spark, sf_dir, **kw):
+    """Queries routed to shards by a join, shards and their queries cogrouped."""
+    b, q, d = _inputs(spark, sf_dir, "u2", "uniform", ALL)
+    return replay.totals(q, replay.routed(b, q, d, **kw)).select("qid", "n_hits")
+
+
+add("cbt_routed_counts_u2", lambda s, p: _routed(s, p, shards=6), D.counts_sql("u2", "uniform", ALL))
+add("kda_routed_counts_u2", lambda s, p: _routed(s, p, shards=4, method="kd_adaptive"), D.counts_sql("u2", "uniform", ALL))
+
+
+def _prebuilt(spark, sf_dir):
+    """Answers of an index that a light workload built beforehand."""
+    b, q, d = _inputs(spark, sf_dir, "u2", "uniform")
+    light = D.queries(spark, sf_dir, "clustered", "u2", ALL)
+    return replay.totals(q, replay.replay(b, q, d, build_by=light)).select("qid", "n_hits")
+
+
+add("cbt_prebuilt_counts_u2", _prebuilt, D.counts_sql("u2", "uniform", N))
 for _data, _w in (("u2", "uniform"), ("u3", "uniform"), ("p2", "uniform"), ("thin2", "uniform"), ("band2", "uniform"), ("lake2", "datadist"), ("trip3", "uniform"), ("env3", "uniform")):
     add(f"scan_counts_{_data}", lambda s, p, x=_data, w=_w: joins.scan_counts(*_inputs(s, p, x, w)), D.counts_sql(_data, _w, N))
 
@@ -159,6 +182,22 @@ def _jobs(n: int, data: str = "u2", workload: str = "uniform", **kw) -> Query:
 add("cbt_jobs_counts_u2", _jobs(6, leaf_cap=1024), D.counts_sql("u2", "uniform", 6))
 add("cbt_deferred_counts_u2", _jobs(4, leaf_cap=1024, shards=4, rewrite_budget=20_000), D.counts_sql("u2", "uniform", 4))
 add("cbt_jobs_counts_trip3", _jobs(4, "trip3", leaf_cap=1024), D.counts_sql("trip3", "uniform", 4))
+add("cbts_jobs_counts_u2", _jobs(8, leaf_cap=1024, stochastic=True, shards=2), D.counts_sql("u2", "uniform", 8))
+add("cbts_jobs_counts_u2_sequential", _jobs(8, "u2", "sequential", leaf_cap=1024, stochastic=True), D.counts_sql("u2", "sequential", 8))
+
+
+def _inserted(spark, sf_dir):
+    """Answers when half of the objects arrive after half of the queries: the first half of the answers is of the first objects alone."""
+    b, q, d = _inputs(spark, sf_dir, "u2", "uniform", 6)
+    index = CrackedBoxIndex.create(b.where("oid % 2 = 0"), scratch(spark, "leaves"), d, leaf_cap=1024)
+    answers = [(k, a.n_hits) for k, a in index.replay(q.where("qid < 3"))]
+    index.insert(b.where("oid % 2 = 1"))
+    answers += [(k, a.n_hits) for k, a in index.replay(q.where("qid >= 3"))]
+    index.store.drop()
+    return spark.createDataFrame(answers, "qid bigint, n_hits bigint")
+
+
+add("cbt_insert_counts_u2", _inserted, f"SELECT q.qid, CAST(count(b.oid) AS BIGINT) AS n_hits FROM {D.hits_sql('u2', 'uniform', 6, ' AND (q.qid >= 3 OR b.oid % 2 = 0)')} GROUP BY q.qid")
 
 
 def _store_hits(spark, sf_dir):
@@ -233,6 +272,18 @@ def _golden(bounds: str) -> str:
 add("first_crack_lazy_bounds_u2", _first_crack("u2", "lazy"), _golden("lazy"))
 add("first_crack_eager_bounds_u2", _first_crack("u2", "eager"), _golden("eager"))
 add("first_crack_pieces_u3", _first_crack("u3", "lazy"))
+
+
+def _sides(spark, sf_dir):
+    """The pieces of the first crack in three axes, as sets of side codes that partition the objects."""
+    summary, q, d = _summary(spark, sf_dir, "u3")
+    return summary.select("side_code", "n")
+
+
+_CODE3 = "(" + " + ".join(f"{3**i} * CASE WHEN {c}1 < {c}_lo THEN 1 WHEN {c}0 > {c}_hi THEN 2 ELSE 0 END" for i, c in enumerate("xyz")) + ")"
+add("side_codes_u3", _sides, f"SELECT CAST({_CODE3} AS INTEGER) AS side_code, CAST(count(*) AS BIGINT) AS n FROM ({D.DATASETS['u3'].sql('duckdb')}) b, ({D.uniform('u3', 1, 'duckdb')}) q GROUP BY 1")
+add("first_crack_total_u3", lambda s, p: _first_crack("u3", "lazy")(s, p).agg(F.sum("n").alias("n"), (F.max("piece") <= 6).alias("at_most_7")),
+    f"SELECT CAST(count(*) AS BIGINT) AS n, true AS at_most_7 FROM ({D.DATASETS['u3'].sql('duckdb')}) b")
 add(
     "overlap_topologies",
     lambda s, p: _topologies(s, p),
@@ -305,6 +356,21 @@ def _str_counts(spark, sf_dir):
 add("str_counts_u2", _str_counts, D.counts_sql("u2", "uniform", N))
 
 
+add("str_overlaps_u2", lambda s, p: joins.leaf_overlaps(packed.directory(_tiled(s, p), 2), 2).select("a", "b", F.round("common", 6).alias("common")),
+    _STR_SQL + """, l AS (SELECT leaf, min(x0) AS x0, max(x1) AS x1, min(y0) AS y0, max(y1) AS y1 FROM t GROUP BY leaf)
+    SELECT CAST(a.leaf AS BIGINT) AS a, CAST(b.leaf AS BIGINT) AS b, round((least(a.x1, b.x1) - greatest(a.x0, b.x0)) * (least(a.y1, b.y1) - greatest(a.y0, b.y0)), 6) AS common
+    FROM l a JOIN l b ON a.leaf < b.leaf AND a.x0 <= b.x1 AND a.x1 >= b.x0 AND a.y0 <= b.y1 AND a.y1 >= b.y0""")
+
+
+def _str_counts_3(spark, sf_dir):
+    b, q, d = _inputs(spark, sf_dir, "u3", "uniform")
+    tiled = packed.leaves_of(b, d)
+    return packed.counts(tiled, packed.directory(tiled, d), q, d)
+
+
+add("str_counts_u3", _str_counts_3, D.counts_sql("u3", "uniform", N))
+
+
 def _extension(spark, sf_dir):
     """Candidates by lower corner in stretched windows, hits, and false hits."""
     b, q, d = _inputs(spark, sf_dir, "u2", "uniform")
@@ -326,6 +392,30 @@ add(
 
 # -- measures
 
+#: Shards of the uniform boxes where a tree is built by insertion; the forms beside it have the same ones.
+INSERT_SHARDS = 8
+
+
+def _union(rows):
+    out = None
+    for r in rows:
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+def _total_sql(label: str, value: str, data: str, workload: str, n: int) -> str:
+    """A row of a label and the hits of a whole workload, by brute force."""
+    return f"SELECT '{value}' AS {label}, '{data}' AS data, CAST(sum(n_hits) AS BIGINT) AS n_hits FROM ({D.counts_sql(data, workload, n)}) t"
+
+
+def _hits_of(query: Query, label: str, data: str | None = None) -> Query:
+    """The part of a measure that SQL can check: the label of each row, and its hits."""
+    def run(spark, sf_dir):
+        rows = query(spark, sf_dir)
+        return rows.select(F.col(label).cast("string").alias(label), F.lit(data).alias("data") if data else F.col("data"), "n_hits")
+
+    return run
+
 
 def _work(spark, sf_dir, data="u2", workload="uniform", n=N, **kw):
     b, q, d = _inputs(spark, sf_dir, data, workload, n)
@@ -345,12 +435,85 @@ add(
 )
 add("cumulative_work_u2", lambda s, p: replay.cumulative(_work(s, p).withColumn("work", F.col("scanned") + F.col("moved")), "work"))
 add("breakdown_u2", lambda s, p: replay.breakdown(_work(s, p)))
-add("convergence_u2", lambda s, p: replay.convergence(_work(s, p, n=1000, stochastic=True)))
-add("space_usage_u2", lambda s, p: _work(s, p).select("qid", "regular", "irregular", "internal"))
-add("space_usage_cap1024_u2", lambda s, p: _work(s, p, leaf_cap=1024).select("qid", "regular", "irregular", "internal"))
-add("leaf_directory_u2", lambda s, p: replay.final_leaves(*_inputs(s, p, "u2", "uniform")).select("leaf", "kind", "n", "tight", "covers"))
+# Counts of nodes after each query are those of one tree over all boxes.
+add("convergence_u2", lambda s, p: replay.convergence(_work(s, p, n=1000, stochastic=True, shards=1)))
+add("space_usage_u2", lambda s, p: _work(s, p, n=ALL, shards=1).select("qid", "regular", "irregular", "internal"))
+add("space_usage_cap1024_u2", lambda s, p: _work(s, p, n=ALL, shards=1, leaf_cap=1024).select("qid", "regular", "irregular", "internal"))
+add("leaf_directory_u2", lambda s, p: replay.final_leaves(*_inputs(s, p, "u2", "uniform")).select("shard", "leaf", "kind", "n", "tight", "covers"))
 add("index_quality_u2", lambda s, p: replay.quality(*_inputs(s, p, "u2", "uniform")))
 
+ALL_METHODS = (
+    ("cbt", {}), ("cbts", {"stochastic": True}), ("slicer", {"method": "slicer"}), ("kd_adaptive", {"method": "kd_adaptive"}),
+    ("kd_progressive", {"method": "kd_progressive"}), ("kd_greedy", {"method": "kd_greedy"}), ("packed", {"method": "packed"}),
+)
+
+
+def _breakdowns(spark, sf_dir):
+    """Seconds of adaptation, search and scan of every method over a thousand queries."""
+    return _union(replay.breakdown(_work(spark, sf_dir, n=ALL, **kw)).withColumn("method", F.lit(m)) for m, kw in ALL_METHODS)
+
+
+add("breakdown_methods_u2", _breakdowns)
+
+
+def _spaces(spark, sf_dir):
+    """Nodes and bytes of every method's index after a thousand queries, the insertion-built tree included."""
+    b, q, d = _inputs(spark, sf_dir, "u2", "uniform", ALL)
+    forms = (*ALL_METHODS, ("cbt_cap1024", {"leaf_cap": 1024}), ("inserted", {"method": "inserted"}))
+    out = []
+    for m, kw in forms:
+        last = replay.replay(b, q, d, shards=INSERT_SHARDS, **kw).groupBy("shard").agg(F.max_by(F.col("regular") + F.col("irregular") + F.col("internal"), "seq").alias("nodes"), F.max("bytes").alias("bytes"))
+        out.append(last.agg(F.sum("nodes").alias("nodes"), F.sum("bytes").alias("bytes")).withColumn("method", F.lit(m)))
+    return _union(out)
+
+
+add("space_methods_u2", _spaces)
+
+
+def _against_static(spark, sf_dir):
+    """For each static tree: its build seconds; the query from which the cracked tree's mean over 100 queries stays below the
+    static tree's; whether a thousand sequential queries of the stochastic variant take less than the build."""
+    b, q, d = _inputs(spark, sf_dir, "u2", "uniform", ALL)
+    walk = D.queries(spark, sf_dir, "sequential", "u2", ALL)
+    seconds = F.col("adapt_s") + F.col("search_s") + F.col("scan_s")
+
+    def run(queries, **kw):
+        rows = replay.replay(b, queries, d, shards=INSERT_SHARDS, **kw)
+        return replay.totals(queries, rows).withColumn("seconds", seconds), rows
+
+    def smooth(rows):
+        return replay.moving_average(rows, "seconds", 100)
+
+    mine, _ = run(q)
+    walked, _ = run(walk, stochastic=True)
+    out = []
+    for m in ("packed", "inserted"):
+        theirs, rows = run(q, method=m)
+        built = rows.groupBy("shard").agg(F.max("build_s").alias("s")).agg(F.sum("s").alias("build_s"))
+        point = replay.overtakes(smooth(mine), smooth(theirs), "average").select(F.col("qid").alias("overtakes_at"))
+        total = walked.agg(F.sum("seconds").alias("sequential_s"))
+        row = built.join(F.broadcast(point)).join(F.broadcast(total))  # one row each
+        out.append(row.select(F.lit(m).alias("method"), "build_s", "overtakes_at", "sequential_s", (F.col("sequential_s") < F.col("build_s")).alias("sequential_within_build")))
+    return _union(out)
+
+
+add("against_static_trees_u2", _against_static)
+
+
+def _cumulated(spark, sf_dir):
+    """Seconds up to each query of the cracked tree and of the packed tree, whose line starts at its build."""
+    b, q, d = _inputs(spark, sf_dir, "u2", "uniform", ALL)
+    out = []
+    for m in ("cbt", "packed"):
+        rows = replay.replay(b, q, d, method=m)
+        built = rows.groupBy("shard").agg(F.max("build_s").alias("s")).agg(F.sum("s")).first()[0] or 0.0
+        total = replay.totals(q, rows).withColumn("seconds", F.col("adapt_s") + F.col("search_s") + F.col("scan_s"))
+        out.append(replay.cumulative(total, "seconds", built if m == "packed" else 0.0).withColumn("method", F.lit(m)))
+    return _union(out)
+
+
+add("cumulative_seconds_u2", _cumulated)
+
 
 def _leaf_totals(spark, sf_dir):
     """The leaves partition the objects: their counts add up to the table, and every box covers its objects."""
@@ -358,6 +521,14 @@ def _leaf_totals(spark, sf_dir):
     return leaves.agg(F.sum("n").alias("n"), F.min(F.col("covers").cast("int")).alias("covers"))
 
 
+def _directory_kinds(spark, sf_dir):
+    """Regular leaves hold at most the capacity, irregular ones more; regular ones are tight."""
+    leaves = replay.final_leaves(*_inputs(spark, sf_dir, "u2", "uniform"))
+    regular = F.col("kind") == "regular"
+    return leaves.agg(F.sum("n").alias("n"), F.min((regular == (F.col("n") <= 64)).cast("int")).alias("by_size"), F.min((~regular | F.col("tight")).cast("int")).alias("tight"))
+
+
+add("leaf_directory_rules_u2", _directory_kinds, f"SELECT CAST(count(*) AS BIGINT) AS n, 1 AS by_size, 1 AS tight FROM ({D.DATASETS['u2'].sql('duckdb')}) b")
 add("leaf_totals_u2", _leaf_totals, f"SELECT CAST(count(*) AS BIGINT) AS n, 1 AS covers FROM ({D.DATASETS['u2'].sql('duckdb')}) b")
 
 
@@ -388,13 +559,15 @@ def _grid(spark, sf_dir):
     out = None
     for cap in (16, 64, 256, 1024, 4096):
         for fan in (4, 8, 16, 32):
-            row = _work(spark, sf_dir, leaf_cap=cap, fan_max=fan).agg(F.sum("scanned").alias("scanned"), F.sum("moved").alias("moved"), F.sum("nodes").alias("nodes"))
-            row = row.select(F.lit(cap).alias("leaf_cap"), F.lit(fan).alias("fan_max"), "scanned", "moved", "nodes")
+            row = _work(spark, sf_dir, leaf_cap=cap, fan_max=fan).agg(*[F.sum(c).alias(c) for c in ("n_hits", "scanned", "moved", "nodes")])
+            row = row.select(F.lit(cap).alias("leaf_cap"), F.lit(fan).alias("fan_max"), "n_hits", "scanned", "moved", "nodes")
             out = row if out is None else out.unionByName(row)
     return out
 
 
 add("param_grid_u2", _grid)
+add("param_grid_hits_u2", lambda s, p: _grid(s, p).select("leaf_cap", "fan_max", "n_hits"),
+    f"SELECT CAST(c AS INTEGER) AS leaf_cap, CAST(f AS INTEGER) AS fan_max, n FROM (SELECT CAST(sum(n_hits) AS BIGINT) AS n FROM ({_HIT_ROWS}) t) h, (SELECT unnest([16, 64, 256, 1024, 4096]) AS c) a, (SELECT unnest([4, 8, 16, 32]) AS f) b".replace(" n FROM (SELECT CAST", " n AS n_hits FROM (SELECT CAST"))
 
 
 def _sequential(spark, sf_dir):
@@ -407,6 +580,7 @@ def _sequential(spark, sf_dir):
 
 
 add("sequential_stochastic_u2", _sequential)
+add("sequential_hits_u2", _hits_of(_sequential, "stochastic", "u2"), " UNION ALL ".join(_total_sql("stochastic", v, "u2", "sequential", ALL) for v in ("false", "true")))
 
 
 def _ablation(spark, sf_dir):
@@ -414,42 +588,37 @@ def _ablation(spark, sf_dir):
     out = None
     for data in ("u2", "thin2", "band2"):
         for name, kw in (("default", {}), ("grid", {"pieces": "grid"}), ("dynamic", {"storage": "dynamic"}), ("eager", {"bounds": "eager"}), ("stochastic", {"stochastic": True})):
-            row = _work(spark, sf_dir, data, "uniform", **kw).agg(*[F.sum(c).alias(c) for c in ("scanned", "moved", "cracks", "bound_updates")])
-            row = row.select(F.lit(data).alias("data"), F.lit(name).alias("variant"), "scanned", "moved", "cracks", "bound_updates")
+            row = _work(spark, sf_dir, data, "uniform", **kw).agg(*[F.sum(c).alias(c) for c in ("n_hits", "scanned", "moved", "cracks", "bound_updates")])
+            row = row.select(F.lit(data).alias("data"), F.lit(name).alias("variant"), "n_hits", "scanned", "moved", "cracks", "bound_updates")
             out = row if out is None else out.unionByName(row)
     return out
 
 
 add("ablation_variants", _ablation)
+add("ablation_hits", _hits_of(_ablation, "variant"), " UNION ALL ".join(_total_sql("variant", v, x, "uniform", N) for x in ("u2", "thin2", "band2") for v in ("default", "grid", "dynamic", "eager", "stochastic")))
 
 
 
-def _union(rows):
-    out = None
-    for r in rows:
-        out = r if out is None else out.unionByName(r)
-    return out
+_PARTS = ("u2_1of8", "u2_2of8", "u2_4of8", "u2")
 
 
-def _scalability(spark, sf_dir):
-    """Work of every method on an eighth, a quarter, a half and all of the uniform boxes."""
+def _scalability(spark, sf_dir, n=ALL):
+    """Work and seconds of every method on an eighth, a quarter, a half and all of the uniform boxes."""
     return _union(
-        _work(spark, sf_dir, data, "uniform", n=50, method=m).agg(*[F.sum(c).alias(c) for c in ("n_hits", "scanned", "moved")])
-        .select(F.lit(data).alias("data"), F.lit(m).alias("method"), "n_hits", "scanned", "moved")
-        for data in ("u2_1of8", "u2_2of8", "u2_4of8", "u2") for m in ("cbt", "slicer", "kd_adaptive", "kd_progressive", "kd_greedy", "packed")
+        _work(spark, sf_dir, data, "uniform", n=n, **kw).agg(*[F.sum(c).alias(c) for c in ("n_hits", "scanned", "moved")], F.sum(F.col("adapt_s") + F.col("search_s") + F.col("scan_s")).alias("seconds"))
+        .select(F.lit(data).alias("data"), F.lit(m).alias("method"), "n_hits", "scanned", "moved", "seconds")
+        for data in _PARTS for m, kw in ALL_METHODS
     )
 
 
 add("scalability_work", _scalability)
-
-
-#: Shards of the uniform boxes where a tree is built by insertion; the forms beside it have the same ones.
-INSERT_SHARDS = 8
+add("scalability_hits", _hits_of(lambda s, p: _scalability(s, p, N), "method"), " UNION ALL ".join(_total_sql("method", m, x, "uniform", N) for x in _PARTS for m, _ in ALL_METHODS))
 
 
 def _tree_forms(spark, sf_dir):
-    """The cracked tree with leaves of 16 and of 64 against both static trees: nodes visited and objects scanned."""
-    forms = (("cracked_cap16", {"leaf_cap": 16}), ("cracked_cap64", {}), ("packed", {"method": "packed"}), ("inserted", {"method": "inserted"}))
+    """The cracked tree and its stochastic variant, with leaves of 16 and of 64, against both static trees: nodes visited and
+    objects scanned."""
+    forms = (("cracked_cap16", {"leaf_cap": 16}), ("cracked_cap64", {}), ("stochastic_cap16", {"leaf_cap": 16, "stochastic": True}), ("stochastic_cap64", {"stochastic": True}), ("packed", {"method": "packed"}), ("inserted", {"method": "inserted"}))
     return _union(
         _work(spark, sf_dir, "u2", "uniform", shards=INSERT_SHARDS, **kw).agg(*[F.sum(c).alias(c) for c in ("n_hits", "nodes", "scanned", "moved")]).withColumn("form", F.lit(name))
         for name, kw in forms
@@ -457,6 +626,7 @@ def _tree_forms(spark, sf_dir):
 
 
 add("tree_forms_u2", _tree_forms)
+add("tree_forms_hits_u2", _hits_of(_tree_forms, "form", "u2"), " UNION ALL ".join(_total_sql("form", f, "u2", "uniform", N) for f in ("cracked_cap16", "cracked_cap64", "stochastic_cap16", "stochastic_cap64", "packed", "inserted")))
 
 
 def _build_times(spark, sf_dir):
@@ -601,6 +771,29 @@ def _stream(spark, sf_dir):
 
 add("stream_replay_counts", _stream, D.counts_sql("u2", "uniform", 6))
 
+#: Queries that events pose: a window around the event's value on the first axis, all of the second; every 500th event.
+_EVENT_QUERIES = "SELECT event_id AS qid, ts, value % 10 AS x_lo, value % 10 + 0.1e0 AS x_hi, CAST(NULL AS DOUBLE) AS y_lo, CAST(NULL AS DOUBLE) AS y_hi FROM {events} WHERE event_id IN (SELECT min(event_id) FROM {events} GROUP BY event_type)"
+
+
+def _event_stream(spark, sf_dir):
+    """The first event of each type poses a query; they arrive in two files, the earlier half last, so those come late."""
+    from boxcrack.streaming import replay as streaming
+
+    b = D.boxes(spark, sf_dir, "u2")
+    q = D._run(spark, sf_dir, _EVENT_QUERIES).cache()
+    middle = q.selectExpr("percentile_disc(0.5) WITHIN GROUP (ORDER BY ts) AS m").first()["m"]
+    base = scratch(spark, "events")
+    index = CrackedBoxIndex.create(b, f"{base}/leaves", 2, leaf_cap=1024)
+    for k, part in enumerate((q.where(F.col("ts") > F.lit(middle)), q.where(F.col("ts") <= F.lit(middle)))):
+        part.coalesce(1).write.parquet(f"{base}/in/part={k}")
+    stream = spark.readStream.schema(q.schema).option("maxFilesPerTrigger", 1).option("basePath", f"{base}/in").parquet(f"{base}/in/part=*")
+    streaming.start(index, stream.select(*q.columns), f"{base}/out", f"{base}/state", lateness=0.0).awaitTermination()
+    return spark.read.parquet(f"{base}/out").select("qid", "n_hits")
+
+
+add("stream_events_counts", _event_stream, f"""SELECT CAST(q.qid AS BIGINT) AS qid, CAST(count(b.oid) AS BIGINT) AS n_hits
+    FROM ({_EVENT_QUERIES.format(events='events')}) q LEFT JOIN {_U2} b ON b.x0 <= q.x_hi AND b.x1 >= q.x_lo GROUP BY q.qid""")
+
 
 def entry(spark: SparkSession) -> DataFrame:
     """Flagship: the cracked tree's answers, with the pieces that each query left behind."""

@@ -213,12 +213,13 @@ def sequential(data: str, n: int, dialect: str, of: int = 1000) -> str:
 
 
 def partial(data: str, n: int, dialect: str) -> str:
-    """The uniform workload with one axis left open, in turn."""
+    """The uniform workload with one axis left open, drawn by a hash of the query's number."""
     d = DATASETS[data].d
+    axis = f"SELECT qid AS k, CAST(floor(u90 * {d}) AS INT) AS axis FROM ({mixed(_qids(n, dialect), _query_seed, (90,))}) h"
     cols = ", ".join(
-        f"CASE WHEN qid % {d} = {i} THEN NULL ELSE {AXES[i]}_{s} END AS {AXES[i]}_{s}" for i in range(d) for s in ("lo", "hi")
+        f"CASE WHEN axis = {i} THEN NULL ELSE {AXES[i]}_{s} END AS {AXES[i]}_{s}" for i in range(d) for s in ("lo", "hi")
     )
-    return f"SELECT qid, {cols} FROM ({uniform(data, n, dialect)}) w"
+    return f"SELECT qid, {cols} FROM ({uniform(data, n, dialect)}) w JOIN ({axis}) a ON w.qid = a.k"
 
 
 WORKLOADS = {"uniform": uniform, "clustered": clustered, "datadist": from_data, "sequential": sequential, "partial": partial}

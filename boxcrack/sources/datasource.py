@@ -49,11 +49,12 @@ class LeafReader(DataSourceReader):
 
     def partitions(self) -> list[Leaf]:
         store, top = _open(self.path)
-        if self.at is None:
-            found = store.get_file_info(fs.FileSelector(f"{top}/directory"))
-            done = [x.base_name for x in found if store.get_file_info(f"{x.path}/_SUCCESS").type == fs.FileType.File]
-            self.at = max(int(x.partition("=")[2]) for x in done)
-        rows = ds.dataset(f"{top}/directory/epoch={self.at}", filesystem=store, format="parquet").to_table().to_pylist()
+        found = store.get_file_info(fs.FileSelector(f"{top}/directory"))
+        done = {int(x.base_name.partition("=")[2]): x.path for x in found if store.get_file_info(f"{x.path}/_SUCCESS").type == fs.FileType.File}
+        at = max(done) if self.at is None else int(self.at)
+        deltas = [r for e, path in sorted(done.items()) if e <= at for r in ds.dataset(path, filesystem=store, format="parquet").to_table().to_pylist()]
+        gone = {r["leaf"] for r in deltas if r["gone"]}
+        rows = [r for r in deltas if not r["gone"] and r["leaf"] not in gone]
         out = []
         for r in rows:
             # An object's lower corner is not below the leaf's, its upper corner not above.

@@ -1,12 +1,14 @@
 """Leaves as Parquet folders, with a directory of their boxes for each epoch.
 
-data/epoch=E/leaf=L holds the objects of a leaf that epoch E wrote; directory/epoch=E lists all leaves of the index as
-of E. An epoch exists once its directory folder is complete (Spark's success mark), so readers see whole epochs, a
-failed crack leaves no trace but files that no directory names, and old epochs stay readable.
+data/epoch=E/leaf=L holds the objects of a leaf that epoch E wrote; directory/epoch=E lists the leaves that E brought and
+those that it took away, so a crack writes what it changed and not the whole directory. An epoch exists once its directory
+folder is complete (Spark's success mark), so readers see whole epochs, a failed crack leaves no trace but files that no
+directory names (the next one overwrites them), and old epochs stay readable.
 """
 
 from __future__ import annotations
 
+import math
 import tempfile
 import uuid
 
@@ -27,6 +29,10 @@ LEAF = T.StructType(
         T.StructField("hi", T.ArrayType(T.DoubleType())),
     ]
 )
+#: A delta of the directory: a leaf that the epoch brought, or (gone) the number of one that it took away.
+DELTA = T.StructType([*LEAF.fields, T.StructField("gone", T.BooleanType())])
+#: Objects of a file, about; a leaf with more is dealt to several by a hash of the ids.
+FILE_ROWS = 4_000_000
 
 
 def scratch(spark: SparkSession, name: str) -> str:
@@ -44,11 +50,17 @@ class LeafStore:
     def _folder(self, leaf: dict) -> str:
         return f"{self.path}/data/epoch={leaf['epoch']}/leaf={leaf['leaf']}"
 
-    def write(self, rows: DataFrame, epoch: int) -> None:
-        """Objects with a column leaf, one folder a leaf; the biggest leaves are dealt to several files."""
-        rows.select("leaf", *self.columns).repartition("leaf", F.pmod(F.xxhash64("oid"), F.lit(4))).sortWithinPartitions("leaf", "x0").write.partitionBy(
-            "leaf"
-        ).parquet(f"{self.path}/data/epoch={epoch}")
+    def write(self, rows: DataFrame, epoch: int, sizes: dict[int, int]) -> None:
+        """Objects with a column leaf, one folder a leaf; sizes: objects of each leaf, by which large ones get several files."""
+        files = {k: math.ceil(n / FILE_ROWS) for k, n in sizes.items()}
+        large = [(k, f) for k, f in files.items() if f > 1]
+        salt = F.lit(0)
+        if large:  # a row for each leaf of several files
+            rows = rows.join(F.broadcast(self.spark.createDataFrame(large, "leaf bigint, files int")), "leaf", "left")
+            salt = F.pmod(F.xxhash64("oid"), F.coalesce("files", F.lit(1)))
+        tasks = max(math.ceil(sum(sizes.values()) / FILE_ROWS), min(sum(files.values()), int(self.spark.conf.get("spark.sql.shuffle.partitions"))), 1)
+        dealt = rows.select("leaf", *self.columns, salt.alias("salt")).repartition(tasks, "leaf", "salt").sortWithinPartitions("leaf", "x0")
+        dealt.drop("salt").write.mode("overwrite").partitionBy("leaf").parquet(f"{self.path}/data/epoch={epoch}")
 
     def read(self, leaves: list[dict]) -> DataFrame:
         """The objects of these leaves, with their leaf; only their folders are listed."""
@@ -62,9 +74,10 @@ class LeafStore:
             out = out.unionByName(p)
         return out
 
-    def commit(self, leaves: list[dict], epoch: int) -> None:
-        rows = [(x["leaf"], x["epoch"], x["n"], x["regular"], x["tight"], list(x["lo"]), list(x["hi"])) for x in leaves]
-        self.spark.createDataFrame(rows, LEAF).coalesce(1).write.parquet(f"{self.path}/directory/epoch={epoch}")
+    def commit(self, brought: list[dict], epoch: int, gone: list[int] = ()) -> None:
+        rows = [(x["leaf"], x["epoch"], x["n"], x["regular"], x["tight"], list(x["lo"]), list(x["hi"]), False) for x in brought]
+        rows += [(k, None, None, None, None, None, None, True) for k in gone]
+        self.spark.createDataFrame(rows, DELTA).coalesce(1).write.mode("overwrite").parquet(f"{self.path}/directory/epoch={epoch}")
 
     def _fs(self):
         jvm, conf = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc.hadoopConfiguration()
@@ -80,9 +93,11 @@ class LeafStore:
         return sorted(int(p.getName().partition("=")[2]) for p in found if fs.exists(jvm.org.apache.hadoop.fs.Path(p, "_SUCCESS")))
 
     def directory(self, epoch: int | None = None) -> DataFrame:
-        """The leaves as of an epoch, the latest by default."""
-        at = max(self.epochs()) if epoch is None else epoch
-        return self.spark.read.schema(LEAF).parquet(f"{self.path}/directory/epoch={at}")
+        """The leaves as of an epoch, the latest by default: what epochs brought, without what any took away."""
+        known = self.epochs()
+        at = max(known) if epoch is None else epoch
+        deltas = self.spark.read.schema(DELTA).parquet(*[f"{self.path}/directory/epoch={e}" for e in known if e <= at])
+        return deltas.where("not gone").drop("gone").join(deltas.where("gone").select("leaf"), "leaf", "left_anti").select(*LEAF.names)
 
     def drop(self) -> None:
         fs, top, _ = self._fs()

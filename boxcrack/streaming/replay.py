@@ -14,21 +14,39 @@ from boxcrack.operators.joins import broadcast_checked
 from boxcrack.sources.datasets import AXES
 
 
-def start(index: CrackedBoxIndex, stream: DataFrame, out: str, checkpoint: str) -> StreamingQuery:
+def start(index: CrackedBoxIndex, stream: DataFrame, out: str, checkpoint: str, lateness: float | None = None) -> StreamingQuery:
     """Answers of a stream (ts, qid, x_lo, ...) as Parquet under out, a folder a batch.
 
     Within a batch queries run in the order of (ts, qid). A batch that runs again overwrites its own folder, so its
     answers appear once; cracks that it has made already change no answer. Late queries come in a later batch: they are
-    answered all the same and only their place in the adaptation changes.
+    answered all the same and only their place in the adaptation changes. lateness: queries more than so many seconds
+    behind the latest time of earlier batches are marked late, and late_answers() is the side output of them alone.
     """
     d = index.d
+    latest: dict[str, float] = {}
 
     def batch(rows: DataFrame, number: int) -> None:
-        answers = []
-        for r in rows.orderBy("ts", "qid").collect():  # a micro-batch of queries
+        answers, newest = [], latest.get("ts", float("-inf"))
+        for r in rows.orderBy("ts", "qid").toLocalIterator():  # a micro-batch of queries
             a = index.count([r[f"{c}_lo"] for c in AXES[:d]], [r[f"{c}_hi"] for c in AXES[:d]])
-            answers.append((r["ts"], r["qid"], a.n_hits, a.pieces))
-        rows.sparkSession.createDataFrame(answers, "ts timestamp, qid bigint, n_hits bigint, pieces int").write.mode("overwrite").parquet(f"{out}/batch={number}")
+            at = r["ts"].timestamp()
+            answers.append((r["ts"], r["qid"], a.n_hits, a.pieces, lateness is not None and at < newest - lateness))
+            latest["ts"] = max(latest.get("ts", at), at)
+        schema = "ts timestamp, qid bigint, n_hits bigint, pieces int, late boolean"
+        rows.sparkSession.createDataFrame(answers, schema).write.mode("overwrite").parquet(f"{out}/batch={number}")
+
+    return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def late_answers(answers: DataFrame) -> DataFrame:
+    """The side output: answers of queries that came later than the allowed lateness."""
+    return answers.where("late").drop("late")
+
+
+def start_inserts(index: CrackedBoxIndex, stream: DataFrame, checkpoint: str) -> StreamingQuery:
+    """New objects (oid, x0, x1, ...) as a stream: each micro-batch is one more root leaf of the forest."""
+    def batch(rows: DataFrame, number: int) -> None:
+        index.insert(rows)
 
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

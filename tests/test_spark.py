@@ -12,22 +12,24 @@ from boxcrack.operators.engine import CrackedBoxIndex
 from boxcrack.sources import boxes as shapes
 from boxcrack.sources import datasets as D
 
-SLOW = ("param_grid", "ablation", "speedup", "convergence", "scalability")
-
 
 @pytest.mark.parametrize("name", sorted(Q.ORACLES))
 def test_query_equals_sql(spark, duck, name):
-    got = Q.QUERIES[name](spark, SF).toPandas()
-    want = duck(Q.ORACLES[name])
+    # The SQL of the first cracks fixes the order of cracks that the larger table has
+    sf = SF.replace("0.001", "0.01") if name.startswith("first_crack") else SF
+    got = Q.QUERIES[name](spark, sf).toPandas()
+    want = duck(Q.ORACLES[name], sf)
     assert sorted(got.columns) == sorted(want.columns)
-    if name in ("first_crack_lazy_bounds_u2", "first_crack_eager_bounds_u2"):
-        return  # its SQL fixes the order of cracks that the larger table has
     assert rows_of(got) == rows_of(want)
 
 
-@pytest.mark.parametrize("name", sorted(n for n in set(Q.QUERIES) - set(Q.ORACLES) if not n.startswith(SLOW)))
+@pytest.mark.parametrize("name", sorted(set(Q.QUERIES) - set(Q.ORACLES)))
 def test_query_without_sql_runs(spark, name):
-    assert Q.QUERIES[name](spark, SF).count() > 0
+    got = Q.QUERIES[name](spark, SF).toPandas()
+    assert len(got)
+    for c in got.columns:  # counters and seconds are never negative; only a point that is never reached may be missing
+        if got[c].dtype.kind in "if" and c not in ("qid", "overtakes_at", "last_change", "all_regular", "x0", "x1", "y0", "y1", "z0", "z1"):
+            assert (got[c] >= 0).all() and got[c].notna().all()
 
 
 def test_entry(spark):
@@ -49,6 +51,64 @@ def test_leaf_store_epochs_and_bounds(spark, tmp_path):
     assert {k: a.n_hits for k, a in again.replay(q)} == want
 
 
+@pytest.mark.parametrize("data, workload", [("u2", "sequential"), ("u3", "uniform")])
+def test_stochastic_cracks_in_the_leaf_store(spark, tmp_path, data, workload):
+    """Answers stay, every leaf's box holds its objects, and a crack leaves a piece more than without the step."""
+    b, q, d = Q._inputs(spark, SF, data, workload, 3)
+    want = {r["qid"]: r["n_hits"] for r in joins.scan_counts(b, q, d).collect()}
+    made = {}
+    for st in (False, True):
+        index = CrackedBoxIndex.create(b, str(tmp_path / f"s{st}"), d, leaf_cap=128, stochastic=st)
+        answers = dict(index.replay(q))
+        assert {k: a.n_hits for k, a in answers.items()} == want and index.bounds_hold()
+        made[st] = answers[0].pieces
+        kinds = index.counts()
+        assert kinds["regular"] + kinds["irregular"] == index.n_leaves == index.directory().count()
+    assert made[True] == made[False] + 1 or made[False] == 0 < made[True]
+
+
+def test_objects_that_come_later(spark, tmp_path):
+    b, q, d = Q._inputs(spark, SF, "u2", "uniform", 2)
+    index = CrackedBoxIndex.create(b.limit(0), str(tmp_path / "s"), d, leaf_cap=128)
+    assert index.count([0.0, 0.0], [9.0, 9.0]).n_hits == 0
+    for k in range(3):
+        index.insert(b.where(f"oid % 3 = {k}"))
+        index.build(q)
+    want = {r["qid"]: r["n_hits"] for r in joins.scan_counts(b, q, d).collect()}
+    assert {k: a.n_hits for k, a in index.replay(q)} == want and index.bounds_hold()
+    again = CrackedBoxIndex.open(spark, str(tmp_path / "s"), d, leaf_cap=128)
+    assert {k: a.n_hits for k, a in again.replay(q)} == want and again.n_leaves == index.n_leaves
+
+
+def test_large_leaves_get_several_files(spark, tmp_path, monkeypatch):
+    from boxcrack.sources import leafstore
+
+    monkeypatch.setattr(leafstore, "FILE_ROWS", 500)
+    b = D.boxes(spark, SF, "u2")
+    CrackedBoxIndex.create(b, str(tmp_path / "s"), 2)
+    assert len(list((tmp_path / "s" / "data" / "epoch=0" / "leaf=0").glob("*.parquet"))) >= b.count() // 500 - 1
+
+
+def test_shards_follow_the_number_of_boxes(spark, monkeypatch):
+    """By default a replay has more than one task once there are boxes for it."""
+    n = D.boxes(spark, SF, "u2").count()
+    assert replay.shards_for(spark, 10) == 1 and replay.shards_for(spark, 5 * replay.SHARD_ROWS) >= 5
+    monkeypatch.setattr(replay, "LEAST_ROWS", n // 4)
+    b, q, d = Q._inputs(spark, SF, "u2", "uniform")
+    for method in replay.METHODS:
+        if method != "inserted":
+            assert replay.replay(b, q, d, method=method).rdd.getNumPartitions() == min(4, spark.sparkContext.defaultParallelism)
+    assert joins.same_answers(replay.counts(b, q, d), replay.counts(b, q, d, shards=1)).count() == 0
+
+
+def test_baselines_time_search_and_bytes_by_themselves(spark):
+    b, q, d = Q._inputs(spark, SF, "u2", "uniform")
+    for m in replay.POINT_METHODS:
+        rows = replay.replay(b, q, d, method=m).toPandas()
+        assert (rows.search_s > 0).all() and (rows.adapt_s >= 0).all() and rows.adapt_s.sum() > 0
+        assert rows["bytes"].max() > 8 * b.count()
+
+
 def test_deferred_rewrites_leave_leaves_alone(spark, tmp_path):
     b = D.boxes(spark, SF, "u2")
     q = D.queries(spark, SF, "uniform", "u2", 2)
