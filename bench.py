@@ -37,39 +37,35 @@ def main() -> None:
         if row is not None:
             work[name] = row
 
-    def total(data, workload, n=QUERIES, **kw):
+    each: dict[str, list] = {}
+
+    def total(name, data, workload, n=QUERIES, **kw):
         b, q, d = inputs(data, workload, n)
         b.count(), q.count()
         cols = ["n_hits", "scanned", "moved", "nodes", "adapt_s", "search_s", "scan_s"]
 
         def run():
-            r = replay.replay(b, q, d, **kw)
-            s = r.agg(*[F.sum(c).alias(c) for c in cols], F.max("build_s").alias("build_s")).first()
-            return {k: round(v, 3) if isinstance(v, float) else v for k, v in s.asDict().items()}
+            r = replay.replay(b, q, d, **kw).groupBy("qid").agg(*[F.sum(c).alias(c) for c in cols], F.max("build_s").alias("build_s")).orderBy("qid").toPandas()
+            each[name] = (r.adapt_s + r.search_s + r.scan_s).tolist()
+            return {**{c: r[c].sum().item() for c in cols}, "build_s": r.build_s.max().item() if len(r) else 0.0}
 
         return run
 
     spark.range(10).count()
-    timed("warm_up", total("u2", "uniform", 10))
-    del times["warm_up"]
-    for name, case in {
-        "cbt_u2_uniform": ("u2", "uniform", {}),
-        "cbts_u2_uniform": ("u2", "uniform", {"stochastic": True}),
-        "cbt_sharded8_u2_uniform": ("u2", "uniform", {"shards": 8}),
-        "cbt_u3_uniform": ("u3", "uniform", {}),
-        "cbt_thin2_uniform": ("thin2", "uniform", {}),
-        "cbt_band2_clustered": ("band2", "clustered", {}),
-        "cbt_trip3_uniform": ("trip3", "uniform", {}),
-        "cbts_u2_sequential": ("u2", "sequential", {"stochastic": True}),
-        "slicer_u2_uniform": ("u2", "uniform", {"method": "slicer"}),
-        "kda_u2_uniform": ("u2", "uniform", {"method": "kd_adaptive"}),
-        "kdp_u2_uniform": ("u2", "uniform", {"method": "kd_progressive"}),
-        "kdg_u2_uniform": ("u2", "uniform", {"method": "kd_greedy"}),
-        "str_u2_uniform": ("u2", "uniform", {"method": "packed"}),
-    }.items():
-        timed(name, total(case[0], case[1], **case[2]))
+    timed("warm_up", total("warm_up", "u2", "uniform", 10))
+    del times["warm_up"], work["warm_up"]
+    # One tree over all boxes, as the methods are described; the sharded ones are dealt by the number of boxes.
+    pairs = (("u2", "uniform"), ("u3", "uniform"), ("thin2", "uniform"), ("band2", "clustered"), ("trip3", "uniform"))
+    methods = {"cbt": {}, "cbts": {"stochastic": True}, "slicer": {"method": "slicer"}, "kda": {"method": "kd_adaptive"}, "str": {"method": "packed"}}
+    cases = {f"{m}_{data}_{w}": (data, w, {**kw, "shards": 1}) for data, w in pairs for m, kw in methods.items() if data != "u3" or m != "cbts"}
+    cases |= {"kdp_u2_uniform": ("u2", "uniform", {"method": "kd_progressive", "shards": 1}), "kdg_u2_uniform": ("u2", "uniform", {"method": "kd_greedy", "shards": 1})}
+    cases |= {"cbt_u2_sequential": ("u2", "sequential", {"shards": 1}), "cbts_u2_sequential": ("u2", "sequential", {"stochastic": True, "shards": 1})}
+    cases |= {"cbt_sharded_u2_uniform": ("u2", "uniform", {}), "slicer_sharded_u2_uniform": ("u2", "uniform", {"method": "slicer"})}
+    for name, (data, workload, kw) in cases.items():
+        timed(name, total(name, data, workload, **kw))
     b, q, d = inputs("u2", "uniform", 100)
     timed("scan_join_u2_100", lambda: joins.scan_counts(b, q, d).agg(F.sum("n_hits")).first() and None)
+    timed("grid_join_u2_100", lambda: joins.grid_join(b, q, d).count() and None)
 
     def packed_run():
         tiled = packed.leaves_of(b, d).cache()
@@ -77,12 +73,23 @@ def main() -> None:
         tiled.unpersist()
 
     timed("str_spark_u2_100", packed_run)
+
+    def overtakes(mine: list, theirs: list, width: int = 100) -> int | None:
+        """From which query on the mean over `width` queries stays below the other's."""
+        ahead = [sum(mine[k : k + width]) < sum(theirs[k : k + width]) for k in range(max(1, len(mine) - width + 1))]
+        behind = [k for k, x in enumerate(ahead) if not x]
+        return 0 if not behind else behind[-1] + 1 if behind[-1] + 1 < len(ahead) else None
+
     seconds = lambda w: w["build_s"] + w["adapt_s"] + w["search_s"] + w["scan_s"]
-    base = seconds(work["cbt_u2_uniform"])
+    lead = {
+        f"{data}_{w}": {m: round(seconds(work[f"{m}_{data}_{w}"]) / seconds(work[f"cbt_{data}_{w}"]), 2) for m in (*methods, "kdp", "kdg") if m != "cbt" and f"{m}_{data}_{w}" in work}
+        for data, w in pairs
+    }
     print(json.dumps({
         "metric": "total seconds of headline queries", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(SF_DIR.rstrip("/")),
-        "n_queries": QUERIES, "kernel_seconds": {k: round(seconds(w), 3) for k, w in work.items()},
-        "speedup_of_cbt_u2": {k: round(seconds(w) / base, 2) for k, w in work.items() if k.endswith("u2_uniform") and k != "cbt_u2_uniform"},
+        "n_queries": QUERIES, "kernel_seconds": {k: round(seconds(w), 3) for k, w in work.items()}, "times_as_long_as_cbt": lead,
+        "overtakes_static_at": {f"{data}_{w}": overtakes(each[f"cbt_{data}_{w}"], each[f"str_{data}_{w}"]) for data, w in pairs},
+        "sequential_seconds_over_static_build": round(seconds(work["cbts_u2_sequential"]) / max(work["str_u2_uniform"]["build_s"], 1e-9), 2),
         "work": {k: {c: w[c] for c in ("n_hits", "scanned", "moved", "nodes")} for k, w in work.items()},
     }))
 

@@ -381,6 +381,7 @@ class InsertedTree(StaticTree):
             grown = (np.maximum(node.chi, self.hi[r]) - np.minimum(node.clo, self.lo[r])).prod(1) - area
             k = int(np.lexsort((area, grown))[0])
             node.clo[k], node.chi[k] = np.minimum(node.clo[k], self.lo[r]), np.maximum(node.chi[k], self.hi[r])
+            node.meets[k] = np.concatenate([node.clo[k], -node.chi[k]])
             node = node.children[k]
         node.rows.append(r)
         if len(node.rows) > self.cap:

@@ -123,14 +123,14 @@ class CrackedTree:
         t1 = time.perf_counter()
         w.search_s = t1 - t0
         half_open = self.s.boundary == "half_open"
-        partly = []
+        static, perm, partly = self.s.storage == "static", self.perm, []
         for leaf, whole in zip(leaves, inside.tolist(), strict=True):
             if whole and not (half_open and (leaf.hi == qhi).any()):
                 w.n_hits += self.size_of(leaf)
                 if collect:
                     found.append(self.rows_of(leaf))
             elif leaf.regular:
-                partly.append(self.rows_of(leaf))
+                partly.append(perm[leaf.rows[0] : leaf.rows[1]] if static else leaf.rows)
             else:
                 t = time.perf_counter()
                 partly.append(self._crack(leaf, qlo, qhi, w))
@@ -152,7 +152,8 @@ class CrackedTree:
     def _crack(self, leaf: Node, qlo, qhi, w: Work) -> np.ndarray:
         """Crack an irregular leaf; the rows of the query piece are returned for the scan."""
         rows = self.rows_of(leaf).copy()
-        mark = (tuple(qlo), tuple(qhi))
+        qlo, qhi = qlo.tolist(), qhi.tolist()
+        mark = (qlo, qhi)
         if leaf.stuck == mark:  # the same query took nothing off this leaf before
             return rows
         parts = self._grid(leaf, rows, qlo, qhi, w) if self.s.pieces == "grid" else self._cascade(leaf, rows, qlo, qhi, w)
@@ -169,9 +170,9 @@ class CrackedTree:
 
     def _cascade(self, leaf: Node, rows: np.ndarray, qlo, qhi, w: Work) -> list[_Part]:
         s, d = self.s, self.d
-        piece_lo, piece_hi = leaf.lo.copy(), leaf.hi.copy()
+        piece_lo, piece_hi = leaf.lo.tolist(), leaf.hi.tolist()
         choice_lo, choice_hi = piece_lo.copy(), piece_hi.copy()
-        faces = cascade.eligible_faces(leaf.lo, leaf.hi, qlo, qhi)
+        faces = cascade.eligible_faces(piece_lo, piece_hi, qlo, qhi)
         rng = cascade.random.Random(s.seed + self.epoch) if s.tie == "random" else None
         out = []
         half_open = s.boundary == "half_open"
@@ -183,44 +184,48 @@ class CrackedTree:
             faces[axis].remove(face)
             w.cracks += 1
             w.moved += len(rows)
-            if face == "lo":
-                at = qlo[axis]
-                off = self.high[axis].take(rows) < at
-            else:
-                at = qhi[axis]
-                v = self.low[axis].take(rows)
-                off = v >= at if half_open else v > at
-            if not off.any():
+            lower = face == "lo"
+            at = qlo[axis] if lower else qhi[axis]
+            v = (self.high if lower else self.low)[axis].take(rows)  # the bound that the face tests
+            off = v < at if lower else v >= at if half_open else v > at
+            n = np.count_nonzero(off)
+            if not n:
                 w.aborts += 1
-                (choice_lo if face == "lo" else choice_hi)[axis] = at
+                (choice_lo if lower else choice_hi)[axis] = at
                 continue
-            gone, rows = rows[off], rows[~off]
-            lo, hi = piece_lo.copy(), piece_hi.copy()
-            exact = s.bounds == "eager" or len(gone) <= s.leaf_cap
+            stays = ~off
+            gone, tested, rows = rows[off], v[off], rows[stays]
+            exact = s.bounds == "eager" or n <= s.leaf_cap
             if exact:
-                lo, hi = self.lo[gone].min(0), self.hi[gone].max(0)
+                lo, hi = self._box(gone)
             else:
-                lo[axis], hi[axis] = self.low[axis].take(gone).min(), self.high[axis].take(gone).max()
-            w.bound_updates += (2 * d if exact else 2) * len(gone)
+                lo, hi = piece_lo.copy(), piece_hi.copy()
+                lo[axis] = (self.low[axis].take(gone) if lower else tested).min()
+                hi[axis] = (tested if lower else self.high[axis].take(gone)).max()
+            w.bound_updates += (2 * d if exact else 2) * n
             out.append(_Part(gone, lo, hi, exact))
             if len(rows):
                 if s.bounds == "eager":
-                    piece_lo, piece_hi = self.lo[rows].min(0), self.hi[rows].max(0)
+                    piece_lo, piece_hi = self._box(rows)
                     w.bound_updates += 2 * d * len(rows)
-                elif face == "lo":
-                    piece_lo[axis] = self.low[axis].take(rows).min()
+                elif lower:
+                    piece_lo[axis] = float(self.low[axis].take(rows).min())
                     w.bound_updates += len(rows)
                 else:
-                    piece_hi[axis] = self.high[axis].take(rows).max()
+                    piece_hi[axis] = float(self.high[axis].take(rows).max())
                     w.bound_updates += len(rows)
             choice_lo, choice_hi = piece_lo.copy(), piece_hi.copy()
         if len(rows):
             exact = s.bounds == "eager" or len(rows) <= s.leaf_cap
             if exact:
-                piece_lo, piece_hi = self.lo[rows].min(0), self.hi[rows].max(0)
+                piece_lo, piece_hi = self._box(rows)
             out.append(_Part(rows, piece_lo, piece_hi, exact, True))
         return out
 
+    def _box(self, rows: np.ndarray) -> tuple[list[float], list[float]]:
+        """The exact bounds of some objects."""
+        return self.lo.take(rows, 0).min(0).tolist(), self.hi.take(rows, 0).max(0).tolist()
+
     def _grid(self, leaf: Node, rows: np.ndarray, qlo, qhi, w: Work) -> list[_Part]:
         """Every face cut to its full extent: a piece for each combination of sides."""
         code = np.zeros(len(rows), np.int64)
@@ -255,9 +260,9 @@ class CrackedTree:
             return parts
         halves = []
         for rows in (p.rows[left], p.rows[~left]):
-            lo, hi = p.lo.copy(), p.hi.copy()
+            lo, hi = list(p.lo), list(p.hi)
             if len(rows) <= self.s.leaf_cap or self.s.bounds == "eager":
-                lo, hi = self.lo[rows].min(0), self.hi[rows].max(0)
+                lo, hi = self._box(rows)
             else:
                 lo[axis], hi[axis] = self.low[axis].take(rows).min(), self.high[axis].take(rows).max()
             w.bound_updates += 2 * len(rows)
