@@ -63,11 +63,8 @@ def held(doc_id: str, modulus: int, remainder: int) -> Column:
 def sample_labels(labels: DataFrame, label: str, modulus: int, remainder: int, most: int) -> DataFrame:
     """(doc_id, y) of at most `most` labelled rows that are not held out, chosen by a hash of the id."""
     rows = labels.where(F.col(label).isin(0, 1) & F.col("doc_id").isNotNull() & ~held("doc_id", modulus, remainder))
-    rows = rows.select("doc_id", F.col(label).cast("int").alias("y"))
-    n = rows.count()
-    share = min(1.0, 0.95 * most / max(n, 1))
-    cut = int(share * (1 << 30))
-    return rows.where(F.pmod(F.xxhash64("doc_id", F.lit(17)), F.lit(1 << 30)) < cut).limit(most)
+    rows = rows.select("doc_id", F.col(label).cast("int").alias("y"), F.xxhash64("doc_id", F.lit(17)).alias("h"))
+    return rows.orderBy("h", "doc_id", "y").limit(most).select("doc_id", "y")
 
 
 def fit_logistic(rows: list[np.ndarray], scale: np.ndarray, y: np.ndarray, l2: float = 0.02, steps: int = 400) -> tuple[np.ndarray, float]:

@@ -198,20 +198,37 @@ def test_repeat_words_by_brute_force(spark):
 # -- 4 and 5
 
 
-def accuracy(spark, report, label):
+def held_out(spark, report, label):
+    """Scores, predictions and labels of the held-out rows of a larger table."""
     sf = SF.replace("0.001", "0.01")
     got = report(table(spark, sf, "documents"), table(spark, sf, "labels"))
     j = got.join(table(spark, sf, "labels"), "doc_id").where("held_out").toPandas()
     assert j.score.between(0, 1).all()
-    return (j.predicted == j[label]).mean()
+    return j.score.to_numpy(), j.predicted.to_numpy(), j[label].to_numpy()
+
+
+def auc(score, y):
+    """Share of pairs of a row of either label that the score puts in order."""
+    a, b = score[y == 1], score[y == 0]
+    return ((a[:, None] > b[None]).mean() + (a[:, None] == b[None]).mean() / 2)
 
 
 def test_quality_classifier_on_held_out_rows(spark):
-    assert accuracy(spark, rule_ensemble.report, "quality") > 0.95
+    score, predicted, y = held_out(spark, rule_ensemble.report, "quality")
+    assert (predicted == y).mean() > 0.95 and auc(score, y) > 0.95
+    assert (predicted[y == 0] == 0).mean() > 0.85  # the rarer label, which a constant answer never finds
 
 
 def test_toxicity_on_held_out_rows(spark):
-    assert accuracy(spark, toxicity.report, "toxic") > 0.9
+    score, predicted, y = held_out(spark, toxicity.report, "toxic")
+    assert (predicted == y).mean() > 0.9 and auc(score, y) > 0.9
+    assert (predicted[y == 1] == 1).mean() > 0.5 and (predicted[y == 0] == 0).mean() > 0.95
+
+
+def test_training_rows_are_bounded_and_fixed(spark):
+    labels = spark.range(500).selectExpr("id as doc_id", "cast(id % 2 as int) as toxic")
+    pick = lambda parts: sorted(r["doc_id"] for r in toxicity.sample_labels(labels.repartition(parts), "toxic", 5, 0, 60).collect())
+    assert pick(1) == pick(7) and len(pick(3)) == 60
 
 
 def test_rules_compile_to_what_they_hold(spark, docs):
