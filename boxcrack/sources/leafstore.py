@@ -36,8 +36,12 @@ FILE_ROWS = 4_000_000
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A new folder path beside the cluster's shared checkpoints; a temporary one where none is set (tests)."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or tempfile.mkdtemp(prefix="boxcrack-")
+    """A new folder path beside the cluster's shared checkpoints; a temporary one where none is set and all is on this machine."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        base = tempfile.mkdtemp(prefix="boxcrack-")
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
