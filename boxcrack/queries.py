@@ -554,18 +554,18 @@ def _speedup(spark, sf_dir):
 add("speedup_u2", _speedup)
 
 
-def _grid(spark, sf_dir):
+def _grid(spark, sf_dir, n=N):
     """Total work of each leaf capacity and fan-out."""
     out = None
     for cap in (16, 64, 256, 1024, 4096):
         for fan in (4, 8, 16, 32):
-            row = _work(spark, sf_dir, leaf_cap=cap, fan_max=fan).agg(*[F.sum(c).alias(c) for c in ("n_hits", "scanned", "moved", "nodes")])
+            row = _work(spark, sf_dir, n=n, leaf_cap=cap, fan_max=fan).agg(*[F.sum(c).alias(c) for c in ("n_hits", "scanned", "moved", "nodes")])
             row = row.select(F.lit(cap).alias("leaf_cap"), F.lit(fan).alias("fan_max"), "n_hits", "scanned", "moved", "nodes")
             out = row if out is None else out.unionByName(row)
     return out
 
 
-add("param_grid_u2", _grid)
+add("param_grid_u2", lambda s, p: _grid(s, p, ALL))
 add("param_grid_hits_u2", lambda s, p: _grid(s, p).select("leaf_cap", "fan_max", "n_hits"),
     f"SELECT CAST(c AS INTEGER) AS leaf_cap, CAST(f AS INTEGER) AS fan_max, n FROM (SELECT CAST(sum(n_hits) AS BIGINT) AS n FROM ({_HIT_ROWS}) t) h, (SELECT unnest([16, 64, 256, 1024, 4096]) AS c) a, (SELECT unnest([4, 8, 16, 32]) AS f) b".replace(" n FROM (SELECT CAST", " n AS n_hits FROM (SELECT CAST"))
 

@@ -23,8 +23,12 @@ def test_sql_surface(spark, tmp_path):
     assert (row["a"], row["b"], row["c"], row["d"]) == (True, 1, 6.0, False)
     faces = spark.sql("SELECT axis, face FROM crack_faces(array(0D, 0D, 0D), array(10D, 10D, 20D), array(3D, 5D, 8D), array(6D, 7D, 15D)) ORDER BY step").collect()
     assert [tuple(r) for r in faces][:2] == [(2, "lo"), (2, "hi")]
+    summary = "array(struct(0, 5L, array(1D, 1D), array(2D, 2D)), struct(2, 70L, array(3D, 0D), array(9D, 9D)), struct(1, 80L, array(0D, 0D), array(0.5D, 9D)))"
+    pieces = spark.sql(f"SELECT piece, n, is_query FROM crack_pieces({summary}, array(0D, 0D), array(9D, 9D), array(1D, 0D), array(2D, 9D), 4) ORDER BY piece").collect()
+    assert [tuple(r) for r in pieces] == [(0, 70, False), (1, 80, False), (2, 5, True)]
     index = cracked(spark, tmp_path / "s")
     sqlfuncs.register_index(spark, index)
+    assert spark.sql("SELECT count(*) FROM box_nodes WHERE leaf").first()[0] == index.n_leaves
     assert spark.sql("SELECT sum(n) FROM box_leaf_counts").first()[0] == D.boxes(spark, SF, "u2").count()
     want = D.boxes(spark, SF, "u2").where(predicates.meets([2.0, 2.0], [3.0, 3.0], 2)).count()
     assert spark.sql("SELECT count(*) FROM box_query(2D, 3D, 2D, 3D)").first()[0] == want
@@ -45,6 +49,23 @@ def test_data_source_prunes_leaves(spark, tmp_path):
     assert 0 < len(r.partitions()) < everything
 
 
+def test_late_queries_and_streamed_objects(spark, tmp_path):
+    """Objects that arrive as a stream join the forest; a query behind the latest time is answered and set aside."""
+    b = D.boxes(spark, SF, "u2")
+    index = CrackedBoxIndex.create(b.where("oid % 2 = 0"), str(tmp_path / "s"), 2, leaf_cap=256)
+    b.where("oid % 2 = 1").write.parquet(str(tmp_path / "more"))
+    streaming.start_inserts(index, spark.readStream.schema(b.schema).parquet(str(tmp_path / "more")), str(tmp_path / "c1")).awaitTermination()
+    q = D.queries(spark, SF, "uniform", "u2", 4).withColumn("ts", F.timestamp_seconds(1_700_000_000 + 1000 * (F.col("qid") % 3)))
+    for k in range(4):
+        q.where(f"qid = {k}").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(q.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    streaming.start(index, stream, str(tmp_path / "out"), str(tmp_path / "c2"), lateness=500.0).awaitTermination()
+    out = spark.read.parquet(str(tmp_path / "out"))
+    want = {r["qid"]: r["n_hits"] for r in joins.scan_counts(b, q, 2).collect()}
+    assert {r["qid"]: r["n_hits"] for r in out.collect()} == want
+    assert [r["qid"] for r in streaming.late_answers(out).collect()] == [3]
+
+
 def test_stream_windows_and_dedup(spark, tmp_path):
     rows = spark.range(20).select((F.col("id") % 15).alias("qid"), F.timestamp_seconds(1_700_000_000 + F.col("id") * 60).alias("ts"), (F.col("id") % 2).alias("user"))
     rows.write.parquet(str(tmp_path / "in"))

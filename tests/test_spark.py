@@ -136,6 +136,23 @@ def test_shapes_and_quarantine(spark):
     assert shapes.from_center(c, "id", ["m"], ["s"]).first()[1:] == (4.0, 6.0)
 
 
+def test_boxes_from_files_by_spec(spark, tmp_path):
+    spec = shapes.BoxSpec(("k",), ("a", "t0"), ("b", "t1"))
+    schema = "k long, a double, b double, t0 timestamp, t1 timestamp"
+    (tmp_path / "b.csv").write_text("1,0.5,1.5,2024-01-01T00:00:00Z,2024-01-01T00:00:01Z\n2,oops,1,2024-01-01T00:00:00Z,2024-01-01T00:00:01Z\n3,2,1,2024-01-01T00:00:00Z,2024-01-01T00:00:01Z\n")
+    (tmp_path / "b.json").write_text('{"k": 1, "a": 0.5, "b": 1.5, "t0": "2024-01-01T00:00:00Z", "t1": "2024-01-01T00:00:01Z"}\n')
+    good, bad = shapes.read(spark, str(tmp_path / "b.csv"), "csv", schema, spec)
+    assert [r["oid"] for r in good.collect()] == [1] and {r["oid"] for r in bad.collect()} == {2, 3}
+    row = good.first()
+    assert (row["x0"], row["x1"], row["y1"] - row["y0"]) == (0.5, 1.5, 1e6)
+    assert shapes.read(spark, str(tmp_path / "b.json"), "json", schema, spec)[0].collect() == good.collect()
+    two = shapes.boxes(spark.read.parquet(f"{SF}/lineitem.parquet"), shapes.BoxSpec(("l_orderkey", "l_linenumber"), ("l_quantity",), ("l_extendedprice",)))[0]
+    assert two.columns == ["oid", "x0", "x1"] and two.count() > 0
+    for wrong in (shapes.BoxSpec(("k",), ("a",), ()), shapes.BoxSpec(("nope",), ("a",), ("b",))):
+        with pytest.raises(ValueError):
+            wrong.columns(spark.createDataFrame([(1, 0.0, 1.0)], "k long, a double, b double"))
+
+
 def test_range_predicates_reach_the_scan(spark, tmp_path):
     D.boxes(spark, SF, "u2").write.parquet(str(tmp_path / "b"))
     plan = spark.read.parquet(str(tmp_path / "b")).where(predicates.meets([1.0, 1.0], [2.0, 2.0], 2)).select("oid")
