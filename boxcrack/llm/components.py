@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import drop_stored, stored
+from boxcrack.llm.common import drop_stored, reads, stored
 
 
 def _relinked(edges: DataFrame, links) -> DataFrame:
@@ -55,7 +55,5 @@ def components(edges: DataFrame) -> DataFrame:
         if now == seen:
             break
         seen = now
-    return (
-        e.select(F.col("a").alias("node"), F.col("b").alias("root"))
-        .unionByName(e.select(F.col("b").alias("node"), F.col("b").alias("root"))).distinct()
-    )
+    out = e.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(e.select(F.col("b").alias("node"), F.col("b").alias("root"))).distinct()
+    return reads(out, e)

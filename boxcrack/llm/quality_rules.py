@@ -1,8 +1,8 @@
 """Quality rules as a bitmask ledger.
 
 Each rule is evaluated once per document. The ledger stores the measurements and one integer whose bit r is set when
-rule r failed; a policy is a versioned bit mask, so applying, comparing and ablating policies is bitwise arithmetic on
-the ledger and never reads the texts again. All expressions are built-in; nothing shuffles, whatever the sources' sizes.
+rule r failed; it can be kept as a table. A policy is a versioned bit mask, so applying, comparing and ablating policies is
+bitwise arithmetic on the ledger and never reads the texts again. All expressions are built-in; nothing shuffles, whatever the sources' sizes.
 
 Defined results: null text has no words and so fails the word rule; empty texts likewise; repeated rows each get a
 ledger row; an empty table gives an empty ledger; extra columns are ignored.
@@ -25,11 +25,11 @@ RULES: dict[str, str] = {
     "repeated_lines": "100 * n_dup_lines > 70 * n_lines",
 }
 BASE = ("few_words", "repeated_phrases")
-#: version -> rules in force
-POLICIES: dict[str, tuple[str, ...]] = {
-    "base": BASE,
-    "standard": (*BASE, "symbols", "shouting", "word_length"),
-    "strict": tuple(RULES),
+#: policy -> version -> rules in force; a version never changes once ledgers were judged by it, it gets a successor
+POLICIES: dict[str, dict[int, tuple[str, ...]]] = {
+    "base": {1: BASE},
+    "standard": {1: (*BASE, "symbols", "shouting", "word_length")},
+    "strict": {1: tuple(RULES)},
 }
 
 _POS_BITS = 24  # position bits of a packed window key; the rest holds hash bits
@@ -40,6 +40,20 @@ def mask_of(rules) -> int:
     return sum(1 << names.index(r) for r in rules)
 
 
+def version_of(policy: str) -> str:
+    """A policy's full name: "standard" is its latest version, "standard@1" that one."""
+    name, _, version = policy.partition("@")
+    at = int(version) if version else max(POLICIES[name])
+    if at not in POLICIES[name]:
+        raise KeyError(policy)
+    return f"{name}@{at}"
+
+
+def rules_of(policy: str) -> tuple[str, ...]:
+    name, _, version = version_of(policy).partition("@")
+    return POLICIES[name][int(version)]
+
+
 def _covered(starts: Column, width: int) -> Column:
     """Words covered by windows of this width at the sorted, distinct starts."""
     zero = F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("end"))
@@ -150,11 +164,23 @@ def ledger(docs: DataFrame) -> DataFrame:
 
 
 def violates(policy: str, failed: str = "failed_rules") -> Column:
-    return F.col(failed).bitwiseAND(F.lit(mask_of(POLICIES[policy])).cast("long")) != 0
+    return F.col(failed).bitwiseAND(F.lit(mask_of(rules_of(policy))).cast("long")) != 0
 
 
 def apply_policy(rows: DataFrame, policy: str) -> DataFrame:
-    return rows.withColumn("kept", ~violates(policy))
+    return rows.withColumns({"kept": ~violates(policy), "policy": F.lit(version_of(policy))})
+
+
+def write_ledger(docs: DataFrame, path: str) -> DataFrame:
+    """The ledger as a Parquet table (doc_id, measurements, failed_rules), read back: every later policy starts from it."""
+    ledger(docs.select("doc_id", "text")).select("row.doc_id", *MEASURES, "failed_rules").write.parquet(path)
+    return docs.sparkSession.read.parquet(path)
+
+
+def compare(rows: DataFrame, a: str, b: str) -> DataFrame:
+    """(kept_by_a, kept_by_b, n): how two policies, or versions of one, differ on a ledger."""
+    patterns = rows.groupBy("failed_rules").agg(F.count(F.lit(1)).alias("n"))
+    return patterns.groupBy((~violates(a)).alias("kept_by_a"), (~violates(b)).alias("kept_by_b")).agg(F.sum("n").alias("n"))
 
 
 def ablations(rows: DataFrame, policy: str) -> DataFrame:
@@ -162,10 +188,10 @@ def ablations(rows: DataFrame, policy: str) -> DataFrame:
 
     The ledger shrinks to one row a distinct bit pattern first (at most 2^rules rows).
     """
-    full = mask_of(POLICIES[policy])
+    full = mask_of(rules_of(policy))
     patterns = rows.groupBy("failed_rules").agg(F.count(F.lit(1)).alias("n"))
     out = []
-    for name in POLICIES[policy]:
+    for name in rules_of(policy):
         rest = full & ~mask_of([name])
         ok = lambda m: F.col("failed_rules").bitwiseAND(F.lit(m).cast("long")) == 0
         out += [F.struct(
@@ -188,7 +214,7 @@ def judged(docs: DataFrame, policy: str = "standard") -> DataFrame:
         "row.doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
         violates("base").alias("base_failed"),
         (~(violates("base") | violates(policy))).alias("kept"),
-        "failed_rules",
+        "failed_rules", F.lit(version_of(policy)).alias("policy"),
     )
 
 
@@ -231,6 +257,6 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words,
          + (CASE WHEN 10 * n_symbols > n_words THEN 4 ELSE 0 END)
          + (CASE WHEN 10 * n_bangs > n_words THEN 8 ELSE 0 END)
          + (CASE WHEN word_chars < 2 * n_words OR word_chars > 20 * n_words THEN 16 ELSE 0 END)
-         + (CASE WHEN 100 * n_dup_lines > 70 * n_lines THEN 32 ELSE 0 END) AS BIGINT) AS failed_rules
+         + (CASE WHEN 100 * n_dup_lines > 70 * n_lines THEN 32 ELSE 0 END) AS BIGINT) AS failed_rules, 'standard@1' AS policy
 FROM m
 """

@@ -174,8 +174,14 @@ def test_proximity_by_brute_force(spark):
 # -- 3
 
 
-def test_ledger_policies_and_ablations(docs):
-    led = quality_rules.ledger(docs).cache()
+def test_ledger_policies_and_ablations(docs, tmp_path):
+    led = quality_rules.write_ledger(docs, str(tmp_path / "ledger"))
+    assert led.select("doc_id", "failed_rules").exceptAll(quality_rules.ledger(docs).select("row.doc_id", "failed_rules")).count() == 0
+    assert quality_rules.apply_policy(led, "strict").first()["policy"] == quality_rules.version_of("strict@1") == "strict@1"
+    table_ = {(r["kept_by_a"], r["kept_by_b"]): r["n"] for r in quality_rules.compare(led, "strict", "base@1").collect()}
+    assert (True, False) not in table_ and sum(table_.values()) == docs.count()
+    with pytest.raises(KeyError):
+        quality_rules.version_of("strict@7")
     kept = {p: quality_rules.apply_policy(led, p).where("kept").count() for p in quality_rules.POLICIES}
     assert kept["base"] >= kept["standard"] >= kept["strict"] > 0
     rows = {r["rule"]: r for r in quality_rules.ablations(led, "standard").collect()}
