@@ -24,7 +24,7 @@ ORACLES: dict[str, str] = {}
 #: Queries of a workload here; the bench runs longer ones.
 N = 100
 #: All sequential queries (their corners walk along the whole diagonal), and the long workloads.
-ALL, LONG = 1000, 10_000
+ALL, LONG, LONGEST = 1000, 10_000, 100_000
 
 
 def add(name: str, query: Query, sql: str | None = None) -> None:
@@ -110,6 +110,7 @@ for _name, _kw in (("cbt", {}), ("cbts", {"stochastic": True})):
 for _data, _w in (("u2", "uniform"), ("u2", "clustered"), ("u2", "partial"), ("u3", "uniform"), ("trip3", "uniform")):
     for _name, _kw in (("cbt", {}), ("cbts", {"stochastic": True})):
         add(f"{_name}_counts_{_data}_{_w}_10k", _counts(_data, _w, LONG, **_kw), D.counts_sql(_data, _w, LONG))
+add("cbt_counts_u2_uniform_100k", _counts("u2", "uniform", LONGEST), D.counts_sql("u2", "uniform", LONGEST))
 
 
 def _routed(spark, sf_dir, **kw):
@@ -437,7 +438,7 @@ add("cumulative_work_u2", lambda s, p: replay.cumulative(_work(s, p).withColumn(
 add("breakdown_u2", lambda s, p: replay.breakdown(_work(s, p)))
 # Counts of nodes after each query are those of one tree over all boxes.
 add("convergence_u2", lambda s, p: replay.convergence(_work(s, p, n=1000, stochastic=True, shards=1)))
-add("space_usage_u2", lambda s, p: _work(s, p, n=ALL, shards=1).select("qid", "regular", "irregular", "internal"))
+add("space_usage_u2", lambda s, p: _work(s, p, n=LONG, shards=1).select("qid", "regular", "irregular", "internal"))
 add("space_usage_cap1024_u2", lambda s, p: _work(s, p, n=ALL, shards=1, leaf_cap=1024).select("qid", "regular", "irregular", "internal"))
 add("leaf_directory_u2", lambda s, p: replay.final_leaves(*_inputs(s, p, "u2", "uniform")).select("shard", "leaf", "kind", "n", "tight", "covers"))
 add("index_quality_u2", lambda s, p: replay.quality(*_inputs(s, p, "u2", "uniform")))
