@@ -63,6 +63,8 @@ def main() -> None:
     cases |= {"cbt_sharded_u2_uniform": ("u2", "uniform", {}), "slicer_sharded_u2_uniform": ("u2", "uniform", {"method": "slicer"})}
     for name, (data, workload, kw) in cases.items():
         timed(name, total(name, data, workload, **kw))
+    for m in ("cbt", "slicer", "kda"):  # longer workloads: the others keep scanning, the cracked tree does not
+        timed(f"{m}_u2_uniform_x5", total(f"{m}_u2_uniform_x5", "u2", "uniform", 5 * QUERIES, **methods[m], shards=1))
     b, q, d = inputs("u2", "uniform", 100)
     timed("scan_join_u2_100", lambda: joins.scan_counts(b, q, d).agg(F.sum("n_hits")).first() and None)
     timed("grid_join_u2_100", lambda: joins.grid_join(b, q, d).count() and None)
@@ -85,6 +87,7 @@ def main() -> None:
         f"{data}_{w}": {m: round(seconds(work[f"{m}_{data}_{w}"]) / seconds(work[f"cbt_{data}_{w}"]), 2) for m in (*methods, "kdp", "kdg") if m != "cbt" and f"{m}_{data}_{w}" in work}
         for data, w in pairs
     }
+    lead["u2_uniform_x5"] = {m: round(seconds(work[f"{m}_u2_uniform_x5"]) / seconds(work["cbt_u2_uniform_x5"]), 2) for m in ("slicer", "kda")}
     print(json.dumps({
         "metric": "total seconds of headline queries", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(SF_DIR.rstrip("/")),
         "n_queries": QUERIES, "kernel_seconds": {k: round(seconds(w), 3) for k, w in work.items()}, "times_as_long_as_cbt": lead,

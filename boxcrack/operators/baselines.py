@@ -11,7 +11,7 @@ import time
 
 import numpy as np
 
-from boxcrack.operators.kernel import PointMethod, Work, adapting, hits
+from boxcrack.operators.kernel import PointMethod, Work, adapting, columns, hits, met
 from boxcrack.plans.tree import Node, Tree
 
 
@@ -307,15 +307,16 @@ class StaticTree:
         if leaves:
             rows = np.concatenate([x.rows for x in leaves])
             w.scanned = len(rows)
-            ok = hits(self.lo[rows], self.hi[rows], qlo, qhi)
-            w.n_hits = int(ok.sum())
+            rows = met(self.low, self.high, rows, qlo, qhi)
+            w.n_hits = len(rows)
             if collect:
-                found.append(rows[ok])
+                found.append(rows)
         w.scan_s = time.perf_counter() - t1
         w.regular, w.internal = self.sizes
         return w, found
 
     def _count(self):
+        self.low, self.high = columns(self.lo), columns(self.hi)
         c = self.tree.counts() if self.tree else {"regular": 0, "internal": 0}
         self.sizes = c["regular"], c["internal"]
 

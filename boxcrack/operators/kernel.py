@@ -48,6 +48,23 @@ def hits(lo, hi, qlo, qhi, boundary: str = "closed") -> np.ndarray:
     return (low & (hi >= qlo)).all(1)
 
 
+def columns(a: np.ndarray) -> list[np.ndarray]:
+    """The axes of an array of corners, each an array of its own."""
+    return [np.ascontiguousarray(a[:, i]) for i in range(a.shape[1])]
+
+
+def met(low, high, rows: np.ndarray, qlo, qhi, half_open: bool = False) -> np.ndarray:
+    """Those of some rows whose boxes meet a query: an axis at a time, each on what the ones before have left.
+
+    Every method scans by this test, so that their times compare.
+    """
+    for a, b, x, y in zip(low, high, qlo, qhi, strict=True):
+        v = a.take(rows)
+        rows = rows[v < y if half_open else v <= y]
+        rows = rows[b.take(rows) >= x]
+    return rows
+
+
 @dataclass
 class Settings:
     leaf_cap: int = 64
@@ -93,8 +110,7 @@ class CrackedTree:
         self.lo, self.hi, self.ids = lo, hi, ids
         self.n, self.d = lo.shape
         # A crack reads one bound of one axis: each is an array of its own.
-        self.low = [np.ascontiguousarray(lo[:, i]) for i in range(self.d)]
-        self.high = [np.ascontiguousarray(hi[:, i]) for i in range(self.d)]
+        self.low, self.high = columns(lo), columns(hi)
         self.perm = np.arange(self.n)
         self.tree: Tree | None = None
         self.epoch = 0
@@ -139,7 +155,7 @@ class CrackedTree:
             t = time.perf_counter()
             rows = np.concatenate(partly)
             w.scanned = len(rows)
-            rows = rows[hits(self.lo[rows], self.hi[rows], qlo, qhi, self.s.boundary)]
+            rows = met(self.low, self.high, rows, qlo, qhi, half_open)
             w.n_hits += len(rows)
             if collect:
                 found.append(rows)
@@ -334,6 +350,7 @@ class PointMethod:
 
     def __init__(self, lo: np.ndarray, hi: np.ndarray, ids: np.ndarray, extent: np.ndarray | None = None):
         self.lo, self.hi, self.ids = lo, hi, ids
+        self.low, self.high = columns(lo), columns(hi)
         self.n, self.d = lo.shape
         self.extent = (hi - lo).max(0) if extent is None and self.n else extent if extent is not None else np.zeros(self.d)
         self.perm = np.arange(self.n)
@@ -353,14 +370,12 @@ class PointMethod:
         t0 = time.perf_counter()
         for rows in pieces:
             w.scanned += len(rows)
-            c = self.lo[rows]
-            inside = ((c >= wide) & (c <= qhi)).all(1)
-            rows = rows[inside]
-            ok = hits(self.lo[rows], self.hi[rows], qlo, qhi)
-            w.false_hits += int(len(rows) - ok.sum())
-            w.n_hits += int(ok.sum())
+            rows = met(self.low, self.low, rows, wide, qhi)  # lower corners in the stretched window
+            ok = met(self.low, self.high, rows, qlo, qhi)
+            w.false_hits += len(rows) - len(ok)
+            w.n_hits += len(ok)
             if collect:
-                found.append(rows[ok])
+                found.append(ok)
         w.scan_s = time.perf_counter() - t0
         self.count(w)
         return w, found
