@@ -350,7 +350,7 @@ class PointMethod:
 
     def __init__(self, lo: np.ndarray, hi: np.ndarray, ids: np.ndarray, extent: np.ndarray | None = None):
         self.lo, self.hi, self.ids = lo, hi, ids
-        self.low, self.high = columns(lo), columns(hi)
+        self.below, self.above = columns(lo), columns(hi)
         self.n, self.d = lo.shape
         self.extent = (hi - lo).max(0) if extent is None and self.n else extent if extent is not None else np.zeros(self.d)
         self.perm = np.arange(self.n)
@@ -370,8 +370,8 @@ class PointMethod:
         t0 = time.perf_counter()
         for rows in pieces:
             w.scanned += len(rows)
-            rows = met(self.low, self.low, rows, wide, qhi)  # lower corners in the stretched window
-            ok = met(self.low, self.high, rows, qlo, qhi)
+            rows = met(self.below, self.below, rows, wide, qhi)  # lower corners in the stretched window
+            ok = met(self.below, self.above, rows, qlo, qhi)
             w.false_hits += len(rows) - len(ok)
             w.n_hits += len(ok)
             if collect:
