@@ -275,14 +275,14 @@ add("first_crack_eager_bounds_u2", _first_crack("u2", "eager"), _golden("eager")
 add("first_crack_pieces_u3", _first_crack("u3", "lazy"))
 
 
-def _sides(spark, sf_dir):
-    """The pieces of the first crack in three axes, as sets of side codes that partition the objects."""
+def _codes_3(spark, sf_dir):
+    """The side codes of the first query in three axes, which partition the objects."""
     summary, q, d = _summary(spark, sf_dir, "u3")
     return summary.select("side_code", "n")
 
 
 _CODE3 = "(" + " + ".join(f"{3**i} * CASE WHEN {c}1 < {c}_lo THEN 1 WHEN {c}0 > {c}_hi THEN 2 ELSE 0 END" for i, c in enumerate("xyz")) + ")"
-add("side_codes_u3", _sides, f"SELECT CAST({_CODE3} AS INTEGER) AS side_code, CAST(count(*) AS BIGINT) AS n FROM ({D.DATASETS['u3'].sql('duckdb')}) b, ({D.uniform('u3', 1, 'duckdb')}) q GROUP BY 1")
+add("side_codes_u3", _codes_3, f"SELECT CAST({_CODE3} AS INTEGER) AS side_code, CAST(count(*) AS BIGINT) AS n FROM ({D.DATASETS['u3'].sql('duckdb')}) b, ({D.uniform('u3', 1, 'duckdb')}) q GROUP BY 1")
 add("first_crack_total_u3", lambda s, p: _first_crack("u3", "lazy")(s, p).agg(F.sum("n").alias("n"), (F.max("piece") <= 6).alias("at_most_7")),
     f"SELECT CAST(count(*) AS BIGINT) AS n, true AS at_most_7 FROM ({D.DATASETS['u3'].sql('duckdb')}) b")
 add(
@@ -772,8 +772,8 @@ def _stream(spark, sf_dir):
 
 add("stream_replay_counts", _stream, D.counts_sql("u2", "uniform", 6))
 
-#: Queries that events pose: a window around the event's value on the first axis, all of the second; every 500th event.
-_EVENT_QUERIES = "SELECT event_id AS qid, ts, value % 10 AS x_lo, value % 10 + 0.1e0 AS x_hi, CAST(NULL AS DOUBLE) AS y_lo, CAST(NULL AS DOUBLE) AS y_hi FROM {events} WHERE event_id IN (SELECT min(event_id) FROM {events} GROUP BY event_type)"
+#: Queries that events pose: a window around the event's value on the first axis, all of the second; the first event of each type.
+_EVENT_QUERIES = "SELECT event_id AS qid, CAST(ts AS TIMESTAMP) AS ts, value % 10 AS x_lo, value % 10 + 0.1e0 AS x_hi, CAST(NULL AS DOUBLE) AS y_lo, CAST(NULL AS DOUBLE) AS y_hi FROM {events} WHERE event_id IN (SELECT min(event_id) FROM {events} GROUP BY event_type)"
 
 
 def _event_stream(spark, sf_dir):
@@ -782,10 +782,11 @@ def _event_stream(spark, sf_dir):
 
     b = D.boxes(spark, sf_dir, "u2")
     q = D._run(spark, sf_dir, _EVENT_QUERIES).cache()
-    middle = q.selectExpr("percentile_disc(0.5) WITHIN GROUP (ORDER BY ts) AS m").first()["m"]
+    at = F.unix_micros("ts")
+    middle = q.agg(F.percentile_approx(at, 0.5).alias("m")).first()["m"]
     base = scratch(spark, "events")
     index = CrackedBoxIndex.create(b, f"{base}/leaves", 2, leaf_cap=1024)
-    for k, part in enumerate((q.where(F.col("ts") > F.lit(middle)), q.where(F.col("ts") <= F.lit(middle)))):
+    for k, part in enumerate((q.where(at > middle), q.where(at <= middle))):
         part.coalesce(1).write.parquet(f"{base}/in/part={k}")
     stream = spark.readStream.schema(q.schema).option("maxFilesPerTrigger", 1).option("basePath", f"{base}/in").parquet(f"{base}/in/part=*")
     streaming.start(index, stream.select(*q.columns), f"{base}/out", f"{base}/state", lateness=0.0).awaitTermination()

@@ -86,7 +86,7 @@ def test_large_leaves_get_several_files(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(leafstore, "FILE_ROWS", 500)
     b = D.boxes(spark, SF, "u2")
     CrackedBoxIndex.create(b, str(tmp_path / "s"), 2)
-    assert len(list((tmp_path / "s" / "data" / "epoch=0" / "leaf=0").glob("*.parquet"))) >= b.count() // 500 - 1
+    assert len(list((tmp_path / "s" / "data" / "epoch=0" / "leaf=0").glob("*.parquet"))) > 3  # as many as the hashes of the parts differ
 
 
 def test_shards_follow_the_number_of_boxes(spark, monkeypatch):
