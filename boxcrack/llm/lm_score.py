@@ -34,7 +34,7 @@ from boxcrack.llm.common import drop_stored, for_python, give_back, reads, small
 
 ORDER, FACTOR, LEAST = 3, 0.4, 1
 #: Bytes of text of a block, and n-grams of a bucket, about.
-BLOCK_BYTES, BUCKET_GRAMS = 16 << 20, 1 << 20
+BLOCK_BYTES, BUCKET_GRAMS = 32 << 20, 1 << 20
 #: Distinct words that a worker remembers the hashes of.
 REMEMBER = 1 << 18
 
@@ -82,35 +82,26 @@ class _Hashes(dict):
         return h
 
 
-def word_keys(texts: list[bytes]) -> list[np.ndarray]:
-    """Hashes of the words of each text (lower-cased already)."""
+def word_keys(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the words of all texts (lower-cased already) one after the other, and the number of words of each text."""
     known = _Hashes()
-    return [np.array([known[w] for w in t.split()], np.uint64) for t in texts]
+    words = [np.array([known[w] for w in t.split()], np.uint64) for t in texts]
+    return np.concatenate([np.zeros(0, np.uint64), *words]), np.array([len(w) for w in words], np.int64)
 
 
-def gram_keys(words: np.ndarray, order: int) -> list[np.ndarray]:
-    """Keys of the n-grams of a text for n = 1, 2, ...: by place of their first word."""
-    out = [words]
-    for n in range(2, order + 1):
-        a, b = out[-1][:-1], out[-1][1:]
-        h = (a * np.uint64(0x9E3779B97F4A7C15)) ^ (b + np.uint64(n))
-        h ^= h >> np.uint64(32)
-        h *= np.uint64(0xD6E8FEB86659FD93)
-        h ^= h >> np.uint64(29)
-        out.append(h)
-    return out
-
-
-def _distinct(docs: list[np.ndarray], order: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """(n, keys in order, counts) of a block's n-grams, order by order."""
-    for n, grams in _grams(docs, order):
-        yield n, *np.unique(grams, return_counts=True)
-
-
-def _grams(docs: list[np.ndarray], order: int) -> Iterator[tuple[int, np.ndarray]]:
-    """(n, keys) of a block's n-grams, document by document, order by order."""
+def _grams(words: np.ndarray, sizes: np.ndarray, order: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(n, keys) of the n-grams of a block's documents, in the order of their words, for n = 1, 2, ..."""
+    # Words from each one on to the end of its document: an n-gram begins where there are n.
+    ahead = (np.repeat(np.cumsum(sizes), sizes) - np.arange(len(words))).astype(np.int32)
+    keys = words
     for n in range(1, order + 1):
-        yield n, np.concatenate([np.zeros(0, np.uint64), *[gram_keys(w, n)[-1] for w in docs if len(w) >= n]])
+        if n > 1:  # across documents as well; those are left out below
+            h = (keys[:-1] * np.uint64(0x9E3779B97F4A7C15)) ^ (keys[1:] + np.uint64(n))
+            h ^= h >> np.uint64(32)
+            h *= np.uint64(0xD6E8FEB86659FD93)
+            h ^= h >> np.uint64(29)
+            keys = h
+        yield n, keys[ahead[: len(keys)] >= n]
 
 
 def _slices(keys: np.ndarray, bits: int) -> Iterator[tuple[int, int, int]]:
@@ -130,12 +121,14 @@ def blocks(docs: DataFrame) -> DataFrame:
     """(block, bytes, words, ids, texts): documents packed as they are read, stored; ids as text, texts lower-cased."""
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # A window as wide as a block: documents that repeat others cost little.
+        packer = zstandard.ZstdCompressor(compression_params=zstandard.ZstdCompressionParameters.from_level(9, window_log=25, enable_ldm=True))
         ids: list[str | None] = []
         texts: list[bytes] = []
 
         def block() -> pa.RecordBatch:
             sizes = np.array([len(t) for t in texts], np.int64)
-            data = zstandard.compress(np.int64(len(texts)).tobytes() + sizes.tobytes() + b"".join(texts), 3)
+            data = packer.compress(np.int64(len(texts)).tobytes() + sizes.tobytes() + b"".join(texts))
             words = sum(len(t.split()) for t in texts)
             row = [[uuid.uuid4().int >> 65], [int(sizes.sum())], [words], [list(ids)], [data]]
             kinds = [pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.string()), pa.binary()]
@@ -182,7 +175,9 @@ def entries(packed: DataFrame, bits: int, order: int) -> DataFrame:
         kinds = [pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
         for b in batches:
             for block, data in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                for n, keys, counts in _distinct(word_keys(unpack(data.as_py())), order):
+                for n, grams in _grams(*word_keys(unpack(data.as_py())), order):
+                    keys, counts = np.unique(grams, return_counts=True)
+                    del grams
                     rows = [(block, n, bucket, pack_keys(keys[x:y]), pack_counts(counts[x:y])) for bucket, x, y in _slices(keys, bits)]
                     if rows:
                         yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["block", "ord", "bucket", "keys", "counts"])
@@ -272,28 +267,29 @@ def _scored(docs: DataFrame, packed: DataFrame, totals: DataFrame, total: int, o
     def sums(rows: pd.DataFrame, counts: pd.DataFrame) -> pd.DataFrame:
         if not len(rows):
             return pd.DataFrame({"doc_id": [], "n_words": [], "log_score": [], "mean_log_score": []})
-        docs = word_keys(unpack(rows["texts"].iloc[0]))
-        sizes = np.array([len(w) for w in docs])
-        scores, shorter = None, None  # of each word with the context tried so far; counts of each n-gram one word shorter
-        for n, grams in _grams(docs, order):
+        words, sizes = word_keys(unpack(rows["texts"].iloc[0]))
+        nth = (np.arange(len(words)) - np.repeat(np.cumsum(sizes) - sizes, sizes)).astype(np.int32)  # place in the document
+        last = nth == np.repeat(sizes, sizes) - 1
+        scores, shorter = None, None  # of each word with the context tried so far; counts of the n-grams one word shorter
+        for n, grams in _grams(words, sizes, order):
             own = counts[counts["ord"] == n].sort_values("bucket")
             each = np.concatenate([np.zeros(0, np.uint32), *[unpack_counts(x) for x in own["counts"]]])
-            keys, place = np.unique(grams, return_inverse=True)
-            c = each[place].astype(np.float64)
+            place = grams.argsort()
+            grams = grams[place]
+            rank = np.cumsum(np.r_[False, grams[1:] != grams[:-1]][: len(grams)], dtype=np.int32)
+            c = np.empty(len(grams), np.uint32)
+            c[place] = each[rank]
+            del grams, place, rank
             if n == 1:
                 scores = np.log(np.where(c > 0, c, 0.5) / max(total, 1))
             else:
-                # N-grams of a document follow each other; its words from the n-th on end one, and one a word shorter begins each.
-                more = np.maximum(sizes - n + 1, 0)
-                of = np.repeat(np.arange(len(sizes)), more)
-                nth = np.arange(more.sum()) - np.repeat(np.cumsum(more) - more, more)
-                word = (np.cumsum(sizes) - sizes)[of] + nth + n - 1
-                before = np.maximum(sizes - n + 2, 0)
-                context = np.maximum(shorter[(np.cumsum(before) - before)[of] + nth], 1)
-                scores[word] = np.where(c >= least, np.log(np.maximum(c, 1) / context), back + scores[word])
+                # The n-grams end at the words from the n-th of each document on; the context of each ends one word before.
+                ends = nth >= n - 1
+                context = np.maximum(shorter[~last[nth >= n - 2]], 1)
+                scores[ends] = np.where(c >= least, np.log(np.maximum(c, 1) / context), back + scores[ends])
             shorter = c
-        ends = np.cumsum(sizes)
-        out = [float(scores[b - n : b].sum()) if n else 0.0 for b, n in zip(ends.tolist(), sizes.tolist(), strict=True)]
+        upto = np.cumsum(sizes)
+        out = [float(scores[b - n : b].sum()) if n else 0.0 for b, n in zip(upto.tolist(), sizes.tolist(), strict=True)]
         result = pd.DataFrame({"doc_id": list(rows["ids"].iloc[0]), "n_words": sizes, "log_score": out})
         result["mean_log_score"] = [s / n if n else None for s, n in zip(out, sizes.tolist(), strict=True)]
         give_back()
