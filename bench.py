@@ -71,8 +71,9 @@ def main() -> None:
 
     def packed_run():
         tiled = packed.leaves_of(b, d).cache()
-        packed.counts(tiled, packed.directory(tiled, d), q, d).agg(F.sum("n_hits")).first()
-        tiled.unpersist()
+        leaves = packed.directory(tiled, d).cache()
+        packed.counts(tiled, leaves, q, d).agg(F.sum("n_hits")).first()
+        tiled.unpersist(), leaves.unpersist()
 
     timed("str_spark_u2_100", packed_run)
 
