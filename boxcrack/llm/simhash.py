@@ -33,7 +33,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import column, cut, doc_key, drop_stored, for_python, fresh, give_back, small, small_batches, stored, text_of
+from boxcrack.llm.common import column, cut, doc_key, drop_read, drop_stored, for_python, fresh, give_back, small, small_batches, stored, text_of
 from boxcrack.llm.components import components
 
 SHINGLE, SEED, BITS = 3, 42, 2
@@ -142,7 +142,9 @@ def links(fps: DataFrame, bits: int = BITS) -> DataFrame:
 def rooted(fps: DataFrame) -> DataFrame:
     """(fp, root) of each of the distinct fingerprints: root is the smallest one that it is linked to, itself included."""
     roots = components(links(fps))
-    return cut(fps.join(roots, fps["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root")))
+    out = cut(fps.join(roots, fps["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root")))
+    drop_read(roots)
+    return out
 
 
 def labelled(fps: DataFrame) -> DataFrame:
@@ -165,6 +167,10 @@ def groups(docs: DataFrame) -> DataFrame:
 WORDS, SIMILARITY = 5, 0.8
 #: Positional values: a pair of similarity s meets on some list with probability 1 - (1 - s^ROWS)^BANDS, 0.998 at 0.8.
 BANDS, ROWS = 16, 5
+#: Texts of a list that are compared all with each other; two and a half pairs a text.
+FEW = 6
+#: Bands after a list's last one that a dense list is split by.
+AHEAD = 3
 
 
 def shingle_hashes(text: str | None, words: int = WORDS) -> np.ndarray:
@@ -235,9 +241,11 @@ def signed(docs: DataFrame, words: int = WORDS) -> DataFrame:
 def similar(docs: DataFrame, nodes: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
     """(a, b): links between distinct texts whose similarity has been verified; nodes: (node, fp, bands), stored.
 
-    Candidates share a list: a band of least hashes, or a component of fingerprints within BITS bits. Lists of up to LIST
-    texts compare all with each other. On longer ones all are compared with the smallest node; those that are not similar
-    to it stay on the list without it, and so on until every list is settled.
+    Candidates share a list: a band of least hashes, or a component of fingerprints within BITS bits. Lists of up to FEW
+    texts compare all with each other. On longer ones all are compared with the text that shares most lists with others
+    (the one that the others are copies of, where there is one); those that are not similar to it go on to lists of one
+    more shared band (one of the next AHEAD), so a dense group asks for one more match at a time. Bands are added in
+    order, so this ends.
     """
 
     @F.pandas_udf("double")
@@ -245,31 +253,38 @@ def similar(docs: DataFrame, nodes: DataFrame, words: int = WORDS, similarity: f
         return pd.Series([similarity_of(x, y, words) for x, y in zip(a, b, strict=True)], dtype="float64")
 
     def listed(rows: DataFrame) -> DataFrame:
-        """Lists of two and more, with their size and smallest node."""
-        sizes = rows.groupBy("k", "v").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("hub")).where("n > 1")
-        return stored(rows.join(sizes, ["k", "v"]).select("k", "v", "node", "n", "hub"))
+        """(list, last, node, n, hub) of the lists of two and more; rows: (list, last, node), last: the last band of a list."""
+        sizes = rows.groupBy("list").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+        sized = cut(rows.join(sizes, "list"))
+        weights = sized.groupBy("node").agg(F.sum("n").alias("weight"))
+        hubs = sized.where(F.col("n") > FEW).join(weights, "node").groupBy("list").agg(F.max(F.struct("weight", "node")).alias("h")).select("list", F.col("h.node").alias("hub"))
+        return stored(sized.join(hubs, "list", "left").select("list", "last", "node", "n", "hub"))
 
     prints = rooted(nodes.select("fp").distinct()).withColumnRenamed("fp", "f")
-    by_print = nodes.join(prints, F.col("fp") == F.col("f")).select("node", F.lit(-1).alias("k"), F.col("root").alias("v"))
-    rows = listed(nodes.where("bands is not null").select("node", F.posexplode("bands").alias("k", "v")).unionByName(by_print))
+    key = lambda *c: F.struct(*[F.xxhash64(*c, F.lit(i)).alias(f"h{i}") for i in (1, 2)]).alias("list")
+    by_print = nodes.join(prints, F.col("fp") == F.col("f")).select(key("root"), F.lit(-1).alias("last"), "node")
+    bands = nodes.where("bands is not null").select("node", F.posexplode("bands").alias("k", "v"))
+    rows = listed(bands.select(key("k", "v"), F.col("k").alias("last"), "node").unionByName(by_print))
     some = small(cut(rows.select("node").distinct()))
     texts = docs.select(_node(text_of(docs["text"])).alias("node"), text_of(docs["text"]).alias("t"))
     # One text for each node, whatever number of copies there are.
     bodies = stored(texts.join(some, "node", "left_semi").groupBy("node").agg(F.first("t").alias("t")), "zstd")
-    parts, found = [], rows.select(F.col("node").alias("a"), F.col("hub").alias("b"), F.lit(0.0).alias("s")).limit(0)
+    parts, found = [], rows.select(F.col("node").alias("a"), F.col("node").alias("b"), F.lit(0.0).alias("s")).limit(0)
     while rows.head(1):
-        of = lambda name: rows.where(F.col("n") <= LIST).select("k", "v", F.col("node").alias(name))
-        pairs = of("a").join(of("b"), ["k", "v"]).select("a", "b").unionByName(rows.where(F.col("n") > LIST).select(F.col("node").alias("a"), F.col("hub").alias("b")))
-        pairs = pairs.where("a > b").distinct()
+        of = lambda name: rows.where(F.col("n") <= FEW).select("list", F.col("node").alias(name))
+        star = rows.where(F.col("n") > FEW).select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b"))
+        pairs = of("a").join(of("b"), "list").select("a", "b").unionByName(star).where("a > b").distinct()
         if parts:
             pairs = pairs.join(found.select("a", "b"), ["a", "b"], "left_anti")
         sides = pairs.join(bodies.select(F.col("node").alias("a"), F.col("t").alias("ta")), "a").join(bodies.select(F.col("node").alias("b"), F.col("t").alias("tb")), "b")
         with small_batches(docs.sparkSession):
             parts.append(stored(sides.select("a", "b", alike("ta", "tb").alias("s"))))
         found = reduce(DataFrame.unionByName, parts)
-        same = found.where(F.col("s") >= similarity).select(F.col("a").alias("node"), F.col("b").alias("hub"))
-        left = rows.where((F.col("n") > LIST) & (F.col("node") > F.col("hub"))).join(same, ["node", "hub"], "left_anti").select("k", "v", "node")
-        before, rows = rows, listed(left)
+        same = found.where(F.col("s") >= similarity)
+        both = same.select(F.col("a").alias("node"), F.col("b").alias("hub")).unionByName(same.select(F.col("b").alias("node"), F.col("a").alias("hub")))
+        left = rows.where((F.col("n") > FEW) & (F.col("node") != F.col("hub"))).join(both, ["node", "hub"], "left_anti")
+        more = left.select("list", "last", "node").join(bands, "node").where(f"k > last and k <= last + {AHEAD}").select(key("list", "k", "v"), F.col("k").alias("last"), "node")
+        before, rows = rows, listed(more)
         drop_stored(before)
     out = cut(found.where(F.col("s") >= similarity).select("a", "b"))
     for t in (rows, bodies, *parts):
@@ -285,13 +300,14 @@ def keep_one(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY
     """
     all_rows = signed(docs, words)
     nodes = stored(all_rows.groupBy("node").agg(F.min("doc_id").alias("d"), F.first("fp").alias("fp"), F.first("bands").alias("bands")))
-    roots = components(similar(docs, nodes.select("node", "fp", "bands"), words, similarity)).withColumnRenamed("node", "n2")
-    known = nodes.join(roots, F.col("node") == F.col("n2"), "left").select("node", "d", F.coalesce("root", "node").alias("root"))
+    roots = components(similar(docs, nodes.select("node", "fp", "bands"), words, similarity))
+    known = nodes.join(roots.withColumnRenamed("node", "n2"), F.col("node") == F.col("n2"), "left").select("node", "d", F.coalesce("root", "node").alias("root"))
     # The first of a group: its smallest id, and of equal ids (or none) the smallest node.
     first = F.min(F.struct(F.col("d").isNull().alias("none"), "d", "node")).alias("f")
     firsts = known.groupBy("root").agg(first).select(F.col("f.node").alias("n3"), F.col("f.d").alias("d3"))
     rows = all_rows.groupBy("doc_id", "node").agg(F.count(F.lit(1)).alias("n"))
     seen = cut(rows.join(firsts, (F.col("node") == F.col("n3")) & F.col("doc_id").eqNullSafe(F.col("d3")), "left").select("doc_id", "node", "n", F.col("n3").isNotNull().alias("stays")))
+    drop_read(roots)
     for t in (all_rows, nodes):
         drop_stored(t)
 
