@@ -24,16 +24,15 @@ get a row of groups(), and keep_one() keeps one of them; an empty table gives an
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import reduce
 from itertools import combinations
 from math import comb
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from boxcrack.llm.common import column, cut, doc_key, drop_read, drop_stored, for_python, fresh, give_back, small, small_batches, stored, text_of
+from boxcrack.llm.common import column, cut, doc_key, drop_read, drop_stored, for_python, fresh, give_back, reads, small, small_batches, stored, text_of
 from boxcrack.llm.components import components
 
 SHINGLE, SEED, BITS = 3, 42, 2
@@ -169,8 +168,6 @@ WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 5
 #: Texts of a list that are compared all with each other; two and a half pairs a text.
 FEW = 6
-#: Bands after a list's last one that a dense list is split by.
-AHEAD = 3
 
 
 def shingle_hashes(text: str | None, words: int = WORDS) -> np.ndarray:
@@ -238,56 +235,83 @@ def signed(docs: DataFrame, words: int = WORDS) -> DataFrame:
         return stored(texts.select("doc_id", _node(F.col("t")).alias("node"), sign("t").alias("s")).select("doc_id", "node", "s.fp", "s.bands"))
 
 
+def overlapping(sets: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """(a, b): pairs of different roots that hold every pair of this similarity; sets: (node, root, hashes), stored.
+
+    In one order of all hashes (the rarest first), two sets of similarity s share a hash among the first n - ceil(s * n) + 1
+    of each, n being its size, and behind the first one that they share enough must follow in both. Hashes of one set only
+    come first and meet nothing.
+    """
+    each = sets.select("node", "root", F.size("hashes").alias("n"), F.explode("hashes").alias("h"))
+    often = each.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where("c > 1").withColumnRenamed("h", "h2")
+    own = Window.partitionBy("node")
+    shared = each.join(often, F.col("h") == F.col("h2")).withColumn("at", F.col("n") - F.count(F.lit(1)).over(own) + F.row_number().over(own.orderBy("c", "h")))
+    first = stored(shared.where(F.col("at") <= F.col("n") - F.ceil(F.col("n") * similarity - 1e-9) + 1).select("h", "node", "root", "n", "at"))
+    side = lambda x: first.select("h", *[F.col(c).alias(x + c) for c in ("node", "root", "n", "at")])
+    follow = F.least(F.col("a_n") - F.col("a_at"), F.col("b_n") - F.col("b_at")) + 1
+    met = side("a_").join(side("b_"), "h").where("a_node > b_node and a_root <> b_root")
+    met = met.where(follow >= (F.col("a_n") + F.col("b_n")) * (similarity / (1 + similarity)) - 1e-9)
+    return reads(met.select(F.col("a_node").alias("a"), F.col("b_node").alias("b")).distinct(), first)
+
+
 def similar(docs: DataFrame, nodes: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b): links between distinct texts whose similarity has been verified; nodes: (node, fp, bands), stored.
+    """(a, b): links between distinct texts whose similarity has been verified, which connect all such texts that share a
+    list; nodes: (node, fp, bands), stored.
 
-    Candidates share a list: a band of least hashes, or a component of fingerprints within BITS bits. Lists of up to FEW
-    texts compare all with each other. On longer ones all are compared with the text that shares most lists with others
-    (the one that the others are copies of, where there is one); those that are not similar to it go on to lists of one
-    more shared band (one of the next AHEAD), so a dense group asks for one more match at a time. Bands are added in
-    order, so this ends.
+    Lists are bands of least hashes, or components of fingerprints within BITS bits. On lists of up to FEW texts all are
+    compared with each other. On longer ones all are compared with the text that shares most lists with others (the one
+    that the others are copies of, where there is one). The texts of those that this does not connect are joined exactly
+    by their shingles, all but pairs that are connected already.
     """
 
     @F.pandas_udf("double")
     def alike(a: pd.Series, b: pd.Series) -> pd.Series:
         return pd.Series([similarity_of(x, y, words) for x, y in zip(a, b, strict=True)], dtype="float64")
 
-    def listed(rows: DataFrame) -> DataFrame:
-        """(list, last, node, n, hub) of the lists of two and more; rows: (list, last, node), last: the last band of a list."""
-        sizes = rows.groupBy("list").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-        sized = cut(rows.join(sizes, "list"))
-        weights = sized.groupBy("node").agg(F.sum("n").alias("weight"))
-        hubs = sized.where(F.col("n") > FEW).join(weights, "node").groupBy("list").agg(F.max(F.struct("weight", "node")).alias("h")).select("list", F.col("h.node").alias("hub"))
-        return stored(sized.join(hubs, "list", "left").select("list", "last", "node", "n", "hub"))
+    @F.pandas_udf("array<bigint>")
+    def hashes(t: pd.Series) -> pd.Series:
+        return pd.Series([(np.unique(shingle_hashes(x, words)).view(np.int64) if x.strip() else np.zeros(1, np.int64)).tolist() for x in t])
 
     prints = rooted(nodes.select("fp").distinct()).withColumnRenamed("fp", "f")
     key = lambda *c: F.struct(*[F.xxhash64(*c, F.lit(i)).alias(f"h{i}") for i in (1, 2)]).alias("list")
-    by_print = nodes.join(prints, F.col("fp") == F.col("f")).select(key("root"), F.lit(-1).alias("last"), "node")
-    bands = nodes.where("bands is not null").select("node", F.posexplode("bands").alias("k", "v"))
-    rows = listed(bands.select(key("k", "v"), F.col("k").alias("last"), "node").unionByName(by_print))
+    by_print = nodes.join(prints, F.col("fp") == F.col("f")).select(key("root"), "node")
+    bands = nodes.where("bands is not null").select("node", F.posexplode("bands").alias("k", "v")).select(key("k", "v"), "node").unionByName(by_print)
+    sized = cut(bands.join(bands.groupBy("list").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "list"))
+    weights = sized.groupBy("node").agg(F.sum("n").alias("weight"))
+    hubs = sized.where(F.col("n") > FEW).join(weights, "node").groupBy("list").agg(F.max(F.struct("weight", "node")).alias("h")).select("list", F.col("h.node").alias("hub"))
+    rows = stored(sized.join(hubs, "list", "left").select("list", "node", "n", "hub"))
     some = small(cut(rows.select("node").distinct()))
     texts = docs.select(_node(text_of(docs["text"])).alias("node"), text_of(docs["text"]).alias("t"))
     # One text for each node, whatever number of copies there are.
     bodies = stored(texts.join(some, "node", "left_semi").groupBy("node").agg(F.first("t").alias("t")), "zstd")
-    parts, found = [], rows.select(F.col("node").alias("a"), F.col("node").alias("b"), F.lit(0.0).alias("s")).limit(0)
-    while rows.head(1):
-        of = lambda name: rows.where(F.col("n") <= FEW).select("list", F.col("node").alias(name))
-        star = rows.where(F.col("n") > FEW).select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b"))
-        pairs = of("a").join(of("b"), "list").select("a", "b").unionByName(star).where("a > b").distinct()
-        if parts:
-            pairs = pairs.join(found.select("a", "b"), ["a", "b"], "left_anti")
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        """(a, b, s) of each pair, stored; s: its similarity."""
         sides = pairs.join(bodies.select(F.col("node").alias("a"), F.col("t").alias("ta")), "a").join(bodies.select(F.col("node").alias("b"), F.col("t").alias("tb")), "b")
         with small_batches(docs.sparkSession):
-            parts.append(stored(sides.select("a", "b", alike("ta", "tb").alias("s"))))
-        found = reduce(DataFrame.unionByName, parts)
-        same = found.where(F.col("s") >= similarity)
-        both = same.select(F.col("a").alias("node"), F.col("b").alias("hub")).unionByName(same.select(F.col("b").alias("node"), F.col("a").alias("hub")))
-        left = rows.where((F.col("n") > FEW) & (F.col("node") != F.col("hub"))).join(both, ["node", "hub"], "left_anti")
-        more = left.select("list", "last", "node").join(bands, "node").where(f"k > last and k <= last + {AHEAD}").select(key("list", "k", "v"), F.col("k").alias("last"), "node")
-        before, rows = rows, listed(more)
-        drop_stored(before)
-    out = cut(found.where(F.col("s") >= similarity).select("a", "b"))
-    for t in (rows, bodies, *parts):
+            return stored(sides.select("a", "b", alike("ta", "tb").alias("s")))
+
+    of = lambda name: rows.where(F.col("n") <= FEW).select("list", F.col("node").alias(name))
+    dense = rows.where(F.col("n") > FEW)
+    star = dense.select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b"))
+    found = verified(of("a").join(of("b"), "list").select("a", "b").unionByName(star).where("a > b").distinct())
+    links = found.where(F.col("s") >= similarity).select("a", "b")
+
+    roots = components(links)
+    known = cut(dense.join(roots.withColumnRenamed("node", "m"), F.col("node") == F.col("m"), "left").select("list", "node", F.coalesce("root", "node").alias("root")))
+    loose = known.groupBy("list").agg(F.min("root").alias("least"), F.max("root").alias("most")).where("least <> most").select("list")
+    rest = cut(known.join(loose, "list", "left_semi").select("node", "root").distinct())
+    tables = [rows, bodies, found]
+    if rest.head(1):
+        with small_batches(docs.sparkSession):
+            tables.append(sets := stored(rest.join(bodies, "node").select("node", "root", hashes("t").alias("hashes"))))
+        pairs = overlapping(sets, similarity)
+        tables.append(more := verified(pairs.join(found, ["a", "b"], "left_anti")))
+        drop_read(pairs)
+        links = links.unionByName(more.where(F.col("s") >= similarity).select("a", "b"))
+    out = cut(links)
+    drop_read(roots)
+    for t in tables:
         drop_stored(t)
     return out
 

@@ -668,6 +668,33 @@ def test_one_of_each_group_stays_at_the_bar(spark):
     assert len(pairs) > 500 and all(math.isclose(simhash.similarity_of(texts[a], texts[b]), len(sets[a] & sets[b]) / len(sets[a] | sets[b])) for a, b in list(pairs)[:50])
 
 
+def test_pairs_apart_from_the_text_that_a_long_list_is_compared_with(spark):
+    """Two texts that share one long list and nothing else, and are not similar to the text that the list's are compared with."""
+    own = [f"w{k}" for k in range(40)]
+    texts = {i: " ".join([*own, f"end{i}"]) for i in range(20)} | {20: " ".join(f"v{k}" for k in range(40)), 21: " ".join(f"v{k}" for k in range(42)), 22: "alone"}
+    node = {i: hashlib.md5(t.encode()).hexdigest() for i, t in texts.items()}
+    rows = [(node[i], i << 40 | (i * 2654435761) ** 3 % (1 << 39), [7, *range(1000 + 100 * i, 1000 + 100 * i + simhash.BANDS - 1)]) for i in texts]
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {frozenset((r["a"], r["b"])) for r in simhash.similar(docs, spark.createDataFrame(rows, "node string, fp long, bands array<long>")).collect()}
+    assert frozenset((node[20], node[21])) in got
+    alike = {frozenset((node[a], node[b])) for a in texts for b in texts if a != b and simhash.similarity_of(texts[a], texts[b]) >= 0.8}
+    assert got <= alike and len(got) >= 20  # 19 links or more connect the first 20 texts
+
+
+def test_sets_are_joined_exactly(spark):
+    """Every pair of the similarity is among the candidates, but for pairs of one root; by brute force."""
+    rng = random.Random(5)
+    sets = {}
+    for i in range(120):
+        base = set(range(40)) if i % 2 else set(rng.sample(range(60), 40))
+        sets[i] = (base - set(rng.sample(sorted(base), rng.choice([0, 1, 3, 6])))) | {1000 + rng.randrange(30) for _ in range(rng.choice([0, 1, 2, 4]))}
+    rows = [(f"n{i:03}", f"r{i if i % 5 else 0}", sorted(s)) for i, s in sets.items()]
+    for similarity in (0.8, 0.5, 1.0):
+        got = {(r["a"], r["b"]) for r in simhash.overlapping(spark.createDataFrame(rows, "node string, root string, hashes array<bigint>"), similarity).collect()}
+        want = {(f"n{a:03}", f"n{b:03}") for a in sets for b in sets if a > b and (a % 5 or b % 5) and len(sets[a] & sets[b]) >= similarity * len(sets[a] | sets[b])}
+        assert want and want <= got and not any(a[1:] == b[1:] or (int(a[1:]) % 5 == 0 and int(b[1:]) % 5 == 0) for a, b in got)
+
+
 def test_repeated_rows_and_missing_ids_stay_once(spark):
     t = "one two three four five six seven eight"
     rows = [(3, t, "a"), (3, t, "b"), (None, t, "a"), (None, "alone here with words", "a"), (None, "alone here with words", "a"), (5, None, "a"), (6, "", "a"), (7, " ", "a"), (2, "x", "a")]
