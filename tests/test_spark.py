@@ -214,3 +214,16 @@ def test_sequential_work_walks_the_whole_diagonal(spark):
 def test_as_of_has_every_user(spark):
     users = {r["user_id"] for r in spark.read.parquet(f"{SF}/events.parquet").select("user_id").distinct().collect()}
     assert {r["user_id"] for r in Q.QUERIES["asof_epoch_join_all"](spark, SF).collect()} == users
+
+
+@pytest.mark.parametrize("name", ["worked_example_3d", "workload_coverage", *[f"workload_{w}_{x}{e}" for w, x, e, _ in Q.POSED]])
+def test_workloads_read_a_given_table(spark, name, monkeypatch):
+    """Spark's tasks read the table that poses the queries, and every row of it counts."""
+    read = []
+    run = D._run
+    monkeypatch.setattr(D, "_run", lambda s, p, sql: read.append(sql) or run(s, p, sql))
+    rows = Q.QUERIES[name](spark, SF).toPandas()
+    table = "lineitem" if name.startswith("worked") else "orders"
+    assert read and all("{" + table + "}" in x and "range(" not in x for x in read)
+    if name.startswith("workload") and name not in ("workload_coverage", "workload_sequential_u2"):
+        assert sorted(rows.qid) == sorted(spark.read.parquet(f"{SF}/orders.parquet").toPandas().o_orderkey)
