@@ -227,3 +227,10 @@ def test_workloads_read_a_given_table(spark, name, monkeypatch):
     assert read and all("{" + table + "}" in x and "range(" not in x for x in read)
     if name.startswith("workload") and name not in ("workload_coverage", "workload_sequential_u2"):
         assert sorted(rows.qid) == sorted(spark.read.parquet(f"{SF}/orders.parquet").toPandas().o_orderkey)
+
+
+def test_grid_join_plans_only_ways_that_are_taken(spark):
+    """Its plan stays small whatever expressions the queries come from."""
+    b, q, d = Q._inputs(spark, SF, "u2", "uniform")
+    plan = joins.grid_join(b, q, d)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join Inner") == 1 and "Union" not in plan
