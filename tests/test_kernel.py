@@ -180,3 +180,50 @@ def test_insertion_builds_the_same_tree_in_less_time(d):
     c = time.process_time()
     assert sorted(sorted(n.rows.tolist()) for n, _ in tree.tree.walk() if n.is_leaf) == want
     assert d > 2 or c - b < 0.7 * (b - a)
+
+
+def _halves_one_by_one(lo, hi, least):
+    """The quadratic split as stated: after each choice, what both groups would grow by every box that is left."""
+    size = lambda a, b: (b - a).prod(-1)
+    both = size(np.minimum(lo[:, None], lo[None]), np.maximum(hi[:, None], hi[None])) - size(lo, hi)[:, None] - size(lo, hi)[None]
+    np.fill_diagonal(both, -np.inf)
+    groups = [[int(k)] for k in np.unravel_index(int(both.argmax()), both.shape)]
+    rest = [k for k in range(len(lo)) if [k] not in groups]
+    while rest:
+        short = [g for g in groups if len(g) + len(rest) == least]
+        if short:
+            short[0].extend(rest)
+            break
+        ends = [(lo[g].min(0), hi[g].max(0)) for g in groups]
+        first, second = (size(np.minimum(a, lo[rest]), np.maximum(b, hi[rest])) - size(a, b) for a, b in ends)
+        k = int(np.abs(first - second).argmax())
+        g = 0 if (first[k], size(*ends[0]), len(groups[0])) <= (second[k], size(*ends[1]), len(groups[1])) else 1
+        groups[g].append(rest.pop(k))
+    return groups
+
+
+def test_quadratic_split_is_the_stated_one_in_less_time():
+    import time
+
+    from boxcrack.plans.tree import split_quadratic
+
+    rng = np.random.default_rng(5)
+    for t in range(200):
+        d, n = int(rng.integers(1, 5)), int(rng.integers(2, 66))
+        lo = rng.random((n, d)) * 10
+        hi = lo + rng.exponential(1 / 3, lo.shape)
+        if t % 4 == 1:
+            lo, hi = np.floor(lo), np.floor(lo) + 1  # ties
+        elif t % 4 == 2:
+            lo = hi = np.floor(lo / 3)  # no volume, repeated
+        least = max(1, min(round(0.4 * (n - 1)), n // 2))
+        assert [g.tolist() for g in split_quadratic(lo, hi, least)] == _halves_one_by_one(lo, hi, least)
+    lo = rng.random((60, 65, 2)) * 10
+    hi = lo + rng.exponential(1 / 3, lo.shape)
+    took = []
+    for split in (_halves_one_by_one, split_quadratic):
+        a = time.process_time()
+        for x, y in zip(lo, hi, strict=True):
+            split(x, y, 26)
+        took.append(time.process_time() - a)
+    assert took[1] < 0.25 * took[0], took
