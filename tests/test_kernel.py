@@ -227,3 +227,34 @@ def test_quadratic_split_is_the_stated_one_in_less_time():
             split(x, y, 26)
         took.append(time.process_time() - a)
     assert took[1] < 0.25 * took[0], took
+
+
+def test_insertion_computed_ahead_builds_the_same_tree_in_less_time():
+    """Ways and splits of many boxes at once, against each box by itself: the same nodes, rows in the same order."""
+    import time
+
+    from boxcrack.operators.baselines import InsertedTree
+
+    class Single(InsertedTree):
+        AHEAD_FROM = 1 << 60
+
+    class Early(InsertedTree):
+        AHEAD_FROM, AHEAD, AHEAD_SPLITS = 4, 512, 2
+
+    def nodes(t):
+        return [(n.is_leaf, n.lo.tolist(), n.hi.tolist(), n.rows.tolist() if n.is_leaf else len(n.children)) for n, _ in t.tree.walk()]
+
+    rng = np.random.default_rng(7)
+    at = rng.random((3000, 2)) * 30
+    for lo, hi in ((at, at + rng.exponential(1, at.shape)), (np.floor(at), np.floor(at) + 1), (np.floor(at), np.floor(at)), (np.sort(at, 0), np.sort(at, 0) + 0.1)):
+        for cap, fan in ((64, 16), (8, 4)):
+            a, b = (kind(lo, hi, np.arange(len(lo)), cap=cap, fan=fan) for kind in (Single, Early))
+            assert nodes(a) == nodes(b) and a.sizes == b.sizes and a.tree.internal == b.tree.internal
+    lo = rng.random((120_000, 2)) * 10
+    hi = lo + rng.exponential(1 / 3, lo.shape)
+    took = []
+    for kind in (Single, InsertedTree):
+        start = time.process_time()
+        kind(lo, hi, np.arange(len(lo)), cap=16)
+        took.append(time.process_time() - start)
+    assert took[1] < 0.85 * took[0], took
