@@ -258,3 +258,12 @@ def test_insertion_computed_ahead_builds_the_same_tree_in_less_time():
         kind(lo, hi, np.arange(len(lo)), cap=16)
         took.append(time.process_time() - start)
     assert took[1] < 0.85 * took[0], took
+
+
+def test_quadratic_split_keeps_every_box_where_volumes_overflow():
+    from boxcrack.plans.tree import split_quadratic
+
+    lo = np.random.default_rng(2).random((65, 2)) * 1e200
+    for hi in (lo * 2, np.full((65, 2), np.inf)):
+        groups = split_quadratic(lo, hi, 26)
+        assert sorted(np.concatenate(groups).tolist()) == list(range(65)) and min(map(len, groups)) >= 26
