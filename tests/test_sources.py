@@ -94,6 +94,20 @@ def test_leaf_overlaps(spark):
     assert [tuple(r) for r in joins.leaf_overlaps(leaves, 2).collect()] == [(0, 1, 1.0)]
 
 
+def test_leaf_overlaps_computes_leaves_once(spark):
+    seen = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            seen.add(len(b))
+            yield b
+
+    schema = "leaf long, x0 double, x1 double, y0 double, y1 double"
+    leaves = spark.createDataFrame([(0, 0.0, 2.0, 0.0, 2.0), (1, 1.0, 3.0, 1.0, 3.0), (2, 5.0, 6.0, 5.0, 6.0)], schema).mapInPandas(counted, schema)
+    assert [tuple(r) for r in joins.leaf_overlaps(leaves, 2).collect()] == [(0, 1, 1.0)]
+    assert seen.value == 3
+
+
 def test_stateful_totals_and_routing(spark, tmp_path):
     rows = spark.range(20).select("id", (F.col("id") % 2).alias("user"), F.lit(3).cast("long").alias("n_hits"))
     rows.write.parquet(str(tmp_path / "in"))
