@@ -1,5 +1,6 @@
 """SQL functions, the data source, streaming windows and the dealt-with inputs of streams."""
 
+import pytest
 from conftest import SF
 from pyspark.sql import functions as F
 
@@ -89,6 +90,24 @@ def test_packed_search_goes_down_the_levels(spark):
     assert joins.same_answers(met, want).count() == 0
 
 
+def test_packing_deals_boxes_once(spark):
+    plan = packed.leaves_of(D.boxes(spark, SF, "u2"), 2, partitions=5)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 1
+
+
+@pytest.mark.parametrize("times", [1, 3])
+def test_packing_of_boxes_that_repeat(spark, times):
+    """Repeats may stand on both sides of where a range begins; places among them are free, what leaves hold is not."""
+    rows = [(i // times, float(i // times % 37 // 2), float(i // times % 37 // 2), float(i // times * 7 % 31), float(i // times * 7 % 31)) for i in range(400)]
+    got = packed.leaves_of(spark.createDataFrame(rows, "oid long, x0 double, x1 double, y0 double, y1 double"), 2, partitions=5).collect()
+    want = []
+    by_x = sorted(rows, key=lambda r: (r[1], r[0]))
+    for slab in range(5):
+        by_y = sorted(by_x[80 * slab : 80 * slab + 80], key=lambda r: (r[3], r[0]))
+        want += [(*r, 5 * slab + i // 16) for i, r in enumerate(by_y)]
+    assert sorted(tuple(r) for r in got) == sorted(want)
+
+
 def test_leaf_overlaps(spark):
     leaves = spark.createDataFrame([(0, 0.0, 2.0, 0.0, 2.0), (1, 1.0, 3.0, 1.0, 3.0), (2, 5.0, 6.0, 5.0, 6.0)], "leaf long, x0 double, x1 double, y0 double, y1 double")
     assert [tuple(r) for r in joins.leaf_overlaps(leaves, 2).collect()] == [(0, 1, 1.0)]
